@@ -6,6 +6,10 @@ with i + k and j + k both at positions of D modulo v. So if two texts share a ru
 ``window - v + 1`` words that starts at a cover position in both. Only anchors are
 hashed and shuffled at first, six of every 31 positions; those found in two documents
 are then extended to all whole windows around them, which are compared exactly.
+
+Copies of a whole sequence of words need none of this: all but the one with the
+smallest id go. They count as one when anchors are looked for, so that only passages
+of different texts are extended. Texts travel compressed when they are joined.
 """
 
 from __future__ import annotations
@@ -15,47 +19,67 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import discard, release, saved
-from .words import HashCache, Rolling, chunks, word_hashes
+from .words import ByteWords, chunks
 
 #: A difference set modulo 31; each non-zero residue is one difference of two members.
 PERIOD, COVER = 31, (1, 5, 11, 24, 25, 27)
 WINDOW = 50
-FIRST, SECOND = 0x5851F42D4C957F2D, 0x2545F4914F6CDD1D
+
+
+def _signed(x: int) -> int:
+    return x - (1 << 64) if x >> 63 else x
 
 
 def _anchors(window: int, period: int, cover: tuple[int, ...]):
     def run(batches):
         import pyarrow as pa
 
-        cache, roll = HashCache(), Rolling(FIRST)
         inside = np.isin(np.arange(period), cover)
         for batch in chunks(batches, "text"):
             parts = []
             for i, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist()):
-                words = (text or b"").split()
-                if i is None or len(words) < window:
+                words = ByteWords(text or b"")
+                if i is None or words.n < window:
                     continue
-                h = roll.windows(word_hashes(words, cache), window - period + 1)
+                h = words.hashes(window - period + 1)
                 pos = np.flatnonzero(inside[np.arange(len(h)) % period])
-                parts.append((h[pos], np.full(len(pos), i, np.int64), pos.astype(np.int32)))
+                a, b = words.whole()
+                parts.append((h[pos], np.full(len(pos), i, np.int64), np.full(len(pos), a, np.uint64), np.full(len(pos), b, np.uint64), pos.astype(np.int32)))
             if parts:
-                h, i, pos = map(np.concatenate, zip(*parts))
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(i), pa.array(pos)], ["anchor", "doc_id", "pos"])
+                h, i, a, b, pos = map(np.concatenate, zip(*parts))
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(i), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(pos)], ["anchor", "doc_id", "seq", "seq2", "pos"])
 
     return run
 
 
+def _compress(batches):
+    import pyarrow as pa
+    import zstandard
+
+    pack = zstandard.ZstdCompressor(level=1).compress
+    for batch in chunks(batches, "text"):
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([pack(t or b"") for t in batch.column("text").cast(pa.binary()).to_pylist()], pa.binary())], ["doc_id", "body"])
+
+
+def _texts(batches):
+    """Batches with the text restored, a bounded number of bytes at a time."""
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    for batch in chunks(batches, "body", most=2_000_000, rows=500):
+        yield batch, map(unpack, batch.column("body").to_pylist())
+
+
 def _windows(window: int, period: int):
     def run(batches):
         import pyarrow as pa
 
-        cache, roll, other = HashCache(), Rolling(FIRST), Rolling(SECOND)
-        for batch in chunks(batches, "text", rows=500):
+        for batch, texts in _texts(batches):
             parts = []
-            for i, text, at in zip(batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist(), batch.column("at")):
-                words = (text or b"").split()
-                n = len(words) - window + 1
-                if n < 1:
+            for i, seq, text, at in zip(batch.column("doc_id").to_pylist(), batch.column("seq").to_pylist(), texts, batch.column("at")):
+                words = ByteWords(text)
+                n = words.n - window + 1
+                if n < 1 or _signed(words.whole()[0]) != seq:  # a repeated doc_id may bring positions of another text
                     continue
                 at = np.asarray(at.values, np.int64)
                 edge = np.zeros(n + 1, np.int64)
@@ -63,8 +87,7 @@ def _windows(window: int, period: int):
                 np.add.at(edge, np.maximum(at - period + 1, 0), 1)
                 np.add.at(edge, np.minimum(at + 1, n), -1)
                 pos = np.flatnonzero(np.cumsum(edge[:n]) > 0)
-                own = word_hashes(words, cache)
-                parts.append((roll.windows(own, window)[pos], (other.windows(own, window)[pos] >> np.uint64(32)).astype(np.uint32), np.full(len(pos), i, np.int64), pos.astype(np.int32)))
+                parts.append((words.hashes(window)[pos], (words.hashes(window, second=True)[pos] >> np.uint64(32)).astype(np.uint32), np.full(len(pos), i, np.int64), pos.astype(np.int32)))
             if parts:
                 h, g, i, pos = map(np.concatenate, zip(*parts))
                 yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(g.view(np.int32)), pa.array(i), pa.array(pos)], ["h", "g", "doc_id", "pos"])
@@ -76,27 +99,29 @@ def _cut(window: int):
     def run(batches):
         import pyarrow as pa
 
-        cache, roll = HashCache(), Rolling(FIRST)
-        for batch in chunks(batches, "text", rows=500):
+        for batch, texts in _texts(batches):
             rows = []
-            for text, hits in zip(batch.column("text").cast(pa.binary()).to_pylist(), batch.column("hits").to_pylist()):
-                words = (text or b"").split()
-                n, gone = len(words), 0
-                if hits and n >= window:
-                    own = roll.windows(word_hashes(words, cache), window).view(np.int64)
+            for text, hits, copies in zip(texts, batch.column("hits").to_pylist(), batch.column("copies").to_pylist()):
+                words = ByteWords(text)
+                n, gone, kept = words.n, 0, words.joined()
+                if copies and n >= window and _signed(words.whole()[0]) in copies:
+                    gone, kept = n, b""
+                elif hits and n >= window:
+                    own = words.hashes(window).view(np.int64)
                     at = np.array([x["pos"] for x in hits], np.int64)
                     h = np.array([x["h"] for x in hits], np.int64)
                     ok = at < len(own)
-                    at = at[ok][own[at[ok]] == h[ok]]  # a repeated doc_id may bring hits of another text
+                    at = at[ok][own[at[ok]] == h[ok]]
                     edge = np.zeros(n + 1, np.int64)
                     np.add.at(edge, at, 1)
                     np.add.at(edge, at + window, -1)
                     covered = np.cumsum(edge[:n]) > 0
                     gone = int(covered.sum())
-                    words = [words[k] for k in np.flatnonzero(~covered)]
-                rows.append((n, gone, b" ".join(words).decode()))
+                    listed = kept.split(b" ")
+                    kept = b" ".join([listed[k] for k in np.flatnonzero(~covered)])
+                rows.append((n, gone, kept))
             n, gone, kept = zip(*rows)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.large_string()).cast(pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.binary()).cast(pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
 
     return run
 
@@ -114,14 +139,19 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, period: int = PERIOD,
         raise ValueError("the period must not exceed the window")
     spark = docs.sparkSession
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    anchors = saved(source.mapInArrow(_anchors(window, period, cover), "anchor long, doc_id long, pos int"), "anchors")
-    shared = saved(anchors.groupBy("anchor").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a < b").select("anchor"), "shared")
+    bodies = source.mapInArrow(_compress, "doc_id long, body binary")
+    anchors = saved(source.mapInArrow(_anchors(window, period, cover), "anchor long, doc_id long, seq long, seq2 long, pos int"), "anchors")
+    texts = saved(anchors.select("doc_id", "seq", "seq2").distinct(), "texts")
+    least = saved(texts.groupBy("seq", "seq2").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "least")
+    copies = saved(texts.join(least, ["seq", "seq2"]).where("doc_id > least").select("doc_id", "seq"), "copies")
+    shared = saved(anchors.groupBy("anchor").agg(F.min("seq").alias("a"), F.max("seq").alias("b")).where("a < b").select("anchor"), "shared")
     release(spark)
-    at = saved(anchors.join(shared, "anchor", "left_semi").groupBy("doc_id").agg(F.collect_set("pos").alias("at")), "positions")
-    discard(anchors)
-    discard(shared)
+    found = anchors.select("anchor", "doc_id", "seq", "pos").join(shared, "anchor", "left_semi").groupBy("doc_id", "seq").agg(F.collect_set("pos").alias("at"))
+    at = saved(found.join(copies, ["doc_id", "seq"], "left_anti"), "positions")
+    for t in (anchors, texts, least, shared):
+        discard(t)
     release(spark)
-    windows = saved(source.join(at, "doc_id").mapInArrow(_windows(window, period), "h long, g int, doc_id long, pos int"), "windows")
+    windows = saved(bodies.join(at, "doc_id").mapInArrow(_windows(window, period), "h long, g int, doc_id long, pos int"), "windows")
     discard(at)
     release(spark)
     first = saved(windows.groupBy("h", "g").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("h", "g", "least"), "first")
@@ -130,7 +160,9 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, period: int = PERIOD,
     discard(windows)
     discard(first)
     release(spark)
-    return source.join(hits, "doc_id", "left").mapInArrow(_cut(window), "doc_id long, n_words long, n_removed long, kept string")
+    whole = copies.groupBy("doc_id").agg(F.collect_set("seq").alias("copies"))
+    marks = hits.join(whole, "doc_id", "full").select("doc_id", "hits", "copies")
+    return bodies.join(marks, "doc_id", "left").mapInArrow(_cut(window), "doc_id long, n_words long, n_removed long, kept string")
 
 
 def repeats_digest(docs: DataFrame) -> DataFrame:
