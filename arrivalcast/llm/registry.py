@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact, mixing, packing, secretscan, simhash, substring
+from . import exact, mixing, packing, secretscan, simhash, substring, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -37,8 +37,12 @@ def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secretscan.report(table(spark, sf_dir, "documents"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    made = (op1_simhash_near_dedup, op2_pack_token_ids, op3_mix_sources, op5_exact_dedup, op7_substring_dedup, op8_secret_scan)
+    made = (op1_simhash_near_dedup, op2_pack_token_ids, op3_mix_sources, op5_exact_dedup, op7_substring_dedup, op8_secret_scan, op9_toxicity)
     return {f.__name__: f for f in made}
 
 
