@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, exact, mixing, packing, secretscan, simhash, substring, toxicity, urlfilter
+from . import chat, decontam, exact, mixing, packing, secretscan, simhash, substring, toxicity, urlfilter
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -33,6 +33,10 @@ def op5_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact.exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op6_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.format_turns(table(spark, sf_dir, "conversations"))
+
+
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.repeats_digest(table(spark, sf_dir, "documents"))
 
@@ -50,7 +54,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    made = (op1_simhash_near_dedup, op2_pack_token_ids, op3_mix_sources, op4_decontaminate, op5_exact_dedup, op7_substring_dedup, op8_secret_scan, op9_toxicity, op10_url_filter)
+    made = (op1_simhash_near_dedup, op2_pack_token_ids, op3_mix_sources, op4_decontaminate, op5_exact_dedup, op6_chat_format, op7_substring_dedup, op8_secret_scan, op9_toxicity, op10_url_filter)
     return {f.__name__: f for f in made}
 
 

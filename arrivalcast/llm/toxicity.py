@@ -243,54 +243,92 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, steps: int = 50)
     return w
 
 
-def score(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 20_000) -> DataFrame:
-    """One row for each row of ``docs`` (doc_id, text): doc_id, held_out, score, predicted.
+class Model:
+    """What ``fit`` learned: how to score a list of texts on an executor."""
+
+    def __init__(self, lm, words, weights, share: float):
+        self.lm, self.words, self.weights, self.share = lm, words, weights, share
+
+    def scorer(self):
+        """texts -> scores, with a memory of tokens of its own."""
+        if self.weights is None:
+            return lambda texts: np.full(len(texts), self.share)
+        words, lp = self.words.value, self.lm.value
+        memory = words.memory(lp)
+
+        def run(texts):
+            x = np.array([words.strongest(t or "", memory, lp) for t in texts]).reshape(len(texts), TOP)
+            return 1 / (1 + np.exp(-np.clip(self.weights[0] + x @ self.weights[1:], -30, 30)))
+
+        return run
+
 
-    Learns from at most ``rows`` documents of ``labels`` (doc_id, toxic) outside the held-out
-    fifth and keeps the ``lexicon`` most telling features; the language model covers every
-    text. A null or empty text scores like one without telling words; without two classes of
-    labels every score is the share of toxic ones, or 0. Rows with null or repeated ids are
-    scored like others; an empty table gives no rows; further columns are ignored.
+def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 20_000) -> Model:
+    """Learns from at most ``rows`` documents of ``labels`` (doc_id, toxic) outside the held-out fifth.
+
+    Keeps the ``lexicon`` most telling features; the language model covers every text.
     """
     spark = docs.sparkSession
     lm = spark.sparkContext.broadcast(language_model(docs).reshape(-1).tolist())
     train = training_rows(docs, labels, rows)
     total = train.agg(F.count(F.when(F.col("toxic") == 1, 1)).alias("t"), F.count(F.when(F.col("toxic") == 0, 1)).alias("n")).first()
     share = total.t / (total.t + total.n) if total.t + total.n else 0.0
-    weights, words = None, None
-    if total.t and total.n:
-        counted = train.mapInArrow(_counts(lm), "feature string, t long, n long").groupBy("feature").agg(F.sum("t").alias("t"), F.sum("n").alias("n"))
-        q = (F.col("t") + PRIOR * share) / (F.col("t") + F.col("n") + PRIOR)
-        telling = counted.where("t >= 2").withColumn("q", q).where(F.col("q") >= min(0.9, 1.5 * share)).orderBy(F.desc("q"), "feature").limit(lexicon).select("feature", "t", "n").collect()
-        words = Lexicon({r.feature: (r.t, r.n) for r in telling}, share)
-        shared = spark.sparkContext.broadcast(words)
+    if not total.t or not total.n:
+        return Model(lm, None, None, share)
+    counted = train.mapInArrow(_counts(lm), "feature string, t long, n long").groupBy("feature").agg(F.sum("t").alias("t"), F.sum("n").alias("n"))
+    q = (F.col("t") + PRIOR * share) / (F.col("t") + F.col("n") + PRIOR)
+    telling = counted.where("t >= 2").withColumn("q", q).where(F.col("q") >= min(0.9, 1.5 * share)).orderBy(F.desc("q"), "feature").limit(lexicon).select("feature", "t", "n").collect()
+    words = spark.sparkContext.broadcast(Lexicon({r.feature: (r.t, r.n) for r in telling}, share))
+
+    def fold(batches):
+        import pyarrow as pa
+
+        from .words import chunks
+
+        own = [words.value.memory(lm.value, k) for k in (0, 1)]
+        for batch in chunks(batches, "text"):
+            y = batch.column("toxic").to_pylist()
+            x = [words.value.strongest(t or "", own[k], lm.value) for t, k in zip(batch.column("text").to_pylist(), y)]
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), pa.array(y, pa.int32())], ["x", "y"])
 
-        def fold(batches):
-            import pyarrow as pa
+    sample = train.mapInArrow(fold, "x array<double>, y int").toPandas()
+    return Model(lm, words, logistic(np.array(sample["x"].tolist()), sample["y"].to_numpy(float)), share)
 
-            from .words import chunks
 
-            own = [shared.value.memory(lm.value, k) for k in (0, 1)]
-            for batch in chunks(batches, "text"):
-                y = batch.column("toxic").to_pylist()
-                x = [shared.value.strongest(t or "", own[k], lm.value) for t, k in zip(batch.column("text").to_pylist(), y)]
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), pa.array(y, pa.int32())], ["x", "y"])
+def score(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    """One row for each row of ``docs`` (doc_id, text): doc_id, held_out, score, predicted.
 
-        sample = train.mapInArrow(fold, "x array<double>, y int").toPandas()
-        weights = logistic(np.array(sample["x"].tolist()), sample["y"].to_numpy(float))
+    See ``fit`` for the training. A null or empty text scores like one without telling words;
+    without two classes of labels every score is the share of toxic ones, or 0. Rows with null
+    or repeated ids are scored like others; an empty table gives no rows; further columns are
+    ignored.
+    """
+    model = fit(docs, labels, **options)
 
     def run(batches):
         import pyarrow as pa
 
         from .words import chunks
 
-        memory = shared.value.memory(lm.value) if weights is not None else None
+        scores = model.scorer()
         for batch in chunks(batches, "text"):
-            if weights is None:
-                p = np.full(batch.num_rows, share)
-            else:
-                x = np.array([shared.value.strongest(t or "", memory, lm.value) for t in batch.column("text").to_pylist()])
-                p = 1 / (1 + np.exp(-np.clip(weights[0] + x @ weights[1:], -30, 30)))
+            p = scores(batch.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(p), pa.array((p >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out().alias("held_out"), "text").mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
+
+
+def screen(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **options) -> DataFrame:
+    """``docs`` without the rows that score ``threshold`` or more; all columns stay, nothing is shuffled."""
+    model = fit(docs, labels, **options)
+
+    def run(batches):
+        import pyarrow as pa
+
+        from .words import chunks
+
+        scores = model.scorer()
+        for batch in chunks(batches, "text"):
+            yield batch.filter(pa.array(scores(batch.column("text").to_pylist()) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
