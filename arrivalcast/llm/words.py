@@ -90,7 +90,7 @@ class ByteWords:
         return h & 0xFFFFFFFFFFFFFFFF, h >> 64
 
 
-def chunks(batches, column: str, most: int = 8_000_000, rows: int = 2000):
+def chunks(batches, column: str, most: int = 2_000_000, rows: int = 1000):
     """Slices of Arrow batches holding at most about ``most`` bytes of ``column``, so memory stays bounded."""
     import pyarrow.compute as pc
 
