@@ -98,7 +98,7 @@ def _invocations(trace: str, t: dict[str, str]) -> tuple[str, int]:
         return f"SELECT event_type AS func, {number} AS f, event_id AS e, user_id AS u, event_id % 100 AS k, event_id % 977 AS v, ts, {'1' if trace == 'raw' else m} AS m FROM events", 6
     if trace == "spiky":
         day = "CAST(o_orderdate AS DATE)"
-        first, second, after = (f"make_date({y}, 12, ~d~)" for y, d in ((f"CAST(year({day}) AS INTEGER)", 1), (f"CAST(year({day}) AS INTEGER)", 15), (f"CAST(year({day}) + 1 AS INTEGER)", 1)))
+        first, second, after = (f"make_date({y}, 12, {d})" for y, d in ((f"CAST(year({day}) AS INTEGER)", 1), (f"CAST(year({day}) AS INTEGER)", 15), (f"CAST(year({day}) + 1 AS INTEGER)", 1)))
         ahead = f"CASE WHEN {day} <= {first} THEN {t['days'].format(first, day)} WHEN {day} <= {second} THEN {t['days'].format(second, day)} ELSE {t['days'].format(after, day)} END"
         number = "CASE func " + " ".join(f"WHEN '{f}' THEN {i}" for i, f in enumerate(PRIORITIES)) + " END"
         m = "CASE WHEN func >= '4' THEN 1 WHEN d <= 6 THEN 3 + CAST(floor(24.0 / (1 + d)) AS INTEGER) WHEN d <= 13 THEN 3 WHEN d <= 20 THEN 2 ELSE 1 END"
