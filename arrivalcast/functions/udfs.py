@@ -6,12 +6,13 @@ import pandas as pd
 
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, StringType, StructField, StructType
 
 from .templating import CHAIN
 
 
-@pandas_udf("string")
-def template_exact(text):
+@pandas_udf(StringType())
+def template_exact(text: pd.Series) -> pd.Series:
     """Template of a statement by Arrow batches; equals the native column, for use inside Python pipelines."""
     steps = [(re.compile(p), n) for p, n in CHAIN]
 
@@ -26,7 +27,7 @@ def template_exact(text):
     return text.map(one)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def log_mse_udaf(actual: pd.Series, predicted: pd.Series) -> float:
     """Grouped aggregate: ln of the mean squared error."""
     import numpy as np
@@ -34,7 +35,7 @@ def log_mse_udaf(actual: pd.Series, predicted: pd.Series) -> float:
     return float(np.log(max(float(((actual - predicted) ** 2).mean()), 1e-12)))
 
 
-@udtf(returnType="pos int, token string")
+@udtf(returnType=StructType([StructField("pos", IntegerType()), StructField("token", StringType())]))
 class Tokens:
     """Table function: the words and signs of a statement."""
 
