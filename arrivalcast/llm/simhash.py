@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .shared import discard, saved
-from .words import SEED, chunks
+from .words import SEED, chunks, compressed
 
 BITS = 64
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -187,18 +187,57 @@ def simhash_groups(docs: DataFrame, size: int = 3, radius: int = 2) -> DataFrame
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def verified(docs: DataFrame, edges: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The edges (src, dst) whose texts' sets of shingles have at least this Jaccard similarity.
+
+    Compressed texts of the documents that have an edge are joined to both ends; a text that is
+    the same end of many edges is cut into shingles once for a run of them.
+    """
+
+    def run(batches):
+        import pyarrow as pa
+        import zstandard
+
+        unpack = zstandard.ZstdDecompressor().decompress
+        cached: dict[int, tuple[bytes, frozenset]] = {}
+
+        def shingles(i, body):
+            if i not in cached or cached[i][0] != body:
+                if len(cached) >= 64:
+                    cached.clear()
+                cached[i] = (body, frozenset(shingle_hashes(unpack(body), size)))
+            return cached[i][1]
+
+        for batch in batches:
+            kept = []
+            for i, j, a, b in zip(*(batch.column(c).to_pylist() for c in ("src", "dst", "a", "b"))):
+                if a == b:
+                    kept.append(True)
+                    continue
+                x, y = shingles(i, a), shingles(j, b)
+                both = len(x & y)
+                kept.append(both >= similarity * (len(x) + len(y) - both))
+            yield batch.select(["src", "dst"]).filter(pa.array(kept, pa.bool_()))
+
+    ends = edges.select(F.col("src").alias("doc_id")).unionByName(edges.select(F.col("dst").alias("doc_id"))).distinct()
+    bodies = saved(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(compressed, "doc_id long, body binary").join(ends, "doc_id", "left_semi"), "bodies")
+    both = edges.join(bodies.toDF("src", "a"), "src").join(bodies.toDF("dst", "b"), "dst")
+    return both.select("src", "dst", "a", "b").mapInArrow(run, "src long, dst long")
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 2, samples: int = 16, leaders: int = 3) -> DataFrame:
     """(doc_id, component_id) for texts whose sets of ``size``-word shingles are about ``similarity`` alike.
 
     A Jaccard similarity s moves each bit with probability acos(2s / (1 + s)) / pi, about
     0.15 at 0.8, far more than a covering radius of a few bits can reach on 64 bits. So beside
     the covering tables on whole fingerprints, sampled SimHashes (see ``fingerprints``) propose
-    texts, and whole fingerprints decide: linked if they differ in at most the expected number of
-    bits and 1.5 standard deviations. Within a bucket each text is held against a leader, the one with the smallest
-    id; those it rejects get a new leader, ``leaders`` times.
+    texts, and whole fingerprints are held against each other: at most the expected number of bits
+    and 2.5 standard deviations apart. Within a bucket each text is held against a leader, the one
+    with the smallest id; those it rejects get a new leader, ``leaders`` times. What is left is
+    checked exactly on the whole texts (``verified``).
     """
     p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    most = int(np.floor(BITS * p + 1.5 * (BITS * p * (1 - p)) ** 0.5))
+    most = int(np.floor(BITS * p + 2.5 * (BITS * p * (1 - p)) ** 0.5))
     fps = saved(fingerprints(docs.where("doc_id is not null"), size, samples), "fps")
     prints = saved(fps.groupBy("fp").agg(F.min("doc_id").alias("least")), "prints")
     named = prints.select("fp", "least")
@@ -216,7 +255,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
     all_edges = edges.unionByName(same)
     for f in found:
         all_edges = all_edges.unionByName(f)
-    roots = saved(connected_components(all_edges), "groups")
+    checked = saved(verified(docs, saved(all_edges.where("src <> dst").distinct(), "pairs"), size, similarity), "checked")
+    roots = saved(connected_components(checked), "groups")
     return fps.select("doc_id").join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
 
 

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import discard, release, saved
-from .words import ByteWords, chunks
+from .words import ByteWords, chunks, compressed, restored
 
 #: A difference set modulo 31; each non-zero residue is one difference of two members.
 PERIOD, COVER = 31, (1, 5, 11, 24, 25, 27)
@@ -52,29 +52,11 @@ def _anchors(window: int, period: int, cover: tuple[int, ...]):
     return run
 
 
-def _compress(batches):
-    import pyarrow as pa
-    import zstandard
-
-    pack = zstandard.ZstdCompressor(level=1).compress
-    for batch in chunks(batches, "text"):
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([pack(t or b"") for t in batch.column("text").cast(pa.binary()).to_pylist()], pa.binary())], ["doc_id", "body"])
-
-
-def _texts(batches):
-    """Batches with the text restored, a bounded number of bytes at a time."""
-    import zstandard
-
-    unpack = zstandard.ZstdDecompressor().decompress
-    for batch in chunks(batches, "body", most=2_000_000, rows=500):
-        yield batch, map(unpack, batch.column("body").to_pylist())
-
-
 def _windows(window: int, period: int):
     def run(batches):
         import pyarrow as pa
 
-        for batch, texts in _texts(batches):
+        for batch, texts in restored(batches):
             parts = []
             for i, seq, text, at in zip(batch.column("doc_id").to_pylist(), batch.column("seq").to_pylist(), texts, batch.column("at")):
                 words = ByteWords(text)
@@ -99,7 +81,7 @@ def _cut(window: int):
     def run(batches):
         import pyarrow as pa
 
-        for batch, texts in _texts(batches):
+        for batch, texts in restored(batches):
             rows = []
             for text, hits, copies in zip(texts, batch.column("hits").to_pylist(), batch.column("copies").to_pylist()):
                 words = ByteWords(text)
@@ -139,7 +121,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, period: int = PERIOD,
         raise ValueError("the period must not exceed the window")
     spark = docs.sparkSession
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    bodies = source.mapInArrow(_compress, "doc_id long, body binary")
+    bodies = source.mapInArrow(compressed, "doc_id long, body binary")
     anchors = saved(source.mapInArrow(_anchors(window, period, cover), "anchor long, doc_id long, seq long, seq2 long, pos int"), "anchors")
     texts = saved(anchors.select("doc_id", "seq", "seq2").distinct(), "texts")
     least = saved(texts.groupBy("seq", "seq2").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "least")

@@ -144,7 +144,7 @@ def tokens(text: str, lp: list[float]):
 class Memory(dict):
     """Token -> what ``make`` gives, forgetting everything once full."""
 
-    def __init__(self, make, most: int = 200_000):
+    def __init__(self, make, most: int = 100_000):
         super().__init__()
         self.make, self.most = make, most
 
@@ -186,7 +186,7 @@ def _counts(lm):
                 plain, spelled = tokens(text or "", lp)
                 for f in {f for t in plain | spelled for f in memory[t]}:
                     held.setdefault(f, [0, 0])[1 - toxic] += 1
-            if len(held) > 200_000:
+            if len(held) > 100_000:
                 yield rows()
                 held.clear()
         if held:

@@ -106,3 +106,22 @@ def chunks(batches, column: str, most: int = 2_000_000, rows: int = 1000):
                 start, held = i, 0
             held += sizes[i]
         yield batch.slice(start, n - start)
+
+
+def compressed(batches):
+    """Batches of (doc_id, text) as (doc_id, body), the text compressed for a shuffle."""
+    import pyarrow as pa
+    import zstandard
+
+    pack = zstandard.ZstdCompressor(level=1).compress
+    for batch in chunks(batches, "text"):
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([pack(t or b"") for t in batch.column("text").cast(pa.binary()).to_pylist()], pa.binary())], ["doc_id", "body"])
+
+
+def restored(batches):
+    """Batches with the text restored, a bounded number of bytes at a time."""
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    for batch in chunks(batches, "body", most=2_000_000, rows=500):
+        yield batch, map(unpack, batch.column("body").to_pylist())

@@ -76,7 +76,7 @@ def test_near_copies_go_and_others_stay(spark):
             for _ in range(2):
                 i += 1
                 own = list(base)
-                for k in rng.sample(range(n), max(1, n // 100) if n > 20 else 0):
+                for k in rng.sample(range(n), n // 100) if n > 100 else [n - 1]:
                     own[k] = "changed"
                 rows.append((i, " ".join(own), "copy"))
             i += 1
