@@ -318,7 +318,7 @@ def st_sliding(spark, d):
     return ingest.drained(ingest.sliding(stream(spark, d))).select("func", _minute().alias("bucket"), "n")
 
 
-@query(f"SELECT func, CAST(min(minute) AS BIGINT) AS bucket, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY func ORDER BY minute, query_id) AS s FROM (SELECT *, CASE WHEN minute - lag(minute) OVER (PARTITION BY func ORDER BY minute, query_id) < 30 THEN 0 ELSE 1 END AS fresh FROM {LOG} q) x) y GROUP BY func, s HAVING {_final(60, 'max(minute) + 30')}")
+@query(f"SELECT func, CAST(min(minute) AS BIGINT) AS bucket, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY func ORDER BY minute, query_id) AS s FROM (SELECT *, CASE WHEN minute - lag(minute) OVER (PARTITION BY func ORDER BY minute, query_id) <= 30 THEN 0 ELSE 1 END AS fresh FROM {LOG} q) x) y GROUP BY func, s HAVING {_final(60, 'max(minute) + 30')}")
 def st_session(spark, d):
     return ingest.drained(ingest.session(stream(spark, d))).select("func", _minute().alias("bucket"), "n")
 
