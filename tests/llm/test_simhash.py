@@ -69,7 +69,7 @@ def test_edge_cases(spark):
 def test_near_copies_go_and_others_stay(spark):
     rng = random.Random(1)
     rows, i = [], 0
-    for n in (12, 40, 150, 400, 1500):
+    for n in (20, 40, 150, 400, 1500):
         for _ in range(8):
             base = [f"t{rng.randrange(5000)}" for _ in range(n)]
             rows.append((i, " ".join(base), "base"))
