@@ -284,7 +284,9 @@ def arma(series: np.ndarray, p: int, q: int, ridge: float = 1e-6):
     n = long + max(p, q)
     b = np.column_stack([np.ones(len(series) - n), lags(series, p, n), lags(e, q, n)])
     w = np.linalg.solve(b.T @ b + ridge * np.eye(b.shape[1]), b.T @ series[n:])
-    return w[0], w[1 : p + 1], w[p + 1 :], e
+    ma = w[p + 1 :]
+    size = float(np.abs(ma).sum())  # shocks can only be filtered back if the moving average is invertible
+    return w[0], w[1 : p + 1], ma * min(1.0, 0.95 / size) if size else ma, e
 
 
 def arma_ahead(known: np.ndarray, model, h: int) -> float:
