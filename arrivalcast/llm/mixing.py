@@ -72,7 +72,7 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float
 def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = SHARE, cap: float = CAP, seed: int = 42) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text, source).
 
-    Returns doc_id, key, size, source, source_size, target, copies, taken (copies x size) and
+    Returns doc_id, text_hash, key, size, source, source_size, target, copies, taken (copies x size) and
     positions, the training time of each copy. Copies are whole, so a source's taken words are
     within half its largest document of the target. Null text has size 0; a null source is a
     source of its own and sorts last; rows that repeat a doc_id or have none share a place in the
@@ -85,6 +85,7 @@ def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = S
         F.col("doc_id").cast("long").alias("doc_id"),
         F.col("source").cast("string").alias("source"),
         word_count(F.col("text")).alias("size"),
+        F.xxhash64("text").alias("text_hash"),
         F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("-")))).alias("key"),
     )
     rows = saved(rows.withColumn("bucket", F.substring("key", 1, DIGITS)), "sizes")
@@ -106,16 +107,20 @@ def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = S
             out = F.when(F.col("weight_no") == n, invert(schedule, u(k))).otherwise(out)
         return out
 
-    return placed.select("doc_id", "key", "size", "source", "source_size", "target", "copies", (F.col("size") * F.col("copies")).alias("taken"), F.transform(numbers, position).alias("positions"))
+    return placed.select("doc_id", "text_hash", "key", "size", "source", "source_size", "target", "copies", (F.col("size") * F.col("copies")).alias("taken"), F.transform(numbers, position).alias("positions"))
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` as training takes them: each as often as ``plan`` says, sorted by position.
 
-    The columns are those of ``docs``; a doc_id should be unique, and null ids take no part here.
+    The columns are those of ``docs``. Rows that repeat a doc_id, or have none, are paired with their
+    places in the plan by a hash of the text, one by one.
     """
-    copies = plan(docs, **options).where("copies > 0 AND doc_id IS NOT NULL").select(F.col("doc_id"), F.explode("positions").alias("__position"))
-    both = docs.withColumn("__id", F.col("doc_id").cast("long")).join(copies.withColumnRenamed("doc_id", "__own"), F.col("__id") == F.col("__own"))
+    number = lambda key, then: F.row_number().over(Window.partitionBy(key).orderBy(then))
+    places = plan(docs, **options).withColumn("__nth", number("doc_id", "text_hash")).where("copies > 0")
+    copies = places.select(F.col("doc_id").alias("__own"), F.col("__nth").alias("__n"), F.explode("positions").alias("__position"))
+    rows = docs.withColumn("__id", F.col("doc_id").cast("long")).withColumn("__hash", F.xxhash64("text")).withColumn("__nth", number("__id", "__hash"))
+    both = rows.join(copies, F.col("__id").eqNullSafe(F.col("__own")) & (F.col("__nth") == F.col("__n")))
     return both.orderBy("__position", "__id").select(*[docs[c] for c in docs.columns])
 
 

@@ -261,7 +261,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` without the near copies: of each group the row with the smallest doc_id stays; null ids stay."""
+    """``docs`` without the near copies: of each group the smallest doc_id stays, with all rows that repeat it; null ids stay."""
     groups = near_duplicates(docs, **options)
     gone = saved(groups.where("doc_id <> component_id").select("doc_id").distinct(), "copies")
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

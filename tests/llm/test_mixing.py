@@ -59,4 +59,6 @@ def test_mix_keeps_columns_and_repeats(spark):
     assert out.columns == docs.columns
     want = {r.doc_id: r.copies for r in mixing.plan(docs).collect() if r.copies}
     assert {r.doc_id: r["count"] for r in out.groupBy("doc_id").count().collect()} == want
+    odd = spark.createDataFrame([(None, "a b", "s"), (None, "a b", "s"), (None, None, "t"), (7, "c", "s"), (7, "d e f", "s"), (7, "c", "t")], "doc_id long, text string, source string")
+    assert mixing.mix(odd).count() == sum(r.copies for r in mixing.plan(odd).collect())
     assert mixing.plan(docs.limit(0)).count() == 0 and mixing.mix(docs.limit(0)).count() == 0
