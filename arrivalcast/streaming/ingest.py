@@ -50,3 +50,31 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     query = stream.writeStream.outputMode(mode).foreachBatch(add).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.read.schema(schema).parquet(f"{base}/out").drop("batch")
+
+
+def reservoir(rows: DataFrame, k: int = 20, seed: int = 42) -> DataFrame:
+    """(template_id, seen, sample): a sequential reservoir of query_ids for each template, kept as stream state.
+
+    The state of a template is k ids and a count, whatever its volume.
+    """
+    import random
+
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def update(key, batches, state):
+        seen, held = state.get if state.exists else (0, [])
+        held = list(held)
+        for pdf in batches:
+            for q in pdf["query_id"]:
+                seen += 1
+                at = random.Random(f"{seed}:{key[0]}:{seen}").randrange(seen)
+                if len(held) < k:
+                    held.append(int(q))
+                elif at < k:
+                    held[at] = int(q)
+        state.update((seen, held))
+        yield pd.DataFrame({"template_id": [key[0]], "seen": [seen], "sample": [held]})
+
+    named = rows.withColumn("template_id", F.md5(T.template(F.col("sql_text")))).select("template_id", "query_id")
+    return named.groupBy("template_id").applyInPandasWithState(update, "template_id string, seen long, sample array<long>", "seen long, held array<long>", "update", GroupStateTimeout.NoTimeout)
