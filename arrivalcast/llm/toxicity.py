@@ -22,7 +22,7 @@ LEET = {"0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "
 WILD = "abcdefghijklmnopqrstuvwxyz"
 LETTERS = re.compile(r"[^\W\d_]+")
 ODD = re.compile(r"[0-9@$!|+*€(]|(.)\1\1")
-GAPS = re.compile(r"(?<!\w)\w(?:[ .*_-]{1,2}\w){2,}(?!\w)")
+GAPS = re.compile(r"\w(?:[.*_-]{1,2}\w){2,}")
 #: Never part of a word at its edges; of the other signs, a run at an edge is decoration.
 EDGES = ".,;:?\"'[]{}<>()*!+|&%#~^=/\\_-"
 TRIM = re.compile(r"^([$@€])\1+|([$@€])\2+$")
@@ -123,6 +123,9 @@ def readings(token: str, lp: list[float]) -> set[str]:
     """Words of a lower-case token, as written and restored."""
     found = set(LETTERS.findall(token))
     inner = core(token)
+    if GAPS.fullmatch(inner):
+        inner = "".join(c for c in inner if c not in ".*_-")
+        found.update(LETTERS.findall(inner))
     if inner and ODD.search(inner) and LETTERS.search(inner):
         for text in restore(inner, lp):
             found.update(LETTERS.findall(text))
@@ -134,17 +137,26 @@ def features(word: str) -> list[str]:
     return [word + "$", *(word[:k] + "*" for k in (4, 5, 6) if len(word) >= k)]
 
 
-def tokens(text: str, lp: list[float]):
-    """Distinct tokens of a text, and the words that are spelled with gaps."""
-    low = text.lower()
-    spelled = {"".join(c for c in m[0] if c not in " .-_") for m in GAPS.finditer(low)}
-    return set(low.split()), spelled
+def tokens(text: str) -> tuple[set[str], set[str]]:
+    """Distinct tokens of a text, and the words spelled by three or more tokens of one character in a row."""
+    listed = text.lower().split()
+    sizes, spelled = list(map(len, listed)), set()
+    if sizes.count(1) > 2:
+        run = ""
+        for t, n in zip([*listed, ""], [*sizes, 0]):
+            if n == 1:
+                run += t
+            else:
+                if len(run) > 2:
+                    spelled.add(run)
+                run = ""
+    return set(listed), spelled
 
 
 class Memory(dict):
     """Token -> what ``make`` gives, forgetting everything once full."""
 
-    def __init__(self, make, most: int = 100_000):
+    def __init__(self, make, most: int = 150_000):
         super().__init__()
         self.make, self.most = make, most
 
@@ -183,7 +195,7 @@ def _counts(lm):
 
         for batch in chunks(batches, "text"):
             for text, toxic in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist()):
-                plain, spelled = tokens(text or "", lp)
+                plain, spelled = tokens(text or "")
                 for f in {f for t in plain | spelled for f in memory[t]}:
                     held.setdefault(f, [0, 0])[1 - toxic] += 1
             if len(held) > 100_000:
@@ -214,8 +226,8 @@ class Lexicon:
                 found.append(self.logit(t - (own == 1), n - (own == 0)))
         return max(found)
 
-    def strongest(self, text: str, memory: Memory, lp) -> list[float]:
-        plain, spelled = tokens(text, lp)
+    def strongest(self, text: str, memory: Memory) -> list[float]:
+        plain, spelled = tokens(text)
         best: dict[str, float] = {}
         for t in plain | spelled:
             for word, w in memory[t]:
@@ -257,7 +269,7 @@ class Model:
         memory = words.memory(lp)
 
         def run(texts):
-            x = np.array([words.strongest(t or "", memory, lp) for t in texts]).reshape(len(texts), TOP)
+            x = np.array([words.strongest(t or "", memory) for t in texts]).reshape(len(texts), TOP)
             return 1 / (1 + np.exp(-np.clip(self.weights[0] + x @ self.weights[1:], -30, 30)))
 
         return run
@@ -288,7 +300,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 2
         own = [words.value.memory(lm.value, k) for k in (0, 1)]
         for batch in chunks(batches, "text"):
             y = batch.column("toxic").to_pylist()
-            x = [words.value.strongest(t or "", own[k], lm.value) for t, k in zip(batch.column("text").to_pylist(), y)]
+            x = [words.value.strongest(t or "", own[k]) for t, k in zip(batch.column("text").to_pylist(), y)]
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), pa.array(y, pa.int32())], ["x", "y"])
 
     sample = train.mapInArrow(fold, "x array<double>, y int").toPandas()

@@ -92,9 +92,11 @@ class ByteWords:
 
 def chunks(batches, column: str, most: int = 2_000_000, rows: int = 1000):
     """Slices of Arrow batches holding at most about ``most`` bytes of ``column``, so memory stays bounded."""
+    import pyarrow as pa
     import pyarrow.compute as pc
 
     for batch in batches:
+        pa.default_memory_pool().release_unused()
         n = batch.num_rows
         if not n:
             continue
