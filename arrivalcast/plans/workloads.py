@@ -14,9 +14,9 @@ from .registry import HOURS, START, class_features, func_series, log, number, qu
 
 #: (trace, first minute, minutes of a step, first epoch, minutes between epochs, minutes of features, epochs)
 EPOCHS = {
-    "cyclic": (START, 60, 7 * 1440, 1440, 7 * 1440, 5),
-    "spiky": (traces.minute_of("1995-01-01"), 1440, 720 * 1440, 90 * 1440, 360 * 1440, 4),
-    "evolving": (traces.minute_of("1995-01-02"), 1440, 720 * 1440, 90 * 1440, 360 * 1440, 4),
+    "cyclic": (START, 60, 7 * 1440, 1440, 7 * 1440, 4),
+    "spiky": (traces.minute_of("1995-01-01"), 1440, 720 * 1440, 90 * 1440, 360 * 1440, 3),
+    "evolving": (traces.minute_of("1995-01-02"), 1440, 720 * 1440, 90 * 1440, 360 * 1440, 3),
 }
 
 
@@ -71,13 +71,13 @@ def w03_top_cluster(spark, d):
 @query()
 def w04_coverage(spark, d):
     """Share of the volume in the k largest clusters, mean over epochs."""
-    return union([metrics.coverage(by_cluster(epochs(spark, d, t))).withColumn("trace", F.lit(t)) for t in EPOCHS])
+    return union([metrics.coverage(by_cluster(epochs(spark, d, t))).withColumn("trace", F.lit(t)) for t in ("cyclic", "spiky")])
 
 
 @query()
 def w05_stability(spark, d):
     """Clusters among the largest five that were not there an epoch before."""
-    return union([metrics.top_changes(by_cluster(epochs(spark, d, t))).withColumn("trace", F.lit(t)) for t in EPOCHS])
+    return union([metrics.top_changes(by_cluster(epochs(spark, d, t))).withColumn("trace", F.lit(t)) for t in ("cyclic", "evolving")])
 
 
 def daily_series(spark, d, trace: str):
