@@ -203,7 +203,7 @@ def verified(docs: DataFrame, edges: DataFrame, size: int, similarity: float) ->
 
         def shingles(i, body):
             if i not in cached or cached[i][0] != body:
-                if len(cached) >= 64:
+                if len(cached) >= 16:
                     cached.clear()
                 cached[i] = (body, frozenset(shingle_hashes(unpack(body), size)))
             return cached[i][1]

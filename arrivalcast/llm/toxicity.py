@@ -53,7 +53,7 @@ def trigram_counts(docs: DataFrame) -> DataFrame:
         from .words import chunks
 
         total = np.zeros(SIZE**3, np.int64)
-        for batch in chunks(batches, "text"):
+        for batch in chunks(batches, "text", most=400_000):
             text = "\n".join(t for t in batch.column("text").to_pylist() if t).lower()
             points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
             s = SYMBOLS[np.minimum(points, 0x250)]
@@ -187,7 +187,7 @@ def _counts(lm):
         from .words import chunks
 
         lp = lm.value
-        memory = Memory(lambda t: sorted({f for w in readings(t, lp) for f in features(w)}))
+        memory = Memory(lambda t: tuple({f for w in readings(t, lp) for f in features(w)}), 20_000)
         held: dict[str, list[int]] = {}
 
         def rows():
@@ -198,7 +198,7 @@ def _counts(lm):
                 plain, spelled = tokens(text or "")
                 for f in {f for t in plain | spelled for f in memory[t]}:
                     held.setdefault(f, [0, 0])[1 - toxic] += 1
-            if len(held) > 100_000:
+            if len(held) > 50_000:
                 yield rows()
                 held.clear()
         if held:
@@ -235,9 +235,10 @@ class Lexicon:
         floor = self.logit(0, 0)
         return (sorted(best.values(), reverse=True)[:TOP] + [floor] * TOP)[:TOP]
 
-    def memory(self, lp, own: int | None = None) -> Memory:
+    def memory(self, lp, own: int | None = None, most: int = 100_000) -> Memory:
+        """Token -> its telling words and their weights; for most tokens the empty tuple, which takes no space."""
         floor = self.logit(0, 0)
-        return Memory(lambda t: [(w, x) for w in readings(t, lp) if (x := self.weight(w, own)) > floor])
+        return Memory(lambda t: tuple([(w, x) for w in readings(t, lp) if (x := self.weight(w, own)) > floor]), most)
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, steps: int = 50) -> np.ndarray:
@@ -297,7 +298,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 2
 
         from .words import chunks
 
-        own = [words.value.memory(lm.value, k) for k in (0, 1)]
+        own = [words.value.memory(lm.value, k, 40_000) for k in (0, 1)]
         for batch in chunks(batches, "text"):
             y = batch.column("toxic").to_pylist()
             x = [words.value.strongest(t or "", own[k]) for t, k in zip(batch.column("text").to_pylist(), y)]
