@@ -47,7 +47,7 @@ def statistics(tables: dict[str, DataFrame]) -> DataFrame:
 
 def costs(workload: DataFrame, stats: DataFrame) -> DataFrame:
     """Workload rows with scan_cost, index_cost and benefit."""
-    selectivity = F.when(F.col("op") == "eq", 1 / F.col("ndv")).when(F.col("op") == "in", 3 / F.col("ndv")).when(F.col("op") == "like", F.lit(0.1)).otherwise(F.lit(1 / 3))
+    selectivity = F.when(F.col("op") == "eq", F.try_divide(F.lit(1.0), F.col("ndv"))).when(F.col("op") == "in", F.try_divide(F.lit(3.0), F.col("ndv"))).when(F.col("op") == "like", F.lit(0.1)).otherwise(F.lit(1 / 3))
     rows = workload.join(F.broadcast(stats), ["tbl", "col"])
     rows = rows.withColumn("scan_cost", F.col("rows").cast("double")).withColumn("index_cost", F.log2(F.col("rows").cast("double")) + F.col("rows") * F.least(F.lit(1.0), selectivity))
     return rows.withColumn("benefit", F.greatest(F.lit(0.0), F.col("scan_cost") - F.col("index_cost")))

@@ -42,7 +42,7 @@ def league(scores: DataFrame) -> DataFrame:
 def spikes(forecasts: DataFrame, threshold: float, by=("label", "model")) -> DataFrame:
     """Spikes are actual values above a threshold: share forecast above it, and predicted over actual peak."""
     hit = F.sum(F.when((F.col("actual") > threshold) & (F.col("yhat") > threshold), 1).otherwise(0))
-    return forecasts.groupBy(*by).agg(F.try_divide(hit.cast("double"), F.sum(F.when(F.col("actual") > threshold, 1).otherwise(0))).alias("recall"), (F.max("yhat") / F.max("actual")).alias("peak_ratio"))
+    return forecasts.groupBy(*by).agg(F.try_divide(hit.cast("double"), F.sum(F.when(F.col("actual") > threshold, 1).otherwise(0))).alias("recall"), F.try_divide(F.max("yhat"), F.max("actual")).alias("peak_ratio"))
 
 
 def purity(assigned: DataFrame, truth: DataFrame) -> DataFrame:

@@ -137,7 +137,7 @@ def w08_spikes(spark, d):
     rows = union([spike(spark, d, y) for y in (1999, 2000)])
     total = rows.groupBy("label", "model", "t").agg(F.sum("yhat").alias("yhat"), F.sum("actual").alias("actual"))
     level = total.groupBy("label").agg((3 * F.percentile("actual", 0.5)).alias("level"))
-    marked = total.join(level, "label").withColumn("yhat", F.col("yhat") / F.col("level")).withColumn("actual", F.col("actual") / F.col("level"))
+    marked = total.join(level, "label").withColumn("yhat", F.try_divide("yhat", "level")).withColumn("actual", F.try_divide("actual", "level"))
     return metrics.spikes(marked, 1.0)
 
 
