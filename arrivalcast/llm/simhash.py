@@ -19,7 +19,7 @@ from __future__ import annotations
 from itertools import combinations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .components import connected_components
@@ -85,7 +85,9 @@ def majority(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 
 def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int = 8) -> DataFrame:
-    """(doc_id, text) -> (doc_id, fp) and, if ``samples``, keys array<long> of sampled SimHashes.
+    """(doc_id, text) -> (doc_id, fp) and, if ``samples``, n and keys array<long>.
+
+    n is the number of distinct shingles, the keys are sampled SimHashes.
 
     Whole texts, null as empty. A sampled SimHash is the SimHash of those distinct shingles
     that fall into one of ``samples`` classes of their hash, thinned to about ``sample_size``
@@ -93,13 +95,14 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
     shingles; a text near the next step also gives the keys of that step, so two texts whose
     counts differ by less than a fifth share a rate.
     """
-    schema = "doc_id long, fp long" + (", keys array<long>" if samples else "")
+    schema = "doc_id long, fp long" + (", n int, keys array<long>" if samples else "")
 
-    def sampled(h: np.ndarray, n_docs: int, counts: np.ndarray) -> list[list[int]]:
-        rows, at = [], 0
+    def sampled(h: np.ndarray, counts: np.ndarray) -> tuple[list[int], list[list[int]]]:
+        sizes, rows, at = [], [], 0
         for c in counts:
             own = np.unique(h[at : at + c])
             at += c
+            sizes.append(len(own))
             keys: list[int] = []
             steps = {max(0, int(np.floor(np.log2(max(1.0, x) / (samples * sample_size)))) + 1) if x > samples * sample_size else 0 for x in (len(own), len(own) / 0.8)}
             for step in sorted(steps):
@@ -115,7 +118,7 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
                     mixed = (prints ^ (np.arange(many, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) ^ salt)[held >= (2 if len(own) >= 4 else 1)]
                     keys += mixed.view(np.int64).tolist()
             rows.append(keys)
-        return rows
+        return sizes, rows
 
     def run(batches):
         import pyarrow as pa
@@ -130,8 +133,9 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
             h = np.array(flat, np.uint64)
             arrays = [batch.column("doc_id"), pa.array(majority(h, counts).view(np.int64))]
             if samples:
-                arrays.append(pa.array(sampled(h, batch.num_rows, counts), pa.list_(pa.int64())))
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "fp", "keys"][: len(arrays)])
+                sizes, keys = sampled(h, counts)
+                arrays += [pa.array(sizes, pa.int32()), pa.array(keys, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "fp", "n", "keys"][: len(arrays)])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
@@ -187,11 +191,11 @@ def simhash_groups(docs: DataFrame, size: int = 3, radius: int = 2) -> DataFrame
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def verified(docs: DataFrame, edges: DataFrame, size: int, similarity: float) -> DataFrame:
-    """The edges (src, dst) whose texts' sets of shingles have at least this Jaccard similarity.
+def similarities(pairs: DataFrame, bodies: DataFrame, size: int) -> DataFrame:
+    """(src, dst, sim): Jaccard similarity of the sets of shingles of both texts of each pair (src, dst).
 
-    Compressed texts of the documents that have an edge are joined to both ends; a text that is
-    the same end of many edges is cut into shingles once for a run of them.
+    ``bodies`` (node, body): compressed texts, joined to both ends; a text that is the same end
+    of many pairs is cut into shingles once for a run of them.
     """
 
     def run(batches):
@@ -209,53 +213,84 @@ def verified(docs: DataFrame, edges: DataFrame, size: int, similarity: float) ->
             return cached[i][1]
 
         for batch in batches:
-            kept = []
+            sims = []
             for i, j, a, b in zip(*(batch.column(c).to_pylist() for c in ("src", "dst", "a", "b"))):
                 if a == b:
-                    kept.append(True)
+                    sims.append(1.0)
                     continue
                 x, y = shingles(i, a), shingles(j, b)
                 both = len(x & y)
-                kept.append(both >= similarity * (len(x) + len(y) - both))
-            yield batch.select(["src", "dst"]).filter(pa.array(kept, pa.bool_()))
+                either = len(x) + len(y) - both
+                sims.append(both / either if either else 1.0)
+            yield pa.RecordBatch.from_arrays([batch.column("src"), batch.column("dst"), pa.array(sims, pa.float64())], ["src", "dst", "sim"])
 
-    ends = edges.select(F.col("src").alias("doc_id")).unionByName(edges.select(F.col("dst").alias("doc_id"))).distinct()
-    bodies = saved(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(compressed, "doc_id long, body binary").join(ends, "doc_id", "left_semi"), "bodies")
-    both = edges.join(bodies.toDF("src", "a"), "src").join(bodies.toDF("dst", "b"), "dst")
-    return both.select("src", "dst", "a", "b").mapInArrow(run, "src long, dst long")
+    both = pairs.join(bodies.toDF("src", "a"), "src").join(bodies.toDF("dst", "b"), "dst")
+    return both.select("src", "dst", "a", "b").mapInArrow(run, "src long, dst long, sim double").groupBy("src", "dst").agg(F.max("sim").alias("sim"))
 
 
-def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 2, samples: int = 16, leaders: int = 3) -> DataFrame:
-    """(doc_id, component_id) for texts whose sets of ``size``-word shingles are about ``similarity`` alike.
+def bucket_links(rest: DataFrame, bodies: DataFrame, size: int, similarity: float) -> DataFrame:
+    """Edges (src, dst) that connect, in each bucket ``key`` of ``rest`` (key, node, n), all alike texts.
+
+    ``n`` is the number of distinct shingles. Rounds go on until no bucket has members left. In
+    each, the smallest nodes of a bucket (1, then 2, 4, ...) are leaders; whole texts decide
+    about every other member. Jaccard distance is a metric, so a member d from its leader may leave
+    if every member its leader rejects is farther than d and the distance still alike
+    together: none of those can be alike to it. All others stay, and each leader has met all.
+    """
+    slack = 1e-9
+    low = 2 * similarity - 1 - slack
+    judged: DataFrame | None = None
+    leaders = 1
+    while True:
+        if leaders == 1:
+            head = rest.groupBy("key").agg(F.min(F.struct("node", "n")).alias("h"), F.count(F.lit(1)).alias("many")).where("many > 1")
+            head = head.select("key", F.col("h.node").alias("lead"), F.col("h.n").alias("lead_n"), F.col("h.node").alias("last"))
+        else:
+            first = rest.withColumn("rank", F.row_number().over(Window.partitionBy("key").orderBy("node"))).where(F.col("rank") <= leaders)
+            head = first.select("key", F.col("node").alias("lead"), F.col("n").alias("lead_n"), F.max("node").over(Window.partitionBy("key")).alias("last"))
+        held = saved(rest.join(saved(head, "leaders"), "key").where("node > lead"), "held")
+        discard(rest)
+        if held.isEmpty():
+            break
+        pairs = held.where(F.least("n", "lead_n") >= low * F.greatest("n", "lead_n")).select(F.col("node").alias("src"), F.col("lead").alias("dst")).distinct()
+        if judged is not None:
+            pairs = pairs.join(judged, ["src", "dst"], "left_anti")
+        fresh = saved(similarities(saved(pairs, "pairs"), bodies, size), "judged")
+        judged = fresh if judged is None else judged.unionByName(fresh)
+        met = saved(held.join(judged.toDF("node", "lead", "sim"), ["node", "lead"], "left").where("node > last").select("key", "node", "n", "lead", "sim"), "met")
+        discard(held)
+        near = met.where((F.col("sim") >= low) & (F.col("sim") < similarity)).groupBy("key", "lead").agg(F.max("sim").alias("next"))
+        leaves = (F.col("sim") >= similarity) & (F.col("next").isNull() | (F.col("sim") > F.col("next") + (1 - similarity) + slack))
+        rest = met.join(near, ["key", "lead"], "left").groupBy("key", "node", "n").agg(F.max(F.coalesce(leaves, F.lit(False))).alias("gone")).where("not gone").select("key", "node", "n")
+        rest = saved(rest, "keys")
+        discard(met)
+        leaders *= 2
+    none = rest.sparkSession.createDataFrame([], "src long, dst long")
+    return none if judged is None else judged.where(F.col("sim") >= similarity).select("src", "dst")
+
+
+def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 2, samples: int = 16) -> DataFrame:
+    """(doc_id, component_id) for texts whose sets of ``size``-word shingles are ``similarity`` alike.
 
     A Jaccard similarity s moves each bit with probability acos(2s / (1 + s)) / pi, about
     0.15 at 0.8, far more than a covering radius of a few bits can reach on 64 bits. So beside
     the covering tables on whole fingerprints, sampled SimHashes (see ``fingerprints``) propose
-    texts, and whole fingerprints are held against each other: at most the expected number of bits
-    and 2.5 standard deviations apart. Within a bucket each text is held against a leader, the one
-    with the smallest id; those it rejects get a new leader, ``leaders`` times. What is left is
-    checked exactly on the whole texts (``verified``).
+    texts. Whole texts decide (``bucket_links``): two that share a bucket and are alike end in
+    one component.
     """
-    p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    most = int(np.floor(BITS * p + 2.5 * (BITS * p * (1 - p)) ** 0.5))
     fps = saved(fingerprints(docs.where("doc_id is not null"), size, samples), "fps")
     prints = saved(fps.groupBy("fp").agg(F.min("doc_id").alias("least")), "prints")
     named = prints.select("fp", "least")
     near = links(prints.select("fp"), radius)
     edges = near.join(named.toDF("src", "a"), "src").join(named.toDF("dst", "b"), "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"))
     same = fps.join(named, "fp").where("doc_id <> least").select(F.col("doc_id").alias("src"), F.col("least").alias("dst"))
-    rest = saved(fps.join(named, (fps.fp == named.fp) & (fps.doc_id == named.least), "left_semi").select("doc_id", "fp", F.explode("keys").alias("key")).distinct(), "keys")
-    found = []
-    for _ in range(leaders):
-        head = saved(rest.groupBy("key").agg(F.min(F.struct("doc_id", "fp")).alias("h"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", F.col("h.doc_id").alias("lead"), F.col("h.fp").alias("lead_fp")), "leaders")
-        held = saved(rest.join(head, "key").where("doc_id <> lead").withColumn("near", F.bit_count(F.col("fp").bitwiseXOR(F.col("lead_fp"))) <= most), "held")
-        found.append(held.where("near").select(F.col("doc_id").alias("src"), F.col("lead").alias("dst")))
-        discard(rest)
-        rest = saved(held.where("not near").select("doc_id", "fp", "key"), "keys")
-    all_edges = edges.unionByName(same)
-    for f in found:
-        all_edges = all_edges.unionByName(f)
-    checked = saved(verified(docs, saved(all_edges.where("src <> dst").distinct(), "pairs"), size, similarity), "checked")
+    pairs = saved(edges.unionByName(same).where("src <> dst").distinct(), "pairs")
+    rest = saved(fps.join(named, (fps.fp == named.fp) & (fps.doc_id == named.least), "left_semi").select(F.explode("keys").alias("key"), F.col("doc_id").alias("node"), "n").distinct(), "keys")
+    shared = rest.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
+    ends = rest.join(shared, "key", "left_semi").select("node").union(pairs.select("src")).union(pairs.select("dst")).distinct()
+    bodies = saved(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(compressed, "doc_id long, body binary").join(ends, F.col("doc_id") == F.col("node"), "left_semi").toDF("node", "body"), "bodies")
+    checked = similarities(pairs, bodies, size).where(F.col("sim") >= similarity).select("src", "dst")
+    checked = saved(checked.unionByName(bucket_links(rest, bodies, size, similarity)), "checked")
     roots = saved(connected_components(checked), "groups")
     return fps.select("doc_id").join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
 

@@ -84,3 +84,43 @@ def test_near_copies_go_and_others_stay(spark):
     kept = {r.doc_id: r.lang for r in simhash.keep_one(docs).collect()}
     assert sum(k == "base" for k in kept.values()) == 40
     assert sum(k == "copy" for k in kept.values()) <= 2
+
+
+def test_buckets_are_worked_off_whole(spark):
+    """Five leaders are unlike all others of one bucket; the alike pair behind them, and one whose first link fails, are found."""
+    unlike = [" ".join(f"u{k}w{j}" for j in range(54)) for k in range(5)]
+    base = [f"b{j}" for j in range(104)]  # 100 shingles
+    first = [*base[:88], *(f"x{j}" for j in range(16))]  # 84 shared: below 0.8 to base, near enough to be close in bits
+    other = [*base[:103], "y"]
+    texts = [*unlike, " ".join(first), " ".join(base), " ".join(other)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = [(1, k, len(set(simhash.shingle_hashes(t.encode(), 5)))) for k, t in enumerate(texts)]
+    rest = simhash.saved(spark.createDataFrame(rows, "key long, node long, n int"), "keys")
+    bodies = docs.mapInArrow(simhash.compressed, "doc_id long, body binary").toDF("node", "body")
+    found = {(r.src, r.dst) for r in simhash.bucket_links(rest, bodies, 5, 0.8).collect()}
+    assert found == {(7, 6)}
+
+
+def test_member_linked_to_a_leader_still_meets_what_the_leader_rejects(spark):
+    """A-B and B-C are alike, A-C are not: a bucket gives one component."""
+    base = [f"b{j}" for j in range(104)]
+    a, b, c = [*base], [*base[:93], *(f"x{j}" for j in range(11))], [*(f"z{j}" for j in range(10)), *base[10:93], *(f"x{j}" for j in range(11))]
+    sets = [set(simhash.shingle_hashes(" ".join(t).encode(), 5)) for t in (a, b, c)]
+    sim = lambda x, y: len(x & y) / len(x | y)
+    assert sim(sets[0], sets[1]) >= 0.8 and sim(sets[1], sets[2]) >= 0.8 and sim(sets[0], sets[2]) < 0.8
+    docs = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate((a, b, c))], "doc_id long, text string")
+    rest = simhash.saved(spark.createDataFrame([(1, k, len(s)) for k, s in enumerate(sets)], "key long, node long, n int"), "keys")
+    bodies = docs.mapInArrow(simhash.compressed, "doc_id long, body binary").toDF("node", "body")
+    found = simhash.bucket_links(rest, bodies, 5, 0.8)
+    assert {tuple(sorted((r.src, r.dst))) for r in found.collect()} == {(0, 1), (1, 2)}
+
+
+def test_copies_that_repeat_a_line_differently_are_found(spark):
+    rng = random.Random(5)
+    base = [f"v{rng.randrange(10_000)}" for _ in range(120)]
+    line = "one line that comes again and again".split()
+    docs = spark.createDataFrame([(1, " ".join(base)), (2, " ".join([*base, *line * 60]))], "doc_id long, text string")
+    prints = {r.doc_id: r.fp & (1 << 64) - 1 for r in simhash.fingerprints(docs, 5).collect()}
+    assert (prints[1] ^ prints[2]).bit_count() > 16
+    groups = {r.doc_id: r.component_id for r in simhash.near_duplicates(docs).collect()}
+    assert groups == {1: 1, 2: 1}
