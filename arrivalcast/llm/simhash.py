@@ -16,6 +16,7 @@ so even a bucket with a third of the corpus spreads evenly.
 
 from __future__ import annotations
 
+import hashlib
 from itertools import combinations
 
 import numpy as np
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .shared import discard, saved
-from .words import SEED, chunks, compressed
+from .words import SEED, chunks
 
 BITS = 64
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -85,9 +86,9 @@ def majority(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 
 def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int = 8) -> DataFrame:
-    """(doc_id, text) -> (doc_id, fp) and, if ``samples``, n and keys array<long>.
+    """(doc_id, text) -> (doc_id, fp) and, if ``samples``, digest, n and keys array<long>.
 
-    n is the number of distinct shingles, the keys are sampled SimHashes.
+    digest is the SHA-256 of the text, n the number of distinct shingles, the keys are sampled SimHashes.
 
     Whole texts, null as empty. A sampled SimHash is the SimHash of those distinct shingles
     that fall into one of ``samples`` classes of their hash, thinned to about ``sample_size``
@@ -95,7 +96,7 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
     shingles; a text near the next step also gives the keys of that step, so two texts whose
     counts differ by less than a fifth share a rate.
     """
-    schema = "doc_id long, fp long" + (", n int, keys array<long>" if samples else "")
+    schema = "doc_id long, fp long" + (", digest binary, n int, keys array<long>" if samples else "")
 
     def sampled(h: np.ndarray, counts: np.ndarray) -> tuple[list[int], list[list[int]]]:
         sizes, rows, at = [], [], 0
@@ -126,7 +127,8 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
         for batch in chunks(batches, "text"):
             flat: list[int] = []
             counts = np.zeros(batch.num_rows, np.int64)
-            for i, text in enumerate(batch.column("text").cast(pa.binary()).to_pylist()):
+            texts = batch.column("text").cast(pa.binary()).to_pylist()
+            for i, text in enumerate(texts):
                 own = shingle_hashes(text or b"", size)
                 counts[i] = len(own)
                 flat += own
@@ -134,8 +136,8 @@ def fingerprints(docs: DataFrame, size: int, samples: int = 0, sample_size: int
             arrays = [batch.column("doc_id"), pa.array(majority(h, counts).view(np.int64))]
             if samples:
                 sizes, keys = sampled(h, counts)
-                arrays += [pa.array(sizes, pa.int32()), pa.array(keys, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "fp", "n", "keys"][: len(arrays)])
+                arrays += [pa.array([hashlib.sha256(t or b"").digest() for t in texts], pa.binary()), pa.array(sizes, pa.int32()), pa.array(keys, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "fp", "digest", "n", "keys"][: len(arrays)])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
@@ -156,17 +158,23 @@ def candidates(prints: DataFrame, radius: int = 2) -> DataFrame:
     return keyed.join(full, ["table", "key"], "left_semi").select("fp").distinct()
 
 
-def links(prints: DataFrame, radius: int = 2) -> DataFrame:
-    """Edges (src, dst) over distinct fingerprints that connect exactly those within ``radius`` bits.
+def meetings(prints: DataFrame, radius: int = 2) -> DataFrame:
+    """(centre, members): the distinct fingerprints, two or more, within radius / 2 bits of a centre.
 
-    Radius is even. Each candidate is sent to all centres of its ball of radius / 2; the
-    members of a centre are pairwise within the radius, so a star joins them.
+    Radius is even. Each candidate is sent to all centres of its ball of radius / 2.
     """
     if radius % 2:
         raise ValueError("radius must be even")
     spread = candidates(prints, radius).select("fp", _ball(F.col("fp"), radius // 2).alias("centre"))
-    met = spread.groupBy("centre").agg(F.collect_list("fp").alias("members")).where(F.size("members") > 1)
-    return met.select(F.array_min("members").alias("dst"), F.explode("members").alias("src")).where("src <> dst").distinct()
+    return spread.groupBy("centre").agg(F.collect_list("fp").alias("members")).where(F.size("members") > 1)
+
+
+def links(prints: DataFrame, radius: int = 2) -> DataFrame:
+    """Edges (src, dst) over distinct fingerprints that connect exactly those within ``radius`` bits.
+
+    The members of a centre are pairwise within the radius, so a star joins them.
+    """
+    return meetings(prints, radius).select(F.array_min("members").alias("dst"), F.explode("members").alias("src")).where("src <> dst").distinct()
 
 
 def group_fingerprints(fps: DataFrame, radius: int = 2) -> DataFrame:
@@ -191,6 +199,18 @@ def simhash_groups(docs: DataFrame, size: int = 3, radius: int = 2) -> DataFrame
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def _digested(batches):
+    """Batches of (doc_id, text) as (doc_id, digest, body), the text compressed for a shuffle."""
+    import pyarrow as pa
+    import zstandard
+
+    pack = zstandard.ZstdCompressor(level=1).compress
+    for batch in chunks(batches, "text"):
+        texts = [t or b"" for t in batch.column("text").cast(pa.binary()).to_pylist()]
+        digests = [hashlib.sha256(t).digest() for t in texts]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(digests, pa.binary()), pa.array([pack(t) for t in texts], pa.binary())], ["doc_id", "digest", "body"])
+
+
 def similarities(pairs: DataFrame, bodies: DataFrame, size: int) -> DataFrame:
     """(src, dst, sim): Jaccard similarity of the sets of shingles of both texts of each pair (src, dst).
 
@@ -275,24 +295,31 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
     A Jaccard similarity s moves each bit with probability acos(2s / (1 + s)) / pi, about
     0.15 at 0.8, far more than a covering radius of a few bits can reach on 64 bits. So beside
     the covering tables on whole fingerprints, sampled SimHashes (see ``fingerprints``) propose
-    texts. Whole texts decide (``bucket_links``): two that share a bucket and are alike end in
-    one component.
+    texts, as do equal fingerprints. Each distinct text is a node of its own, so identical texts
+    are in one component from the start. Whole texts decide (``bucket_links``): two that share a
+    bucket and are alike end in one component.
     """
     fps = saved(fingerprints(docs.where("doc_id is not null"), size, samples), "fps")
-    prints = saved(fps.groupBy("fp").agg(F.min("doc_id").alias("least")), "prints")
-    named = prints.select("fp", "least")
-    near = links(prints.select("fp"), radius)
-    edges = near.join(named.toDF("src", "a"), "src").join(named.toDF("dst", "b"), "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"))
-    same = fps.join(named, "fp").where("doc_id <> least").select(F.col("doc_id").alias("src"), F.col("least").alias("dst"))
-    pairs = saved(edges.unionByName(same).where("src <> dst").distinct(), "pairs")
-    rest = saved(fps.join(named, (fps.fp == named.fp) & (fps.doc_id == named.least), "left_semi").select(F.explode("keys").alias("key"), F.col("doc_id").alias("node"), "n").distinct(), "keys")
+    texts = fps.groupBy("digest").agg(F.min(F.struct("doc_id", "fp", "n", "keys")).alias("t"))
+    texts = saved(texts.select(F.monotonically_increasing_id().alias("node"), "digest", "t.*"), "texts")
+    prints = saved(texts.select("fp").distinct(), "prints")
+    close = meetings(prints, radius).select(F.explode("members").alias("fp"), F.xxhash64("centre", F.lit("centre")).alias("key"))
+    keyed = texts.select("node", "n", F.explode(F.concat("keys", F.array(F.xxhash64("fp", F.lit("whole"))))).alias("key"))
+    keyed = keyed.unionByName(texts.join(close, "fp").select("node", "n", "key"))
+    rest = saved(keyed.select("key", "node", "n").distinct(), "keys")
     shared = rest.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
-    ends = rest.join(shared, "key", "left_semi").select("node").union(pairs.select("src")).union(pairs.select("dst")).distinct()
-    bodies = saved(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(compressed, "doc_id long, body binary").join(ends, F.col("doc_id") == F.col("node"), "left_semi").toDF("node", "body"), "bodies")
-    checked = similarities(pairs, bodies, size).where(F.col("sim") >= similarity).select("src", "dst")
-    checked = saved(checked.unionByName(bucket_links(rest, bodies, size, similarity)), "checked")
-    roots = saved(connected_components(checked), "groups")
-    return fps.select("doc_id").join(roots.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", F.coalesce("root", "doc_id").alias("component_id"))
+    ends = texts.join(rest.join(shared, "key", "left_semi").select("node").distinct(), "node", "left_semi").select("node", "digest", F.col("doc_id").alias("least"))
+    packed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_digested, "doc_id long, digest binary, body binary")
+    bodies = saved(packed.withColumnRenamed("digest", "own").join(ends, (F.col("own") == F.col("digest")) & (F.col("doc_id") == F.col("least"))).select("node", "body"), "bodies")
+    # an id with several texts joins them, as identical texts are joined by their node
+    held = fps.select("doc_id", "digest").distinct().join(texts.select("node", "digest"), "digest").select("doc_id", "node")
+    repeated = held.groupBy("doc_id").agg(F.min("node").alias("dst"), F.max("node").alias("last")).where("dst <> last").drop("last")
+    by_id = held.join(repeated, "doc_id").where("node <> dst").select(F.col("node").alias("src"), "dst")
+    checked = saved(bucket_links(rest, bodies, size, similarity).unionByName(by_id), "checked")
+    placed = texts.select("node", "digest", "doc_id").join(connected_components(checked), "node", "left").select("digest", "doc_id", F.coalesce("root", "node").alias("root"))
+    placed = saved(placed, "groups")
+    named = placed.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    return fps.select("doc_id", "digest").join(placed.join(named, "root").select("digest", "component_id"), "digest").select("doc_id", "component_id")
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:

@@ -3,7 +3,7 @@ import re
 
 import xxhash
 
-from arrivalcast.llm import simhash
+from arrivalcast.llm import simhash, words
 
 
 def brute(docs, size=3):
@@ -96,7 +96,7 @@ def test_buckets_are_worked_off_whole(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     rows = [(1, k, len(set(simhash.shingle_hashes(t.encode(), 5)))) for k, t in enumerate(texts)]
     rest = simhash.saved(spark.createDataFrame(rows, "key long, node long, n int"), "keys")
-    bodies = docs.mapInArrow(simhash.compressed, "doc_id long, body binary").toDF("node", "body")
+    bodies = docs.mapInArrow(words.compressed, "doc_id long, body binary").toDF("node", "body")
     found = {(r.src, r.dst) for r in simhash.bucket_links(rest, bodies, 5, 0.8).collect()}
     assert found == {(7, 6)}
 
@@ -110,7 +110,7 @@ def test_member_linked_to_a_leader_still_meets_what_the_leader_rejects(spark):
     assert sim(sets[0], sets[1]) >= 0.8 and sim(sets[1], sets[2]) >= 0.8 and sim(sets[0], sets[2]) < 0.8
     docs = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate((a, b, c))], "doc_id long, text string")
     rest = simhash.saved(spark.createDataFrame([(1, k, len(s)) for k, s in enumerate(sets)], "key long, node long, n int"), "keys")
-    bodies = docs.mapInArrow(simhash.compressed, "doc_id long, body binary").toDF("node", "body")
+    bodies = docs.mapInArrow(words.compressed, "doc_id long, body binary").toDF("node", "body")
     found = simhash.bucket_links(rest, bodies, 5, 0.8)
     assert {tuple(sorted((r.src, r.dst))) for r in found.collect()} == {(0, 1), (1, 2)}
 
@@ -124,3 +124,15 @@ def test_copies_that_repeat_a_line_differently_are_found(spark):
     assert (prints[1] ^ prints[2]).bit_count() > 16
     groups = {r.doc_id: r.component_id for r in simhash.near_duplicates(docs).collect()}
     assert groups == {1: 1, 2: 1}
+
+
+def test_texts_of_one_fingerprint_meet_each_other(spark):
+    """A repeated line rules the fingerprint; copies that aren't alike to the smallest id are still found, ids may repeat."""
+    line = "one line that comes again and again".split()
+    text = lambda tail: " ".join([*line * 60, *tail])
+    t1, t2 = [f"p{j}" for j in range(40)], [f"q{j}" for j in range(40)]
+    rows = [(1, text(t1)), (5, text(t2)), (6, text(t2)), (7, text([*t2[:-1], "end"])), (6, text(t2)), (9, "other text"), (9, "x y z")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert len({r.fp for r in simhash.fingerprints(docs.where("doc_id < 8"), 5).collect()}) == 1
+    groups = sorted((r.doc_id, r.component_id) for r in simhash.near_duplicates(docs).collect())
+    assert groups == [(1, 1), (5, 5), (6, 5), (6, 5), (7, 5), (9, 9), (9, 9)]
