@@ -22,7 +22,9 @@ LEET = {"0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "
 WILD = "abcdefghijklmnopqrstuvwxyz"
 LETTERS = re.compile(r"[^\W\d_]+")
 ODD = re.compile(r"[0-9@$!|+*€(]|(.)\1\1")
-GAPS = re.compile(r"\w(?:[.*_-]{1,2}\w){2,}")
+GAPS = re.compile(r"(?<![^\W_])[^\W_](?:[\s.*_-]{1,2}[^\W_]){2,}(?![^\W_])")
+RUNS = re.compile(rb"\x01{3,}")
+APART = re.compile(r"([\s.*_-]+)")
 #: Never part of a word at its edges; of the other signs, a run at an edge is decoration.
 EDGES = ".,;:?\"'[]{}<>()*!+|&%#~^=/\\_-"
 TRIM = re.compile(r"^([$@€])\1+|([$@€])\2+$")
@@ -107,7 +109,7 @@ def restore(token: str, lp: list[float], best: int = 3) -> list[str]:
                     key = (x, y)
                     if key not in after or after[key][0] < total:
                         after[key] = (total, out + c * n)
-        states = dict(sorted(after.items(), key=lambda kv: -kv[1][0])[:24])
+        states = after
     ends = sorted(((score + lp[(a * SIZE + b) * SIZE], out) for (a, b), (score, out) in states.items()), reverse=True)
     return [out for _, out in ends[:best]]
 
@@ -137,19 +139,42 @@ def features(word: str) -> list[str]:
     return [word + "$", *(word[:k] + "*" for k in (4, 5, 6) if len(word) >= k)]
 
 
+def spellings(chars: list[str], gaps: list[int]) -> set[str]:
+    """Words of three or more letters spelled by ``chars``; ``gaps[i]`` signs stand before char i (the first isn't used).
+
+    Gaps of more than two signs part words, unless all are as wide; read apart at every gap wider than the smallest too.
+    """
+    least, found = min(gaps[1:], default=1), set()
+    for most in {least, max(least, 2)}:
+        word = chars[0]
+        for c, gap in zip(chars[1:], gaps[1:]):
+            if gap > most:
+                found.add(word)
+                word = ""
+            word += c
+        found.add(word)
+    return {w for w in found if len(w) > 2}
+
+
 def tokens(text: str) -> tuple[set[str], set[str]]:
-    """Distinct tokens of a text, and the words spelled by three or more tokens of one character in a row."""
-    listed = text.lower().split()
-    sizes, spelled = list(map(len, listed)), set()
-    if sizes.count(1) > 2:
-        run = ""
-        for t, n in zip([*listed, ""], [*sizes, 0]):
-            if n == 1:
-                run += t
-            else:
-                if len(run) > 2:
-                    spelled.add(run)
-                run = ""
+    """Distinct tokens of a text, and the words spelled with gaps.
+
+    Gapped are three or more tokens in a row of one character but for decoration, and letters
+    or digits that one or two blanks, stops, dashes or stars part, be it inside a token.
+    """
+    low = text.lower()
+    listed, spelled = low.split(), set()
+    for m in GAPS.finditer(low):
+        parts = APART.split(m[0])
+        spelled |= spellings(parts[::2], [0, *map(len, parts[1::2])])
+    bare = [t if len(t) == 1 or t[0].isalnum() and t[-1].isalnum() else core(t) for t in listed]
+    runs = list(RUNS.finditer(bytes([len(c) == 1 for c in bare])))
+    if runs:
+        starts = [m.start() for m in re.finditer(r"\S+", low)]
+        for run in runs:
+            own = range(*run.span())
+            places = [starts[k] + listed[k].index(bare[k]) for k in own]
+            spelled |= spellings([bare[k] for k in own], [0, *(b - a - 1 for a, b in zip(places, places[1:]))])
     return set(listed), spelled
 
 

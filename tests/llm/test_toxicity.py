@@ -64,3 +64,29 @@ def test_edge_cases(spark, corpus):
     assert [r.score for r in toxicity.score(rows, labels.limit(0)).collect()] == [0.0] * 4
     odd = spark.createDataFrame([(1, None), (None, 1), (1, 1), (1, 0), (2, 7)], "doc_id long, toxic int")
     assert toxicity.score(rows, odd).count() == 4
+
+
+def test_gapped_spellings_with_punctuation():
+    for text in ("s c u m.", "s c u m!", "so 's c u m on", '"s c u m"', "s. c. u. m.", "s, c, u, m", "you,s.c.u.m", "y o u   s c u m", "y o u  s c u m", "s c u m! y o u", "s   c   u   m", "s\nc\nu\nm", "s c.u m", "so s c u m,are", "_s_c_u_m_", "S C U M"):
+        assert "scum" in toxicity.tokens(text)[1], text
+    assert "$cum" in toxicity.tokens("$ c u m")[1]
+    assert toxicity.tokens("y o u   i d i o t")[1] == {"you", "idiot"}
+    assert toxicity.tokens("a plain text, with a comma - and a dash.")[1] == set()
+
+
+def test_gapped_words_with_punctuation_score_as_toxic(spark, corpus):
+    docs, labels = corpus
+    hidden = ["ta ren s c u m. so", "es i d i o t! der", 'on "s c u m" es', "so i. d. i. o. t. on", "you,i.d.i.o.t on", "y o u   s c u m"]
+    more = spark.createDataFrame([(10_000 + k, t, "en") for k, t in enumerate(hidden)], "doc_id long, text string, predicted string")
+    rows = toxicity.score(docs.unionByName(more), labels).where("doc_id >= 10000").collect()
+    assert len(rows) == 6 and all(r.predicted for r in rows)
+
+
+def test_no_reading_is_cut():
+    """The best reading may go through the unlikeliest of 26 letters."""
+    size, z, b = toxicity.SIZE, toxicity.symbol("z"), toxicity.symbol("b")
+    lp = [-1.0] * size**3
+    lp[z] = -5.0
+    for y in range(1, size):
+        lp[y * size + b] = 0.0 if y == z else -50.0
+    assert toxicity.restore("*b", lp)[0] == "zb"
