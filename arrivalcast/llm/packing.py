@@ -3,16 +3,18 @@
 Each text is encoded with a public byte-level vocabulary and closed by an end-of-text
 id. Texts longer than a row are cut into pieces without loss. Pieces are dealt to
 shards of bounded size by a hash of the row, so shards don't depend on how the input
-files are split, and inside a shard they go, longest first, to the fullest row that
+files are split, or by their place where the input has an order; inside a shard they go, longest first, to the fullest row that
 still has room; a segment tree over remaining capacities finds that row.
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .shared import saved
+
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: Fixed value: the vocabulary's pattern of pieces.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -135,7 +137,23 @@ def _pack(sequence: int, pad: int, width: str):
     return run
 
 
-def pack(docs: DataFrame, sequence: int = SEQUENCE, vocabulary: str = VOCABULARY, end: int = END_OF_TEXT, shard_bytes: int = 4_000_000) -> DataFrame:
+def in_order(docs: DataFrame, shard_bytes: int, block: int = 32) -> DataFrame:
+    """``docs`` (doc_id, text), written in order and read from Parquet, with the number of its shard.
+
+    Files are in order by name, as Spark writes them, and rows by place. Shards are consecutive
+    runs of blocks of ``block`` rows, so they hold about ``shard_bytes`` of text, and only
+    one row for each block takes part in the running sums.
+    """
+    at = [F.col("_metadata.file_name").alias("file"), F.floor(F.col("_metadata.row_index") / block).alias("block")]
+    sizes = saved(docs.select(*at, F.octet_length("text").cast("long").alias("bytes")).groupBy("file", "block").agg(F.sum(F.coalesce("bytes", F.lit(0))).alias("bytes")), "blocks")
+    before = lambda w: F.coalesce(F.sum("bytes").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    files = sizes.groupBy("file").agg(F.sum("bytes").alias("bytes")).select("file", before(Window.orderBy("file")).alias("start"))
+    within = sizes.select("file", "block", before(Window.partitionBy("file").orderBy("block")).alias("within"))
+    shards = saved(within.join(files, "file").select("file", "block", F.floor((F.col("start") + F.col("within")) / shard_bytes).cast("int").alias("shard")), "shards")
+    return docs.select(*at, F.col("doc_id").cast("long").alias("doc_id"), "text").join(shards, ["file", "block"]).select("shard", "doc_id", "text")
+
+
+def pack(docs: DataFrame, sequence: int = SEQUENCE, vocabulary: str = VOCABULARY, end: int = END_OF_TEXT, shard_bytes: int = 4_000_000, ordered: bool = False) -> DataFrame:
     """Rows of ``sequence`` token ids over all texts of ``docs`` (doc_id, text).
 
     ``input_ids``: little-endian uint16 (uint32 if ``end`` needs it), padded with ``end`` behind
@@ -143,11 +161,17 @@ def pack(docs: DataFrame, sequence: int = SEQUENCE, vocabulary: str = VOCABULARY
     position counts from 0 again; ``doc_ids`` and ``parts``: document and piece of each segment.
     Null counts as empty, and an empty text is one end id. Rows with a null or repeated doc_id are
     packed like others. An empty table gives no rows. Further columns are ignored.
+
+    ``ordered``: ``docs`` is read from Parquet files that were written in order; shards are then
+    consecutive ranges of it (``in_order``) and ``shard`` follows that order.
     """
     width = "<u2" if end < 1 << 16 else "<u4"
-    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    shards = max(1, -(-total // shard_bytes))
-    rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.col("text")), F.lit(shards)).cast("int").alias("shard"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    if ordered:
+        rows = in_order(docs, shard_bytes)
+    else:
+        total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        shards = max(1, -(-total // shard_bytes))
+        rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.col("text")), F.lit(shards)).cast("int").alias("shard"), F.col("doc_id").cast("long").alias("doc_id"), "text")
     pieces = rows.mapInArrow(_encode(vocabulary, end, sequence, width), "shard int, doc_id long, part int, ids binary")
     return pieces.groupBy("shard").applyInArrow(_pack(sequence, end, width), SCHEMA)
 

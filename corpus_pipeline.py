@@ -37,8 +37,8 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Packed rows of token ids."""
-    return packing.pack(docs)
+    """Packed rows of token ids, shards in training order; ``docs`` is read from the files of the mix."""
+    return packing.pack(docs, ordered=True)
 
 
 STAGES = [

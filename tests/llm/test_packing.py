@@ -3,6 +3,7 @@ import random
 import numpy as np
 
 from arrivalcast.llm import packing
+from arrivalcast.llm.shared import saved
 
 
 def plain_best_fit(sizes, capacity):
@@ -55,3 +56,23 @@ def test_edge_cases(spark):
     assert packing.pack(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     rows = packing.pack(spark.createDataFrame([(None, None), (1, "a"), (1, "a")], "doc_id long, text string")).collect()
     assert sum(len(r.doc_ids) for r in rows) == 3
+
+
+def test_shards_follow_the_order_of_the_input(spark):
+    rng = random.Random(4)
+    ids = list(range(2000))
+    rng.shuffle(ids)
+    ids += ids[:300]  # copies of a document at different times
+    rows = [(k, i, "".join(rng.choice("ab c") for _ in range(rng.randrange(200)))) for k, i in enumerate(ids)]
+    docs = spark.createDataFrame(rows, "k long, doc_id long, text string").repartition(7).orderBy("k").select("doc_id", "text")
+    shards = {}
+    for r in packing.pack(saved(docs, "mixed"), sequence=128, shard_bytes=10_000, ordered=True).collect():
+        for i, p in zip(r.doc_ids, r.parts):
+            if not p:
+                shards.setdefault(r.shard, []).append(i)
+    assert len(shards) > 10
+    at = 0
+    for s in sorted(shards):
+        assert sorted(shards[s]) == sorted(ids[at : at + len(shards[s])])
+        at += len(shards[s])
+    assert at == len(ids)
