@@ -12,6 +12,7 @@ import binascii
 import json
 import re
 import struct
+from bisect import bisect_right
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -101,7 +102,7 @@ def signed_token(head: str, body: str, seal: str) -> bool:
     """Header and claims are JSON objects, the header names an algorithm, the seal decodes."""
     try:
         found = [json.loads(decode64(x) or b"") for x in (head, body)]
-    except ValueError:
+    except (ValueError, RecursionError):  # not JSON, or nested too deep to be a header
         return False
     return all(isinstance(x, dict) for x in found) and isinstance(found[0].get("alg"), str) and (not seal and found[0]["alg"].lower() == "none" or bool(seal) and decode64(seal) is not None)
 
@@ -130,16 +131,18 @@ def spans(text: str) -> list[tuple[int, str, int]]:
     if "AKIA" in text:
         found += [(m.start(), "access", m.end()) for m in ACCESS.finditer(text)]
     found += [(m.start(), "hex", m.end()) for m in HEX.finditer(text)]
-    inside = []
+    opened, closed = [], []
     if "-----BEGIN " in text:
         for m in ARMOUR.finditer(text):
-            inside.append(m.span())
+            opened.append(m.start())
+            closed.append(m.end())
             if kind := confirm("".join(m[2].split())):
                 found.append((m.start(), kind, m.end()))
     if "eyJ" in text:
         found += [(m.start(), "signed", m.end()) for m in SIGNED.finditer(text) if signed_token(*m.groups())]
     for m in BLOB.finditer(text):
-        if not any(a <= m.start() < b for a, b in inside) and (kind := confirm(m[0])):
+        k = bisect_right(opened, m.start())
+        if not (k and m.start() < closed[k - 1]) and (kind := confirm(m[0])):
             found.append((m.start(), kind, m.end()))
     return sorted(found, key=lambda x: (x[0], KINDS.index(x[1])))
 
@@ -147,8 +150,10 @@ def spans(text: str) -> list[tuple[int, str, int]]:
 def scan(docs: DataFrame) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text): doc_id, found array<struct<kind, start, stop>>.
 
-    Whole texts; null counts as empty and has no spans; ids may be null or repeat; an empty
-    table gives no rows; further columns are ignored.
+    Whole texts of any length; null counts as empty and has no spans; repeated rows and ids,
+    and null ids, are scanned like others; where spans start together the kind's place in
+    ``KINDS`` decides; an empty table gives no rows; further columns are ignored. A candidate
+    that doesn't parse, be it nested too deep, is not reported by its structure.
     """
 
     def run(batches):

@@ -1,8 +1,9 @@
 """Tables in the folder that all executors share, used to cut lineage.
 
 A table written here survives a lost executor; a cached or locally checkpointed
-block does not. The folder is the session's ``spark.checkpoint.dir``; only where
-that is unset (tests on one machine) a local temporary folder stands in.
+block does not. The folder is the session's ``spark.checkpoint.dir``. Where that is
+unset a temporary folder stands in for a session on one machine; on a cluster, whose
+executors don't share one, it is an error.
 """
 
 from __future__ import annotations
@@ -11,12 +12,15 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
     """The shared folder of this session."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         folder = f"file://{tempfile.gettempdir()}/arrivalcast-shared"
     return folder.rstrip("/")
 
@@ -41,6 +45,15 @@ def discard(df: DataFrame) -> None:
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def unfolded(df: DataFrame, count: str, most: int = 10_000) -> DataFrame:
+    """Each row ``count`` times, with ``i`` from 0; a row of more than ``most`` is dealt to many tasks in runs of that size."""
+    few = df.where(F.col(count) <= most).withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col(count) - 1)))
+    runs = df.where(F.col(count) > most).withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.col(count) - 1, F.lit(most).cast("long"))))
+    last = F.least(F.col(count), F.col("run") + most) - 1
+    many = runs.repartition("run").withColumn("i", F.explode(F.sequence(F.col("run"), last))).drop("run")
+    return few.unionByName(many)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark drop shuffle files whose plans are gone, before the next stage writes its own."""
     import gc

@@ -58,3 +58,16 @@ def test_report(spark):
     assert got["1"].base_sha256 == hashlib.sha256(f"assign:2:{len(text)}".encode()).hexdigest()
     assert got["None"].spans == "" and got["None"].base_sha256 == hashlib.sha256(b"").hexdigest()
     assert secretscan.report(rows.limit(0)).count() == 0
+
+
+def test_deeply_nested_header_is_no_token(spark):
+    b64 = lambda x: base64.urlsafe_b64encode(x).decode().rstrip("=")
+    deep = b64(b'{"alg": ' + b"[" * 20_000 + b"]" * 20_000 + b"}")
+    rows = spark.createDataFrame([(1, f"see {deep}.{b64(b'{}')}.{'x' * 40}"), (2, "password=hunter22")], "doc_id long, text string")
+    got = {r.doc_id: r for r in secretscan.report(rows).collect()}
+    assert (got[1].n_signed, got[2].n_assign) == (0, 1)
+
+
+def test_many_armoured_keys_take_linear_time():
+    key = "-----BEGIN PRIVATE KEY-----\n" + base64.b64encode(PKCS8).decode() + "\n-----END PRIVATE KEY-----\n"
+    assert [k for _, k, _ in secretscan.spans(key * 300)] == ["der"] * 300
