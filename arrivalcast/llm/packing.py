@@ -3,22 +3,30 @@
 Each text is encoded with a public byte-level vocabulary and closed by an end-of-text
 id. Texts longer than a row are cut into pieces without loss. Pieces are dealt to
 shards of bounded size by a hash of the row, so shards don't depend on how the input
-files are split, or by their place where the input has an order; inside a shard they go, longest first, to the fullest row that
-still has room; a segment tree over remaining capacities finds that row.
+files are split, or by their place where the input has an order. Rows that repeat one
+another beyond the size of a shard are counted and dealt by number. Inside a shard
+pieces go, longest first, to the fullest row that still has room; a segment tree over
+remaining capacities finds that row.
 """
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import saved
+from .shared import saved, unfolded
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: Fixed value: the vocabulary's pattern of pieces.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+#: Unicode white space in runs that the tokenizer's search for pieces can't hold on its stack.
+BLANKS = re.compile("[\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]{10000,}")
 END_OF_TEXT = 50256
+#: Bytes that a row weighs beyond its text when shards are sized.
+ROW_BYTES = 16
 SEQUENCE = 2048
 SCHEMA = "shard int, row int, n_tokens int, input_ids binary, cu_seqlens array<int>, position_resets array<int>, doc_ids array<long>, parts array<int>"
 _encoders: dict = {}
@@ -37,6 +45,20 @@ def encoder(path: str):
     return _encoders[path]
 
 
+def encoded(encoding, text: str) -> np.ndarray:
+    """Token ids of a whole text.
+
+    A long run of blanks is a piece of its own, without its last blank if a word follows; it is cut
+    out there and encoded as one piece, which gives the ids of the text as a whole.
+    """
+    parts, at = [], 0
+    for m in BLANKS.finditer(text):
+        stop = m.end() - (m.end() < len(text))
+        parts += [encoding.encode_to_numpy(text[at : m.start()], disallowed_special=()), np.array(encoding._encode_single_piece(text[m.start() : stop]), np.uint32)]
+        at = stop
+    return np.concatenate([*parts, encoding.encode_to_numpy(text[at:], disallowed_special=())])
+
+
 class CapacityTree:
     """Counts of open rows by remaining capacity, as a complete binary tree over capacities."""
 
@@ -92,11 +114,11 @@ def _encode(vocabulary: str, end: int, sequence: int, width: str):
 
         from .words import chunks
 
-        encode, last = encoder(vocabulary).encode_to_numpy, np.array([end], width)
+        encoding, last = encoder(vocabulary), np.array([end], width)
         for batch in chunks(batches, "text"):
             shard, ident, part, ids = [], [], [], []
             for s, i, text in zip(*(batch.column(c).to_pylist() for c in ("shard", "doc_id", "text"))):
-                tokens = np.concatenate([encode(text or "", disallowed_special=()).astype(width), last])
+                tokens = np.concatenate([encoded(encoding, text or "").astype(width), last])
                 for k in range(0, len(tokens), sequence):
                     shard.append(s)
                     ident.append(i)
@@ -137,6 +159,30 @@ def _pack(sequence: int, pad: int, width: str):
     return run
 
 
+def weight_of(text: Column) -> Column:
+    """Bytes by which a row counts when shards are sized."""
+    return F.coalesce(F.octet_length(text).cast("long"), F.lit(0)) + ROW_BYTES
+
+
+def by_hash(docs: DataFrame, shard_bytes: int) -> DataFrame:
+    """``docs`` (doc_id, text) with the number of its shard, by a hash of the row.
+
+    Rows of one hash that together outweigh a shard are the same row over and over: they are counted,
+    which takes place before the shuffle, and each is dealt by the hash and its number.
+    """
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("hash", F.xxhash64("doc_id", "text"))
+    sizes = rows.groupBy("hash").agg(F.sum(weight_of(F.col("text"))).alias("bytes"), F.count(F.lit(1)).alias("n"))
+    total = sizes.agg(F.sum("bytes").alias("bytes"), F.max("bytes").alias("most"), F.max("n").alias("n")).first()
+    shards = max(1, -(-(total.bytes or 0) // shard_bytes))
+    place = lambda h: F.pmod(h, F.lit(shards)).cast("int").alias("shard")
+    if (total.most or 0) <= shard_bytes or total.n == 1:
+        return rows.select(place(F.col("hash")), "doc_id", "text")
+    hot = saved(sizes.where((F.col("bytes") > shard_bytes) & (F.col("n") > 1)).select("hash"), "hot")
+    cold = rows.join(hot, "hash", "left_anti").select(place(F.col("hash")), "doc_id", "text")
+    again = unfolded(rows.join(hot, "hash", "left_semi").groupBy("hash", "doc_id", "text").agg(F.count(F.lit(1)).alias("n")), "n")
+    return cold.unionByName(again.select(place(F.xxhash64("hash", "i")), "doc_id", "text"))
+
+
 def in_order(docs: DataFrame, shard_bytes: int, block: int = 32) -> DataFrame:
     """``docs`` (doc_id, text), written in order and read from Parquet, with the number of its shard.
 
@@ -145,7 +191,7 @@ def in_order(docs: DataFrame, shard_bytes: int, block: int = 32) -> DataFrame:
     one row for each block takes part in the running sums.
     """
     at = [F.col("_metadata.file_name").alias("file"), F.floor(F.col("_metadata.row_index") / block).alias("block")]
-    sizes = saved(docs.select(*at, F.octet_length("text").cast("long").alias("bytes")).groupBy("file", "block").agg(F.sum(F.coalesce("bytes", F.lit(0))).alias("bytes")), "blocks")
+    sizes = saved(docs.select(*at, weight_of(F.col("text")).alias("bytes")).groupBy("file", "block").agg(F.sum("bytes").alias("bytes")), "blocks")
     before = lambda w: F.coalesce(F.sum("bytes").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     files = sizes.groupBy("file").agg(F.sum("bytes").alias("bytes")).select("file", before(Window.orderBy("file")).alias("start"))
     within = sizes.select("file", "block", before(Window.partitionBy("file").orderBy("block")).alias("within"))
@@ -159,8 +205,10 @@ def pack(docs: DataFrame, sequence: int = SEQUENCE, vocabulary: str = VOCABULARY
     ``input_ids``: little-endian uint16 (uint32 if ``end`` needs it), padded with ``end`` behind
     ``n_tokens``; ``cu_seqlens``: cumulative segment lengths from 0; ``position_resets``: where the
     position counts from 0 again; ``doc_ids`` and ``parts``: document and piece of each segment.
-    Null counts as empty, and an empty text is one end id. Rows with a null or repeated doc_id are
-    packed like others. An empty table gives no rows. Further columns are ignored.
+    Null counts as empty, and an empty text is one end id. Very long texts, and long runs of blanks in
+    them, are encoded whole. Rows with a null or repeated doc_id, and rows that repeat, are packed
+    one by one; equally long pieces go by id and piece. An empty table gives no rows. Further
+    columns are ignored.
 
     ``ordered``: ``docs`` is read from Parquet files that were written in order; shards are then
     consecutive ranges of it (``in_order``) and ``shard`` follows that order.
@@ -169,9 +217,7 @@ def pack(docs: DataFrame, sequence: int = SEQUENCE, vocabulary: str = VOCABULARY
     if ordered:
         rows = in_order(docs, shard_bytes)
     else:
-        total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-        shards = max(1, -(-total // shard_bytes))
-        rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.col("text")), F.lit(shards)).cast("int").alias("shard"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+        rows = by_hash(docs, shard_bytes)
     pieces = rows.mapInArrow(_encode(vocabulary, end, sequence, width), "shard int, doc_id long, part int, ids binary")
     return pieces.groupBy("shard").applyInArrow(_pack(sequence, end, width), SCHEMA)
 

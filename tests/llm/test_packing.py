@@ -76,3 +76,45 @@ def test_shards_follow_the_order_of_the_input(spark):
         assert sorted(shards[s]) == sorted(ids[at : at + len(shards[s])])
         at += len(shards[s])
     assert at == len(ids)
+
+
+def test_long_runs_of_blanks(spark):
+    encoding = packing.encoder(packing.VOCABULARY)
+    rng = random.Random(8)
+    for _ in range(60):  # runs that the tokenizer can still hold: same ids as without cutting
+        text = "".join(rng.choice(["a", " b", "1!", "\n" * 10_000, " " * 10_001, " \t" * 6_000, "\u3000" * 10_000, "\x1f" * 10_000, " "]) for _ in range(rng.randrange(6)))
+        assert packing.encoded(encoding, text).tolist() == encoding.encode(text, disallowed_special=())
+    texts = {1: "a" + " " * 1_000_000 + "b", 2: "\n" * 1_200_000}
+    packed = packing.pack(spark.createDataFrame(list(texts.items()), "doc_id long, text string"))
+    assert {r.doc_id: r.text for r in packing.unpack(packed).collect()} == texts
+
+
+def plain_pack(rows, sequence, shard_bytes):
+    """(doc_id, part, ids) of each packed row by shard, from a plain reading of the docstrings."""
+    encoding = packing.encoder(packing.VOCABULARY)
+    out = []
+    for i, text in rows:
+        ids = [*encoding.encode(text or "", disallowed_special=()), packing.END_OF_TEXT]
+        out += [(i, k // sequence, ids[k : k + sequence]) for k in range(0, len(ids), sequence)]
+    return out
+
+
+def test_every_piece_is_packed_once_and_as_tightly_as_a_linear_search(spark):
+    rng = random.Random(11)
+    rows = [(i, "".join(rng.choice("ab c\n") for _ in range(rng.randrange(900)))) for i in range(120)] + [(None, None)] * 5 + [(7, "twice"), (7, "twice")]
+    packed = packing.pack(spark.createDataFrame(rows, "doc_id long, text string"), sequence=64, shard_bytes=8_000).collect()
+    found = [(i, p, np.frombuffer(r.input_ids, "<u2")[a:b].tolist()) for r in packed for i, p, a, b in zip(r.doc_ids, r.parts, r.cu_seqlens, r.cu_seqlens[1:])]
+    assert sorted(found, key=str) == sorted(plain_pack(rows, 64, 8_000), key=str)
+    for shard in {r.shard for r in packed}:
+        own = [r for r in packed if r.shard == shard]
+        sizes = [b - a for r in own for a, b in zip(r.cu_seqlens, r.cu_seqlens[1:])]
+        _, left = plain_best_fit(sizes, 64)
+        assert sorted(64 - r.n_tokens for r in own) == sorted(left)
+
+
+def test_a_row_repeated_over_and_over_is_spread(spark):
+    rows = spark.range(3000).selectExpr("cast(null as long) doc_id", "cast(null as string) text").unionByName(spark.range(3000).selectExpr("id doc_id", "concat('t', id) text"))
+    shards = packing.by_hash(rows, 4_000)
+    many = {r.shard: r["count"] for r in shards.where("doc_id is null").groupBy("shard").count().collect()}
+    assert sum(many.values()) == 3000 and len(many) > 20 and max(many.values()) < 2 * 3000 / len(many)
+    assert shards.count() == 6000 and shards.where("doc_id is not null").select("doc_id").distinct().count() == 3000
