@@ -1,20 +1,24 @@
 """Chat turns as canonical JSON, with tool calls linked to their results.
 
 An assistant turn may hold a JSON object with ``tool_calls`` (id, name, arguments), a
-tool turn one with ``tool_call_id``. Results are joined to calls on (conversation, id);
-a result sorts behind its call even if it was logged before it, so (``major``, ``minor``,
-``turn``) is a topological order of a conversation. Arguments are validated against the
-schema of their tool. One row for each turn: a conversation is never gathered in a task.
+tool turn one with ``tool_call_id``; a turn of a nested agent may hold both. Results are
+joined to calls on (conversation, id, number): the nth result with an id answers the nth
+call with it. Links make a forest of turns, a result below the turn that called. A turn's
+depth there is ``minor``, the turn at the root of its tree ``major``, so (``major``,
+``minor``, ``turn``) is a topological order of a conversation: a result stands behind its
+call even if it was logged before it, and before the turns that came after the call.
+Arguments are validated against the schema of their tool. One row for each turn: a
+conversation is never gathered in a task, nor are all uses of one id.
 """
 
 from __future__ import annotations
 
 import json
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import saved
+from .shared import discard, saved
 
 #: Schemas of the tools that the query knows; others are counted as unknown.
 SCHEMAS = {
@@ -64,8 +68,13 @@ def parse(role: str | None, text: str | None, schemas: dict) -> tuple[str, list[
             canonical(body)
         except (ValueError, RecursionError):
             body = None
-    if isinstance(body, dict) and role == "assistant" and isinstance(body.get("tool_calls"), list):
-        calls, shown = [], []
+    if not isinstance(body, dict):
+        return canonical({"role": role, "content": text}), [], None
+    calls, result, message = [], None, {"role": role, "content": body.get("content")}
+    if isinstance(body.get("tool_call_id"), str):
+        result = message["tool_call_id"] = body["tool_call_id"]
+    if isinstance(body.get("tool_calls"), list) and (role == "assistant" or result is not None):
+        message["tool_calls"] = shown = []
         for c in body["tool_calls"]:
             if not isinstance(c, dict) or not isinstance(c.get("id"), str) or not isinstance(c.get("name"), str):
                 calls.append({"id": None, "state": "malformed"})
@@ -81,20 +90,56 @@ def parse(role: str | None, text: str | None, schemas: dict) -> tuple[str, list[
             schema = schemas.get(c["name"])
             calls.append({"id": c["id"], "state": "unknown" if schema is None else "valid" if valid(given, schema) else "invalid"})
             shown.append({"id": c["id"], "name": c["name"], "arguments": given})
-        return canonical({"role": role, "content": body.get("content"), "tool_calls": shown}), calls, None
-    if isinstance(body, dict) and role == "tool" and isinstance(body.get("tool_call_id"), str):
-        return canonical({"role": role, "tool_call_id": body["tool_call_id"], "content": body.get("content")}), [], body["tool_call_id"]
-    return canonical({"role": role, "content": text}), [], None
+    if result is None and "tool_calls" not in message:
+        return canonical({"role": role, "content": text}), [], None
+    return canonical(message), calls, result
+
+
+def numbered(rows: DataFrame, order: list[str], block: int = 256) -> DataFrame:
+    """``rows`` (conv_id, id, at and others) with ``nth``: their number, from 1, by ``order`` among those of a conversation and id.
+
+    Rows are numbered inside blocks of ``at`` and blocks by a running sum, so an id that a long
+    conversation uses in every turn is spread over many tasks.
+    """
+    key = ["conv_id", "id"]
+    rows = saved(rows.withColumn("block", F.floor(F.col("at") / block)), "uses")
+    sums = rows.groupBy(*key, "block").agg(F.count(F.lit(1)).alias("n"))
+    starts = sums.select(*key, "block", (F.sum("n").over(Window.partitionBy(*key).orderBy("block")) - F.col("n")).alias("start"))
+    inside = rows.withColumn("nth", F.row_number().over(Window.partitionBy(*key, "block").orderBy(*order)))
+    return inside.join(starts, [*key, "block"]).withColumn("nth", F.col("nth") + F.col("start")).drop("block", "start")
+
+
+def roots(links: DataFrame) -> DataFrame:
+    """``links`` (conv_id, at, up), a turn and the one that called it -> (conv_id, at, root, depth).
+
+    Pointer jumping: each round doubles the depth that is reached. A round that settles no turn
+    leaves only those on a cycle or below one, which get no row.
+    """
+    state = saved(links.groupBy("conv_id", "at").agg(F.min("up").alias("up")).withColumn("depth", F.lit(1)).withColumn("done", F.lit(False)), "above")
+    settled = 0
+    while True:
+        above = state.select("conv_id", F.col("at").alias("up"), F.col("up").alias("higher"), F.col("depth").alias("more"), F.col("done").alias("ends"))
+        met = state.where("not done").join(above, ["conv_id", "up"], "left")
+        step = met.select("conv_id", "at", F.coalesce("higher", "up").alias("up"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"), F.coalesce("ends", F.lit(True)).alias("done"))
+        after = saved(state.where("done").unionByName(step), "above")
+        discard(state)
+        state = after
+        now = state.agg(F.count(F.when(F.col("done"), 1)).alias("done"), F.count(F.lit(1)).alias("n")).first()
+        if now.done in (now.n, settled):
+            return state.where("done").select("conv_id", "at", F.col("up").alias("root"), "depth")
+        settled = now.done
 
 
 def format_turns(conversations: DataFrame, schemas: dict | None = None) -> DataFrame:
     """One row for each row of ``conversations`` (conv_id, turn, role, text).
 
     Returns conv_id, turn, major, minor, role, message, n_calls, n_invalid, n_open (calls without a
-    result), result_of and call_turn (the turn of the first call with that id; null for an orphan).
-    Text that isn't such JSON stays plain content. Nulls stay null in the message; a null
-    conversation links nothing; repeated turns stay repeated; ties share an order. Further
-    columns are ignored; an empty table gives no rows.
+    result), result_of and call_turn (the turn of the call that a result answers; null for an orphan).
+    Text that isn't such JSON stays plain content; empty and very long texts stay as they are.
+    Nulls stay null in the message. A null conversation links nothing; in another, a null turn comes
+    first. Rows that repeat a turn and its message are kept but count once in links; different
+    rows of one turn are numbered by a hash of their message and share an order. A turn on a cycle of
+    calls keeps its own turn as ``major``. Further columns are ignored; an empty table gives no rows.
     """
     known = SCHEMAS if schemas is None else schemas
 
@@ -109,18 +154,29 @@ def format_turns(conversations: DataFrame, schemas: dict | None = None) -> DataF
             message, calls, result = zip(*rows)
             yield pa.RecordBatch.from_arrays([batch.column("conv_id"), batch.column("turn"), batch.column("role"), pa.array(message, pa.string()), pa.array(calls, call), pa.array(result, pa.string())], ["conv_id", "turn", "role", "message", "calls", "result_of"])
 
-    turns = saved(conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text")).mapInArrow(run, PARSED), "turns")
-    calls = turns.where(F.size("calls") > 0).select("conv_id", "turn", F.explode("calls.id").alias("id"))
-    results = turns.where("result_of is not null").select("conv_id", F.col("result_of").alias("id"))
-    first = saved(calls.groupBy("conv_id", "id").agg(F.min("turn").alias("call_turn")), "calls")
-    answered = saved(results.groupBy("conv_id", "id").agg(F.lit(0).alias("unanswered")), "results")
-    waiting = saved(calls.join(answered, ["conv_id", "id"], "left").groupBy("conv_id", "turn").agg(F.sum(F.coalesce("unanswered", F.lit(1))).alias("n_open")), "open")
-    plain = turns.where("result_of is null and size(calls) = 0").withColumn("call_turn", F.lit(None).cast("long")).withColumn("n_open", F.lit(0).cast("long"))
-    asking = turns.where(F.size("calls") > 0).withColumn("call_turn", F.lit(None).cast("long")).join(waiting, ["conv_id", "turn"], "left")
-    telling = turns.where("result_of is not null").join(first.withColumnRenamed("id", "result_of"), ["conv_id", "result_of"], "left").withColumn("n_open", F.lit(0).cast("long"))
-    every = plain.unionByName(asking).unionByName(telling)
+    given = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
+    turns = given.mapInArrow(run, PARSED).withColumn("at", F.coalesce("turn", F.lit(-(1 << 62)))).withColumn("mark", F.xxhash64("role", "message"))
+    turns = saved(turns, "turns")
+    here = ["conv_id", "at", "mark"]
+    asks = turns.where("conv_id is not null and size(calls) > 0").select(*here, F.posexplode("calls.id").alias("pos", "id")).where("id is not null").distinct()
+    tells = turns.where("conv_id is not null and result_of is not null").select(*here, F.col("result_of").alias("id")).distinct()
+    asks = saved(numbered(asks, ["at", "mark", "pos"]), "calls")
+    tells = saved(numbered(tells, ["at", "mark"]), "results")
+    use = ["conv_id", "id", "nth"]
+    answered = asks.join(tells.select(*use).withColumn("answered", F.lit(1)), use, "left")
+    open_calls = saved(answered.groupBy(*here).agg(F.sum(1 - F.coalesce("answered", F.lit(0))).alias("waiting")), "open")
+    links = saved(tells.join(asks.select(*use, F.col("at").alias("up")), use).select(*here, "up"), "links")
+    tree = roots(links.where("at <> up")).withColumnRenamed("depth", "minor")
+    plain = turns.where("conv_id is null or result_of is null and size(calls) = 0")
+    linked = turns.where("conv_id is not null and (result_of is not null or size(calls) > 0)")
+    linked = linked.join(open_calls, here, "left").join(links, here, "left").join(tree, ["conv_id", "at"], "left")
+    nothing = {"waiting": "long", "up": "long", "root": "long", "minor": "int"}
+    every = plain.select("*", *[F.lit(None).cast(t).alias(c) for c, t in nothing.items()]).unionByName(linked)
     bad = F.size(F.filter("calls", lambda c: c["state"].isin("invalid", "malformed"))).cast("long")
+    lost = F.size(F.filter("calls", lambda c: c["id"].isNull())).cast("long")
+    n_open = F.when(F.col("conv_id").isNull(), F.size("calls").cast("long")).otherwise(lost + F.coalesce("waiting", F.lit(0)))
+    shown = lambda c: F.nullif(F.col(c), F.lit(-(1 << 62)))
     return every.select(
-        "conv_id", "turn", F.greatest("turn", "call_turn").alias("major"), F.when(F.col("result_of").isNotNull(), 1).otherwise(0).alias("minor"), "role", "message",
-        F.size("calls").cast("long").alias("n_calls"), bad.alias("n_invalid"), F.coalesce("n_open", F.size("calls").cast("long")).alias("n_open"), "result_of", "call_turn",
+        "conv_id", "turn", F.coalesce(shown("root"), "turn").alias("major"), F.coalesce("minor", F.lit(0)).alias("minor"), "role", "message",
+        F.size("calls").cast("long").alias("n_calls"), bad.alias("n_invalid"), n_open.alias("n_open"), "result_of", shown("up").alias("call_turn"),
     )
