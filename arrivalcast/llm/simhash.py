@@ -8,10 +8,11 @@ For any r positions there is a non-zero v orthogonal to all their vectors, so tw
 fingerprints that differ in at most r bits agree on all kept bits of some table:
 2**(r+1) - 1 tables, no false negatives.
 
-Links: candidates are linked exactly, without forming the pairs of a bucket. Two
-fingerprints are within 2k bits if and only if the balls of radius k around them
-meet, and a ball centre has a fixed number of possible members (65 for k = 1),
-so even a bucket with a third of the corpus spreads evenly.
+Links: the members of a bucket are linked exactly, without forming its pairs. They
+agree on the bits that its table keeps, so two of them are within 2k bits if and only
+if the balls of radius k around them meet on the other bits. A ball centre has few
+possible members (28 for k = 1), so even a bucket with a third of the corpus spreads
+evenly. A table that is left out loses the links that no other table proposes.
 """
 
 from __future__ import annotations
@@ -146,35 +147,35 @@ def _signed(value: int) -> int:
     return value - (1 << 64) if value >> 63 else value
 
 
-def _ball(fp: Column, radius: int) -> Column:
-    flips = [_signed(sum(1 << i for i in c)) for k in range(radius + 1) for c in combinations(range(BITS), k)]
-    return F.explode(F.transform(F.array(*map(F.lit, flips)), lambda x: fp.bitwiseXOR(x)))
-
-
-def candidates(prints: DataFrame, radius: int = 2) -> DataFrame:
-    """Distinct fingerprints (fp) that share a covering bucket with another fingerprint."""
-    keyed = prints.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in covering_masks(radius)])).alias("table", "key"))
+def bucketed(prints: DataFrame, masks: list[int]) -> DataFrame:
+    """(fp, table) of the distinct fingerprints ``prints`` (fp) for each bucket that holds two or more."""
+    keyed = prints.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in masks])).alias("table", "key"))
     full = saved(keyed.groupBy("table", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("table", "key"), "buckets")
-    return keyed.join(full, ["table", "key"], "left_semi").select("fp").distinct()
+    return keyed.join(full, ["table", "key"], "left_semi").select("fp", "table")
 
 
-def meetings(prints: DataFrame, radius: int = 2) -> DataFrame:
-    """(centre, members): the distinct fingerprints, two or more, within radius / 2 bits of a centre.
+def meetings(prints: DataFrame, radius: int = 2, masks: list[int] | None = None) -> DataFrame:
+    """(table, centre, members): the fingerprints of a bucket, two or more, within radius / 2 bits of a centre.
 
-    Radius is even. Each candidate is sent to all centres of its ball of radius / 2.
+    Radius is even. Each member of a bucket is sent to the centres that differ from it in up to
+    radius / 2 of the bits its table doesn't keep; the others are the same throughout the bucket.
     """
     if radius % 2:
         raise ValueError("radius must be even")
-    spread = candidates(prints, radius).select("fp", _ball(F.col("fp"), radius // 2).alias("centre"))
-    return spread.groupBy("centre").agg(F.collect_list("fp").alias("members")).where(F.size("members") > 1)
+    masks = covering_masks(radius) if masks is None else masks
+    free = [[i for i in range(BITS) if not m >> i & 1] for m in masks]
+    flips = [[_signed(sum(1 << i for i in c)) for k in range(radius // 2 + 1) for c in combinations(bits, k)] for bits in free]
+    own = F.element_at(F.array(*[F.array(*map(F.lit, f)) for f in flips]), F.col("table") + 1)
+    spread = bucketed(prints, masks).select("fp", "table", F.explode(F.transform(own, lambda x: F.col("fp").bitwiseXOR(x))).alias("centre"))
+    return spread.groupBy("table", "centre").agg(F.collect_list("fp").alias("members")).where(F.size("members") > 1)
 
 
-def links(prints: DataFrame, radius: int = 2) -> DataFrame:
+def links(prints: DataFrame, radius: int = 2, masks: list[int] | None = None) -> DataFrame:
     """Edges (src, dst) over distinct fingerprints that connect exactly those within ``radius`` bits.
 
     The members of a centre are pairwise within the radius, so a star joins them.
     """
-    return meetings(prints, radius).select(F.array_min("members").alias("dst"), F.explode("members").alias("src")).where("src <> dst").distinct()
+    return meetings(prints, radius, masks).select(F.array_min("members").alias("dst"), F.explode("members").alias("src")).where("src <> dst").distinct()
 
 
 def group_fingerprints(fps: DataFrame, radius: int = 2) -> DataFrame:
@@ -190,9 +191,9 @@ def group_fingerprints(fps: DataFrame, radius: int = 2) -> DataFrame:
 def simhash_groups(docs: DataFrame, size: int = 3, radius: int = 2) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text): doc_id, fingerprint, component_id.
 
-    Null and empty texts have fingerprint zero and link like any other. A null doc_id keeps
-    its row and never names a component unless all ids of the component are null. Repeated
-    rows stay repeated; further columns are ignored; an empty table gives no rows.
+    Whole texts of any length. Null and empty texts have fingerprint zero and link like any other.
+    A null doc_id keeps its row and never names a component unless all ids of the component are
+    null. Repeated rows stay repeated; further columns are ignored; an empty table gives no rows.
     """
     fps = saved(fingerprints(docs, size), "fps")
     out = group_fingerprints(fps, radius)
@@ -298,12 +299,17 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
     texts, as do equal fingerprints. Each distinct text is a node of its own, so identical texts
     are in one component from the start. Whole texts decide (``bucket_links``): two that share a
     bucket and are alike end in one component.
+
+    Null and empty texts are alike to each other and to nothing else; a text of fewer than ``size``
+    words is one shingle. Very long texts are read whole. Rows with a null doc_id are left out;
+    repeated rows, and different texts under one doc_id, share a component, named by the smallest
+    doc_id. Further columns are ignored; an empty table gives no rows.
     """
     fps = saved(fingerprints(docs.where("doc_id is not null"), size, samples), "fps")
     texts = fps.groupBy("digest").agg(F.min(F.struct("doc_id", "fp", "n", "keys")).alias("t"))
     texts = saved(texts.select(F.monotonically_increasing_id().alias("node"), "digest", "t.*"), "texts")
     prints = saved(texts.select("fp").distinct(), "prints")
-    close = meetings(prints, radius).select(F.explode("members").alias("fp"), F.xxhash64("centre", F.lit("centre")).alias("key"))
+    close = meetings(prints, radius).select(F.explode("members").alias("fp"), F.xxhash64("table", "centre").alias("key"))
     keyed = texts.select("node", "n", F.explode(F.concat("keys", F.array(F.xxhash64("fp", F.lit("whole"))))).alias("key"))
     keyed = keyed.unionByName(texts.join(close, "fp").select("node", "n", "key"))
     rest = saved(keyed.select("key", "node", "n").distinct(), "keys")
@@ -323,7 +329,10 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` without the near copies: of each group the smallest doc_id stays, with all rows that repeat it; null ids stay."""
+    """``docs`` without the near copies: of each group the smallest doc_id stays, with all rows that repeat it; null ids stay.
+
+    All columns stay, whatever their names; nulls, empty and long texts as in ``near_duplicates``.
+    """
     groups = near_duplicates(docs, **options)
     gone = saved(groups.where("doc_id <> component_id").select("doc_id").distinct(), "copies")
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

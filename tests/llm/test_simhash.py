@@ -136,3 +136,57 @@ def test_texts_of_one_fingerprint_meet_each_other(spark):
     assert len({r.fp for r in simhash.fingerprints(docs.where("doc_id < 8"), 5).collect()}) == 1
     groups = sorted((r.doc_id, r.component_id) for r in simhash.near_duplicates(docs).collect())
     assert groups == [(1, 1), (5, 5), (6, 5), (6, 5), (7, 5), (9, 9), (9, 9)]
+
+
+def test_links_come_out_of_the_covering_buckets(spark):
+    """All pairs within the radius are linked; without one table those that only it proposes are lost."""
+    rng = random.Random(21)
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    prints = set()
+    for _ in range(400):
+        x = rng.getrandbits(64)
+        prints |= {x, x ^ (1 << rng.randrange(64)) ^ (1 << rng.randrange(64)), x ^ (1 << rng.randrange(64))}
+    rows = spark.createDataFrame([(signed(x),) for x in prints], "fp long")
+    masks = simhash.covering_masks(2)
+    unsigned = lambda x: x & ((1 << 64) - 1)
+    read = lambda m: {frozenset((unsigned(r.src), unsigned(r.dst))) for r in simhash.links(rows, 2, m).collect()}
+    whole = read(masks)
+    near = {frozenset((a, b)) for a in prints for b in prints if a < b and (a ^ b).bit_count() <= 2}
+    assert whole <= near
+    root = {x: x for x in prints}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in map(tuple, whole):
+        root[find(a)] = find(b)
+    assert all(find(a) == find(b) for a, b in map(tuple, near))
+    for k in range(len(masks)):
+        left = masks[:k] + masks[k + 1 :]
+        lost = {p for p in near if not any((a & m) == (b & m) for a, b in [tuple(p)] for m in left)}
+        assert lost and not lost & read(left)
+    assert all((a & masks[0]) == (b & masks[0]) for a, b in map(tuple, read(masks[:1])))
+
+
+def test_recall_of_near_copies_by_band_of_similarity(spark):
+    """Every pair from 0.8 up is in one component, band by band; pairs below 0.8 that no chain joins are not."""
+    rng = random.Random(22)
+    docs, pairs = [], []
+    for k in range(160):
+        n = rng.choice([60, 120, 300, 900])
+        base = [f"v{rng.randrange(20_000)}" for _ in range(n)]
+        own = list(base)
+        for at in rng.sample(range(n), max(1, int(n * rng.uniform(0.002, 0.03)))):
+            own[at] = f"z{rng.randrange(20_000)}"
+        cut = lambda w: {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+        a, b = cut(base), cut(own)
+        pairs.append((2 * k, 2 * k + 1, len(a & b) / len(a | b)))
+        docs += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(own))]
+    found = {r.doc_id: r.component_id for r in simhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    bands = [(0.8, 0.825), (0.825, 0.85), (0.85, 0.9), (0.9, 1.01)]
+    for low, high in bands:
+        own = [(a, b) for a, b, s in pairs if low <= s < high]
+        assert own and all(found[a] == found[b] for a, b in own), (low, len(own))
+    assert not any(found[a] == found[b] for a, b, s in pairs if s < 0.8)
