@@ -75,3 +75,32 @@ def test_blocks_guarantee_the_radius(spark):
 
     rows = spark.createDataFrame(pairs, "x long, y long").select(decontam.blocks_of(F.col("x")).alias("a"), decontam.blocks_of(F.col("y")).alias("b")).collect()
     assert all(any(p == q for p, q in zip(r.a, r.b)) for r in rows)
+
+
+def test_every_start_counts(spark):
+    """Words put in or left out at one place lay the best window between the places where shingles coincide; far less alike ones too."""
+    rng = random.Random(23)
+    word = lambda: f"q{rng.randrange(400)}"
+    items = [(k, " ".join(word() for _ in range(rng.choice([30, 30, 40, 55])))) for k in range(40)]
+    items += [(50 + k, " ".join([*items[k][1].split()[:20], *[word() for _ in range(10)]])) for k in range(10)]  # items that share half their shingles
+    items += [(70, "one two three four five six " * 6)]  # repeated shingles
+    docs = []
+    for d in range(400):
+        own = items[rng.randrange(len(items))][1].split()
+        for _ in range(rng.choice([0, 1, 1, 2])):
+            at = rng.randrange(len(own))
+            if rng.random() < 0.6:
+                own[at:at] = [word() for _ in range(rng.choice([1, 2, 3]))]
+            else:
+                del own[at : at + rng.choice([1, 2])]
+        pad = [word() for _ in range(rng.randrange(40))]
+        docs.append((d, " ".join([*pad, *own, *[word() for _ in range(rng.randrange(40))]])))
+    docs += [(900, items[3][1] + " " + items[3][1]), (901, " ".join(items[4][1].split()[:-2])), (902, "x " + "one two three four five six " * 5 + "one two")]
+    a, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    want = brute(docs, items)
+    exact = {(r.doc_id, r.item_id): r.similarity for r in decontam.leaks(a, b, radius=63).collect()}
+    assert set(exact) == set(want) and len(want) > 150
+    assert all(abs(exact[k] - want[k]) < 1e-9 for k in want)
+    got = {(r.doc_id, r.item_id): r.similarity for r in decontam.leaks(a, b).collect()}
+    missed = [k for k in want if k not in got or got[k] < want[k] - 1e-9]
+    assert len(missed) <= 0.01 * len(want), (len(missed), len(want))  # windows beyond the radius
