@@ -47,10 +47,12 @@ def short_runs(words: Column, length: int) -> Column:
     return F.when(F.size(words) >= length, runs).otherwise(F.array().cast("array<bigint>"))
 
 
-def simhash_of(name: str) -> Column:
-    """Majority fingerprint of the column ``name`` of hashes."""
-    vote = f"size(filter({name}, h -> (shiftright(h, b) & 1L) = 1L)) * 2 > size({name})"
-    return F.expr(f"aggregate(sequence(0, {BITS - 1}), 0L, (x, b) -> CASE WHEN {vote} THEN x | shiftleft(1L, b) ELSE x END)")
+def simhash_of(hashes: Column) -> Column:
+    """Majority fingerprint of an array of hashes."""
+    votes = lambda hs, b: F.size(F.filter(hs, lambda h: F.getbit(h, b) == 1)) * 2 > F.size(hs)
+    bit = lambda b: F.call_function("shiftleft", F.lit(1).cast("long"), b)
+    whole = lambda hs: F.aggregate(F.sequence(F.lit(0), F.lit(BITS - 1)), F.lit(0).cast("long"), lambda x, b: F.when(votes(hs, b), x.bitwiseOR(bit(b))).otherwise(x))
+    return F.transform(F.array(hashes), whole)[0]  # the array is made once, not for each bit
 
 
 def blocks_of(fp: Column, radius: int = RADIUS) -> Column:
@@ -116,7 +118,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, size: int = SHINGLE, radius: in
     count together; further columns are ignored; an empty table gives no rows.
     """
     items = benchmark.where("item_id is not null").select("item_id", words_of(F.col("text")).alias("w")).where(F.size("w") > 0).dropDuplicates(["item_id", "w"])
-    items = saved(items.select("item_id", F.size("w").alias("len"), shingles_of(F.col("w"), size).alias("hs")).withColumn("fp", simhash_of("hs")).withColumn("no", F.xxhash64("item_id", "hs")), "items")
+    items = saved(items.select("item_id", F.size("w").alias("len"), shingles_of(F.col("w"), size).alias("hs")).withColumn("fp", simhash_of(F.col("hs"))).withColumn("no", F.xxhash64("item_id", "hs")), "items")
     total = items.agg(F.countDistinct("item_id")).first()[0]
     uses = items.select("item_id", "no", "len", F.explode("hs").alias("h"))
     found_in = uses.groupBy("h").agg(F.countDistinct("item_id").alias("n"), F.collect_set("len").alias("lens"))
@@ -132,10 +134,12 @@ def leaks(docs: DataFrame, benchmark: DataFrame, size: int = SHINGLE, radius: in
     hits = saved(find(shingles_of(F.col("w"), size)).where(F.col("n") >= size).distinct(), "hits")
     windows = saved(windows_of(hits, small(least, F.lit(24)), log1p(total or 1), size, similarity), "windows")
     at = ["doc_id", "th", "len", "start"]
-    cut = texts.withColumn("hs", shingles_of(F.col("w"), size)).select("doc_id", "th", "hs").join(windows.select(*at, "many"), ["doc_id", "th"])
-    cut = saved(cut.select(*at, F.slice("hs", F.col("start") + 1, F.col("many")).alias("hs")).dropDuplicates(at), "cuts")
-    prints = saved(cut.withColumn("fp", simhash_of("hs")).select(*at, "fp"), "prints")
-    discard(cut)
+    asked = windows.groupBy("doc_id", "th").agg(F.collect_list(F.struct("len", "start", "many")).alias("asked"))
+    bodies = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
+    asked = bodies.join(saved(asked, "asked"), ["doc_id", "th"]).withColumn("w", words_of(F.col("text")))
+    print_of = lambda hs, x: F.struct(x["len"].alias("len"), x["start"].alias("start"), simhash_of(F.slice(hs, x["start"] + 1, x["many"])).alias("fp"))
+    cut = F.transform(F.array(shingles_of(F.col("w"), size)), lambda hs: F.transform("asked", lambda x: print_of(hs, x)))[0]  # all shingles once a text
+    prints = saved(asked.select("doc_id", "th", F.explode(cut).alias("x")).select("doc_id", "th", "x.*").dropDuplicates(at), "prints")
     discard(hits)
     for short in sorted(r[0] for r in least.select("len").where(F.col("len") < size).collect()):  # such an item is one shingle, and so is its window
         here = find(short_runs(F.col("w"), short)).where(F.array_contains("lens", short))
