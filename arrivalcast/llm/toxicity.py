@@ -1,9 +1,11 @@
 """Toxicity scores over deobfuscated text.
 
-Noisy channel: a token that mixes letters with look-alike signs, repeats letters or
-spells a word with gaps is read as a lattice of what each sign may stand for. A Viterbi
+Noisy channel: look-alike signs, repeated letters and gaps are read as a lattice of
+what each sign may stand for; a gap may be a break between words or nothing. A Viterbi
 search under a character trigram model, counted over the whole corpus, restores the
-likeliest words. Words and their beginnings, as written and as restored, are then
+likeliest words. Three kinds of spans are read so: tokens with look-alikes or repeated
+signs, runs of single characters, and words beside a gap that the model would rather
+not have there. Words and their beginnings, as written and as restored, are then
 scored by how exclusively they occur in texts labelled toxic; a logistic model on a
 text's three strongest words gives the score.
 """
@@ -12,6 +14,8 @@ from __future__ import annotations
 
 import math
 import re
+from heapq import nlargest
+from operator import itemgetter
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
@@ -22,12 +26,16 @@ LEET = {"0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "
 WILD = "abcdefghijklmnopqrstuvwxyz"
 LETTERS = re.compile(r"[^\W\d_]+")
 ODD = re.compile(r"[0-9@$!|+*€(]|(.)\1\1")
+DOUBLED = re.compile(r"([^\W\d_])\1")
 GAPS = re.compile(r"(?<![^\W_])[^\W_](?:[\s.*_-]{1,2}[^\W_]){2,}(?![^\W_])")
 RUNS = re.compile(rb"\x01{3,}")
 APART = re.compile(r"([\s.*_-]+)")
 #: Never part of a word at its edges; of the other signs, a run at an edge is decoration.
 EDGES = ".,;:?\"'[]{}<>()*!+|&%#~^=/\\_-"
 TRIM = re.compile(r"^([$@€])\1+|([$@€])\2+$")
+#: Signs that may stand in a gap, and the share of gaps between words that nobody meant.
+SEPARATORS, SPURIOUS = " \t\n\r\x0b\x0c.,*_-", 0.02
+TWO_WORDS = re.compile(r"([^\W\d_]{2,})[\s.,*_-]{1,2}([^\W\d_]{2,})")
 SIZE = 64
 #: Texts by which a feature's share is drawn to the overall share; words of a text that count.
 PRIOR, TOP = 10.0, 3
@@ -81,37 +89,111 @@ def language_model(docs: DataFrame, strength: float = 8.0) -> np.ndarray:
     return np.log((n3 + strength * p2[None]) / (n3.sum(2, keepdims=True) + strength)).astype(np.float32)
 
 
-def restore(token: str, lp: list[float], best: int = 3) -> list[str]:
-    """Likeliest readings of a lower-case token; ``lp`` is the flattened model."""
-    states = {(0, 0): (0.0, "")}
-    for m in re.finditer(r"(.)\1*", token, re.S):
+LOOKS = np.array([symbol(LEET.get(chr(c), " ")[0]) if chr(c) in "013457@$!|" else 0 for c in range(0x250)] + [0], np.int64)
+LEADS = np.array([chr(c) in "!|" for c in range(0x250)] + [False])
+APARTS = np.array([chr(c) in SEPARATORS for c in range(0x250)] + [False])
+
+
+def restore(span: str, lp: list[float], best: int = 3, joined: float = 0.5, paths: int = 1, starred: bool = False) -> list[str]:
+    """Likeliest readings of lower-case text, ``best`` of them; ``lp`` is the flattened model, ``joined`` the chance that a gap is none.
+
+    Exact: no state is dropped, and each keeps its ``paths`` likeliest paths. Up to four stars in a row
+    each hide a letter, or nothing if ``starred``; more are decoration.
+    """
+    states: dict[tuple[int, int], list[tuple[float, tuple | None]]] = {(0, 0): [(0.0, None)]}
+    skip, part = ("", (), math.log(joined)), (" ", (0,), math.log(1 - joined))
+    for m in re.finditer(r"(.)\1*", span, re.S):
         ch, run = m[1], len(m[0])
-        if ch in " .-_":
-            continue
-        if ch.isalpha():
-            options = [(ch, 0.0)]
-        elif ch == "*":
-            options = [(c, math.log(1 / len(WILD))) for c in WILD]
-        elif ch in LEET:
-            options = [(c, math.log(0.9 / len(LEET[ch]))) for c in LEET[ch]]
+        rounds = 1
+        if ch == "*":
+            rounds = min(run, 4)
+            options = [(c, (symbol(c),), math.log(1 / len(WILD))) for c in WILD] if run <= 4 else [skip]
+            options += [skip] if starred and run <= 4 else []
+        elif ch in SEPARATORS:
+            options = [skip, part]
         else:
-            options = [(" ", 0.0)]
-        copies = [(1, 0.0)] if run == 1 or options[0][0] == " " else [(1, math.log(0.2)), (2, math.log(0.8))] if run == 2 else [(1, math.log(0.5)), (2, math.log(0.5))]
-        after: dict[tuple[int, int], tuple[float, str]] = {}
-        for (a, b), (score, out) in states.items():
-            for c, cost in options:
-                s = symbol(c)
-                for n, price in copies:
-                    x, y, total = a, b, score + cost + price
-                    for _ in range(n):
-                        total += lp[((0 if y == 0 else x) * SIZE + y) * SIZE + s]
-                        x, y = y, s
-                    key = (x, y)
-                    if key not in after or after[key][0] < total:
-                        after[key] = (total, out + c * n)
-        states = after
-    ends = sorted(((score + lp[(a * SIZE + b) * SIZE], out) for (a, b), (score, out) in states.items()), reverse=True)
-    return [out for _, out in ends[:best]]
+            shares = {ch: 1.0} if ch.isalpha() else dict.fromkeys(LEET[ch], 0.9 / len(LEET[ch])) if ch in LEET else {" ": 1.0}
+            copies = {1: 1.0} if run == 1 or " " in shares else {1: 0.2, 2: 0.8} if run == 2 else {1: 0.5, 2: 0.5}
+            options = [(c * n, (symbol(c),) * n, math.log(p * q)) for c, p in shares.items() for n, q in copies.items()]
+        for _ in range(rounds):
+            after: dict[tuple[int, int], list[tuple[float, tuple | None]]] = {}
+            for (a, b), held in states.items():
+                for piece, symbols, cost in options:
+                    x, y = a, b
+                    for s in symbols:
+                        if s or y:  # one break is as good as two
+                            cost += lp[(x * SIZE + y) * SIZE + s]
+                        x, y = y if s else 0, s
+                    ways = [(score + cost, (path, piece) if piece else path) for score, path in held]
+                    if (x, y) not in after:
+                        after[x, y] = ways
+                    elif paths > 1:
+                        after[x, y] += ways
+                    elif after[x, y][0][0] < ways[0][0]:
+                        after[x, y] = ways
+            if paths > 1:
+                for key, held in after.items():
+                    if len(held) > paths:
+                        after[key] = nlargest(paths, held, key=itemgetter(0))
+            states = after
+    ends = [(score + lp[(a * SIZE + b) * SIZE], path) for (a, b), held in states.items() for score, path in held]
+    out = []
+    for _, path in nlargest(best, ends, key=itemgetter(0)):
+        pieces = []
+        while path is not None:
+            path, piece = path
+            pieces.append(piece)
+        out.append("".join(reversed(pieces)))
+    return out
+
+
+def loose_spans(texts: list[str], lp: np.ndarray) -> list[list[str]]:
+    """For each lower-case text the words, with what stands between, around gaps that the model would rather not have.
+
+    A gap is one or two separators between letters. For whole words on both sides, that is the
+    decision of the Viterbi search itself, since two letters are all that the model remembers; beside a word
+    of one letter the likelier of the contexts it may have counts.
+    """
+    out: list[list[str]] = [[] for _ in texts]
+    whole = "\n\n\n".join(texts) + "\n\n\n"
+    points = np.minimum(np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), np.uint32), 0x250)
+    s = SYMBOLS[points]
+    looks = LOOKS[points]
+    beside = np.zeros(len(s), bool)
+    beside[:-1] = s[1:] > 0
+    beside[1:] |= (s[:-1] > 0) & ~LEADS[points[1:]]
+    s = np.where((s == 0) & beside, looks, s)
+    at = np.flatnonzero(s)
+    if len(at) < 2:
+        return out
+    step = np.diff(at)
+    apart = APARTS[points]
+    k = np.flatnonzero(((step == 2) | (step == 3)) & apart[at[:-1] + 1] & apart[at[1:] - 1])
+    i, j = at[k], at[k + 1]
+    b, c, padded = s[i], s[j], np.concatenate([s, [0]])
+    before, behind = padded[i - 1] * (i > 0), padded[j + 1]
+    gain = np.full(len(k), -np.inf)
+    lone_b = np.where((before == 0) & (k > 0), s[at[np.maximum(k - 1, 0)]], before)
+    lone_c = np.where((behind == 0) & (k + 2 < len(at)), s[at[np.minimum(k + 2, len(at) - 1)]], behind)
+    for a, own in ((before, None), (lone_b, before == 0)):
+        for d, other in ((behind, None), (lone_c, behind == 0)):
+            here = np.arange(len(k)) if own is None and other is None else np.flatnonzero((own if own is not None else True) & (other if other is not None else True))
+            x, y, z, w = a[here], b[here], c[here], d[here]
+            gain[here] = np.maximum(gain[here], lp[x, y, z] + lp[y, z, w] - lp[x, y, 0] - lp[0, 0, z] - lp[0, z, w])
+    flagged = k[gain > math.log((1 - SPURIOUS) / SPURIOUS)]
+    if not len(flagged):
+        return out
+    word = np.concatenate([[0], np.cumsum(step > 1)])
+    heads = at[np.concatenate([[0], np.flatnonzero(step > 1) + 1])]
+    tails = at[np.concatenate([np.flatnonzero(step > 1), [len(at) - 1]])]
+    left = word[flagged]
+    new = np.concatenate([[0], np.flatnonzero(np.diff(left) > 1) + 1])
+    last = np.concatenate([new[1:] - 1, [len(left) - 1]])
+    starts, ends = heads[left[new]], tails[left[last] + 1] + 1
+    owner = np.searchsorted(np.cumsum([len(t) + 3 for t in texts]), starts, "right")
+    for t, a, z in zip(owner.tolist(), starts.tolist(), ends.tolist()):
+        out[t].append(whole[a:z])
+    return out
 
 
 def core(token: str) -> str:
@@ -121,16 +203,40 @@ def core(token: str) -> str:
     return token
 
 
-def readings(token: str, lp: list[float]) -> set[str]:
-    """Words of a lower-case token, as written and restored."""
-    found = set(LETTERS.findall(token))
-    inner = core(token)
-    if GAPS.fullmatch(inner):
-        inner = "".join(c for c in inner if c not in ".*_-")
-        found.update(LETTERS.findall(inner))
-    if inner and ODD.search(inner) and LETTERS.search(inner):
-        for text in restore(inner, lp):
-            found.update(LETTERS.findall(text))
+def variants(word: str) -> list[str]:
+    """The word with each of its doubled letters once or twice, but for the word itself."""
+    cuts = [m.start() for m in DOUBLED.finditer(word)]
+    out = [word]
+    for at in reversed(cuts):
+        out += [w[:at] + w[at + 1 :] for w in out]
+    return out[1:]
+
+
+def readings(span: str, lp: list[float], telling=None, gaps: bool = True) -> set[str]:
+    """Words of lower-case text, a token or words around a gap, as written and restored.
+
+    ``telling``: which words matter; doubled letters are only weighed where leaving one out gives such a word.
+    Without ``gaps`` only spelled words are read across gaps.
+    """
+    if m := TWO_WORDS.fullmatch(span):  # flagged already; nothing else to decide but repeated letters
+        return {m[1] + m[2], *readings(m[1] + m[2], lp, telling)}
+    found = set(LETTERS.findall(span))
+    inner = core(span)
+    spelled = GAPS.fullmatch(inner)
+    apart = spelled or any(c in SEPARATORS and c != "*" for c in inner)
+    if spelled:
+        found.update(LETTERS.findall("".join(c for c in inner if c not in SEPARATORS)))
+    if apart and (gaps or spelled or ODD.search(inner)) and LETTERS.search(inner):
+        loose = not spelled and any(c.isspace() for c in inner)
+        read = restore(inner, lp, 8, SPURIOUS if loose else 0.5, 8, True)
+    elif ODD.search(inner) and LETTERS.search(inner):
+        read = restore(inner, lp)
+    elif DOUBLED.search(inner) and inner.isalpha() and (telling is None or len(DOUBLED.findall(inner)) > 6 or any(map(telling, variants(inner)))):
+        read = restore(inner, lp)
+    else:
+        return found
+    for text in read:
+        found.update(LETTERS.findall(text))
     return found
 
 
@@ -156,28 +262,41 @@ def spellings(chars: list[str], gaps: list[int]) -> set[str]:
     return {w for w in found if len(w) > 2}
 
 
-def tokens(text: str) -> tuple[set[str], set[str]]:
-    """Distinct tokens of a text, and the words spelled with gaps.
+def gapped(text: str) -> tuple[list[str], set[str], set[str]]:
+    """Tokens of a lower-case text, the words spelled with gaps, and the runs of single characters with one blank between.
 
     Gapped are three or more tokens in a row of one character but for decoration, and letters
     or digits that one or two blanks, stops, dashes or stars part, be it inside a token.
     """
-    low = text.lower()
-    listed, spelled = low.split(), set()
-    for m in GAPS.finditer(low):
+    listed, spelled, found = text.split(), set(), set()
+    for m in GAPS.finditer(text):
         parts = APART.split(m[0])
         spelled |= spellings(parts[::2], [0, *map(len, parts[1::2])])
+        found.add(" ".join(parts[::2]))
     bare = [t if len(t) == 1 or t[0].isalnum() and t[-1].isalnum() else core(t) for t in listed]
     runs = list(RUNS.finditer(bytes([len(c) == 1 for c in bare])))
     if runs:
-        starts = [m.start() for m in re.finditer(r"\S+", low)]
+        starts = [m.start() for m in re.finditer(r"\S+", text)]
         for run in runs:
             own = range(*run.span())
             places = [starts[k] + listed[k].index(bare[k]) for k in own]
             spelled |= spellings([bare[k] for k in own], [0, *(b - a - 1 for a, b in zip(places, places[1:]))])
+            found.add(" ".join(bare[k] for k in own))
+    return listed, spelled, found
+
+
+def tokens(text: str) -> tuple[set[str], set[str]]:
+    """Distinct tokens of a text, and the words spelled with gaps."""
+    listed, spelled, _ = gapped(text.lower())
     return set(listed), spelled
 
 
+def spans(texts: list[str | None], lp: np.ndarray) -> list[set[str]]:
+    """All that is to be read of each text: its tokens, what is spelled with gaps, words around gaps that nobody meant."""
+    low = [(t or "").lower() for t in texts]
+    return [set().union(*gapped(t), more) for t, more in zip(low, loose_spans(low, lp))]
+
+
 class Memory(dict):
     """Token -> what ``make`` gives, forgetting everything once full."""
 
@@ -205,14 +324,19 @@ def training_rows(docs: DataFrame, labels: DataFrame, rows: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("text", "toxic")
 
 
+def never(word: str) -> bool:
+    return False
+
+
 def _counts(lm):
     def run(batches):
         import pyarrow as pa
 
         from .words import chunks
 
-        lp = lm.value
-        memory = Memory(lambda t: tuple({f for w in readings(t, lp) for f in features(w)}), 20_000)
+        lp = lm.value.reshape(-1).tolist()
+        # words are learned as written or with look-alikes; gaps and doubled letters are read only where a known word may hide
+        memory = Memory(lambda t: tuple({f for w in readings(t, lp, never, False) for f in features(w)}), 20_000)
         held: dict[str, list[int]] = {}
 
         def rows():
@@ -244,26 +368,35 @@ class Lexicon:
 
     def weight(self, word: str, own: int | None = None) -> float:
         """Strongest feature of a word; ``own``: leave one text with this label out of the counts."""
-        found = [self.logit(0, 0)]
-        for f in features(word):
+        best = self.logit(0, 0)
+        for f in (word + "$", word[:4] + "*", word[:5] + "*", word[:6] + "*") if len(word) > 5 else features(word):
             if f in self.counts:
                 t, n = self.counts[f]
-                found.append(self.logit(t - (own == 1), n - (own == 0)))
-        return max(found)
+                best = max(best, self.logit(t - (own == 1), n - (own == 0)))
+        return best
 
-    def strongest(self, text: str, memory: Memory) -> list[float]:
-        plain, spelled = tokens(text)
+    def strongest(self, own: set[str], memory: Memory) -> list[float]:
+        """Weights of the strongest words of a text given by its ``spans``."""
         best: dict[str, float] = {}
-        for t in plain | spelled:
+        for t in own:
             for word, w in memory[t]:
                 best[word] = w
         floor = self.logit(0, 0)
         return (sorted(best.values(), reverse=True)[:TOP] + [floor] * TOP)[:TOP]
 
-    def memory(self, lp, own: int | None = None, most: int = 100_000) -> Memory:
-        """Token -> its telling words and their weights; for most tokens the empty tuple, which takes no space."""
-        floor = self.logit(0, 0)
-        return Memory(lambda t: tuple([(w, x) for w in readings(t, lp) if (x := self.weight(w, own)) > floor]), most)
+    def memory(self, model: np.ndarray, own: int | None = None, most: int = 100_000) -> Memory:
+        """Span -> its telling words and their weights; for most spans the empty tuple, which takes no space.
+
+        A word that is only there as restored must be likelier in toxic texts than in others.
+        """
+        floor, lp = self.logit(0, 0), model.reshape(-1).tolist()
+        telling = lambda w: self.weight(w, own) > max(floor, 0.0)
+
+        def weigh(span):
+            written = set() if " " in span else set(LETTERS.findall(span))
+            return tuple([(w, x) for w in readings(span, lp, telling) if (x := self.weight(w, own)) > (floor if w in written else max(floor, 0.0))])
+
+        return Memory(weigh, most)
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, steps: int = 50) -> np.ndarray:
@@ -291,23 +424,24 @@ class Model:
         """texts -> scores, with a memory of tokens of its own."""
         if self.weights is None:
             return lambda texts: np.full(len(texts), self.share)
-        words, lp = self.words.value, self.lm.value
-        memory = words.memory(lp)
+        words, model = self.words.value, self.lm.value
+        memory = words.memory(model)
 
         def run(texts):
-            x = np.array([words.strongest(t or "", memory) for t in texts]).reshape(len(texts), TOP)
+            x = np.array([words.strongest(own, memory) for own in spans(texts, model)]).reshape(len(texts), TOP)
             return 1 / (1 + np.exp(-np.clip(self.weights[0] + x @ self.weights[1:], -30, 30)))
 
         return run
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 20_000) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, least: int = 2) -> Model:
     """Learns from at most ``rows`` documents of ``labels`` (doc_id, toxic) outside the held-out fifth.
 
-    Keeps the ``lexicon`` most telling features; the language model covers every text.
+    Keeps every telling feature of these documents that ``least`` toxic ones have, so what reaches the
+    driver is bounded by the sample; the language model covers every text.
     """
     spark = docs.sparkSession
-    lm = spark.sparkContext.broadcast(language_model(docs).reshape(-1).tolist())
+    lm = spark.sparkContext.broadcast(language_model(docs))
     train = training_rows(docs, labels, rows)
     total = train.agg(F.count(F.when(F.col("toxic") == 1, 1)).alias("t"), F.count(F.when(F.col("toxic") == 0, 1)).alias("n")).first()
     share = total.t / (total.t + total.n) if total.t + total.n else 0.0
@@ -315,7 +449,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 2
         return Model(lm, None, None, share)
     counted = train.mapInArrow(_counts(lm), "feature string, t long, n long").groupBy("feature").agg(F.sum("t").alias("t"), F.sum("n").alias("n"))
     q = (F.col("t") + PRIOR * share) / (F.col("t") + F.col("n") + PRIOR)
-    telling = counted.where("t >= 2").withColumn("q", q).where(F.col("q") >= min(0.9, 1.5 * share)).orderBy(F.desc("q"), "feature").limit(lexicon).select("feature", "t", "n").collect()
+    telling = counted.where(F.col("t") >= least).where(q >= min(0.9, 1.5 * share)).select("feature", "t", "n").collect()
     words = spark.sparkContext.broadcast(Lexicon({r.feature: (r.t, r.n) for r in telling}, share))
 
     def fold(batches):
@@ -326,7 +460,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 2
         own = [words.value.memory(lm.value, k, 40_000) for k in (0, 1)]
         for batch in chunks(batches, "text"):
             y = batch.column("toxic").to_pylist()
-            x = [words.value.strongest(t or "", own[k]) for t, k in zip(batch.column("text").to_pylist(), y)]
+            x = [words.value.strongest(t, own[k]) for t, k in zip(spans(batch.column("text").to_pylist(), lm.value), y)]
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), pa.array(y, pa.int32())], ["x", "y"])
 
     sample = train.mapInArrow(fold, "x array<double>, y int").toPandas()
@@ -336,10 +470,11 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, lexicon: int = 2
 def score(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text): doc_id, held_out, score, predicted.
 
-    See ``fit`` for the training. A null or empty text scores like one without telling words;
-    without two classes of labels every score is the share of toxic ones, or 0. Rows with null
-    or repeated ids are scored like others; an empty table gives no rows; further columns are
-    ignored.
+    See ``fit`` for the training. A null or empty text scores like one without telling words; very
+    long texts are read whole. Without two classes of labels every score is the share of toxic
+    ones, or 0; of several labels of one document the greater counts, null ones not. Repeated
+    rows and rows with null or repeated ids are scored like others; an empty table gives no rows;
+    further columns are ignored.
     """
     model = fit(docs, labels, **options)
 
@@ -357,7 +492,10 @@ def score(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 
 
 def screen(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **options) -> DataFrame:
-    """``docs`` without the rows that score ``threshold`` or more; all columns stay, nothing is shuffled."""
+    """``docs`` without the rows that score ``threshold`` or more; all columns stay, nothing is shuffled.
+
+    Null, empty and long texts, repeated rows, null ids and empty tables as in ``score``.
+    """
     model = fit(docs, labels, **options)
 
     def run(batches):

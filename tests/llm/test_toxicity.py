@@ -90,3 +90,58 @@ def test_no_reading_is_cut():
     for y in range(1, size):
         lp[y * size + b] = 0.0 if y == z else -50.0
     assert toxicity.restore("*b", lp)[0] == "zb"
+
+
+def test_gaps_are_decoded_in_the_lattice(spark, corpus):
+    """Gaps inside words, spelled words side by side, doubled letters, look-alikes beside gaps."""
+    docs, labels = corpus
+    hidden = ["ta ren id iot so", "on y o u i d i o t es", "so i. d. i. o. t. on", "ing 1d iot der", "ta iddiot so", "mil sccumm on", "ren idi_ot so", "es sc.um on", "ta s-c-u-m ren", "der i*d*i*o*t so", "so i d i 0 t on"]
+    more = spark.createDataFrame([(10_000 + k, t, "en") for k, t in enumerate(hidden)], "doc_id long, text string, predicted string")
+    rows = {r.doc_id: r.predicted for r in toxicity.score(docs.unionByName(more), labels).where("doc_id >= 10000").collect()}
+    assert [hidden[k - 10_000] for k, p in rows.items() if not p] == []
+
+
+def test_list_viterbi_matches_all_segmentations(corpus):
+    lp = toxicity.language_model(corpus[0])
+    flat = lp.reshape(-1).tolist()
+    size = toxicity.SIZE
+
+    def value(text):
+        a = b = 0
+        total = 0.0
+        for c in [*map(toxicity.symbol, text), 0]:
+            total += flat[((0 if b == 0 else a) * size + b) * size + c]
+            a, b = b, c
+        return total
+
+    for letters in ("soidiot", "scumder", "tarenmil", "kreblaxing"):
+        every = []
+        for mask in range(2 ** (len(letters) - 1)):
+            every.append("".join((" " if k and mask >> (k - 1) & 1 else "") + c for k, c in enumerate(letters)))
+        want = sorted(every, key=lambda t: -value(t))[:8]  # breaks and joins cost the same here
+        got = toxicity.restore(" ".join(letters), flat, 8, 0.5, 8)
+        assert [round(value(t), 4) for t in got] == [round(value(t), 4) for t in want]
+
+
+def test_loose_gaps_are_those_that_the_search_would_close(corpus):
+    import itertools
+
+    lp = toxicity.language_model(corpus[0])
+    flat = lp.reshape(-1).tolist()
+    words = ["id", "iot", "sc", "um", "so", "mil", "der", "ta", "ren", "on", "ing", "kreb", "laxta"]
+    for a, b in itertools.product(words, words):
+        flagged = toxicity.loose_spans([f"{a} {b}"], lp)[0]
+        best = toxicity.restore(f"{a} {b}", flat, 1, toxicity.SPURIOUS)[0]
+        assert (flagged == [f"{a} {b}"]) == (best == a + b)
+    assert toxicity.loose_spans(["", "so id iot on", "x"], lp) == [[], ["id iot"], []]
+
+
+def test_very_long_tokens_and_runs_take_linear_time(corpus):
+    import time
+
+    lp = toxicity.language_model(corpus[0])
+    flat, start = lp.reshape(-1).tolist(), time.time()
+    for text in ("a1b2" * 50_000, "a " * 50_000, "i*" * 3_000, "ab ba " * 30_000):
+        for span in toxicity.spans([text], lp)[0]:
+            toxicity.readings(span, flat)
+    assert time.time() - start < 120
