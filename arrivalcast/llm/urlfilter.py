@@ -1,12 +1,15 @@
 """URL verdicts from rules and from a tree of path templates.
 
 Rules come first: the longest rule that fits a host or its subdomains decides. The
-addresses that rules have judged (or given labels) then teach the rest. Per host, a
-path is a branch of a tree whose variable segments are wildcards: numbers, dates,
-hexadecimal ids and, by their counts, segments with many different values. Branches
-of a host that differ in one segment and whose labelled shares are statistically
-alike are merged. A template is rejected if its smoothed share of blocked addresses
-is high. DataFrame functions only; counts are aggregated before they are shuffled.
+addresses that rules have judged (or given labels) then teach the rest. Each host is
+the root of a tree, the segments of a path lead down from branch to branch. Variable
+segments are wildcards: numbers, dates and hexadecimal ids by their look, and all
+children of one branch where it has many that seldom repeat; what lies below them is one
+subtree from there on, so the tree is made level by level. Children of a branch whose
+labelled shares are statistically alike are merged, at every level. From the host down each
+level's share of blocked addresses is smoothed by the one above; a template is rejected
+if its own is high. DataFrame functions only; counts are aggregated before they are
+shuffled.
 """
 
 from __future__ import annotations
@@ -14,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import saved
+from .shared import discard, saved
 
 #: Fixed values: (verdict, host, path).
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
@@ -41,7 +44,7 @@ def apply_rules(host: Column, path: Column, rules=RULES) -> tuple[Column, Column
 
 
 def segments(path: Column) -> Column:
-    """Segments of a path, variable ones by their look as wildcards; what lies deeper than the tree is one wildcard."""
+    """Segments of a path, variable ones by their look as wildcards; what lies deeper than ``DEPTH`` is one segment, as it stands."""
     parts = F.filter(F.split(path, "/"), lambda s: s != "")
     seen = F.transform(
         parts,
@@ -50,52 +53,66 @@ def segments(path: Column) -> Column:
         .when(s.rlike(r"^(?=.*\d)[0-9a-fA-F-]{8,}$"), F.lit("*h"))
         .otherwise(s),
     )
-    return F.when(F.size(seen) > DEPTH, F.concat(F.slice(seen, 1, DEPTH), F.array(F.lit(WILD)))).otherwise(seen)
+    return F.when(F.size(seen) > DEPTH, F.concat(F.slice(seen, 1, DEPTH), F.array(F.array_join(F.slice(seen, DEPTH + 1, F.size(seen)), "/")))).otherwise(seen)
 
 
 def templates(parsed: DataFrame, most_values: int = 20, share: float = 0.1) -> DataFrame:
-    """(host, segs, bad, known) rows -> (host, segs, template, n, known, bad), one for each distinct branch.
+    """(host, segs, bad, known) rows -> (host, segs, template, n, known, bad), one for each distinct path.
 
-    A segment is a wildcard by its counts if its place under a host has more than ``most_values``
-    values and their number exceeds ``share`` of the addresses there.
+    A branch with more than ``most_values`` children, whose number exceeds ``share`` of the addresses below
+    it, has one wildcard in their place. Each level is decided on the branches that the one above has left.
     """
-    branches = parsed.groupBy("host", "segs").agg(F.count(F.lit(1)).alias("n"), F.sum("known").alias("known"), F.sum("bad").alias("bad"))
-    places = branches.select("host", "n", F.size("segs").alias("len"), F.posexplode("segs").alias("depth", "seg"))
-    values = places.groupBy("host", "len", "depth", "seg").agg(F.sum("n").alias("n"))
-    wild = values.groupBy("host", "len", "depth").agg(F.count(F.lit(1)).alias("v"), F.sum("n").alias("n")).where((F.col("v") > most_values) & (F.col("v") > F.col("n") * share))
-    open_places = saved(wild.groupBy("host", "len").agg(F.collect_set("depth").alias("open")), "places")  # at most DEPTH + 1 each
-    marked = branches.withColumn("len", F.size("segs")).join(open_places, ["host", "len"], "left")
-    template = F.transform("segs", lambda s, i: F.when(F.array_contains(F.coalesce(F.col("open"), F.array().cast("array<int>")), i), F.lit(WILD)).otherwise(s))
-    return marked.select("host", "segs", template.alias("template"), "n", "known", "bad")
+    paths = parsed.groupBy("host", "segs").agg(F.count(F.lit(1)).alias("n"), F.sum("known").alias("known"), F.sum("bad").alias("bad"))
+    paths = saved(paths.withColumn("template", F.array().cast("array<string>")), "paths")
+    deepest = paths.agg(F.max(F.size("segs"))).first()[0] or 0  # at most DEPTH + 1
+    for level in range(deepest):
+        here = F.get("segs", F.lit(level))
+        children = paths.where(F.size("segs") > level).groupBy("host", "template", here.alias("seg")).agg(F.sum("n").alias("n"))
+        open_here = children.groupBy("host", "template").agg(F.count(F.lit(1)).alias("v"), F.sum("n").alias("n")).where((F.col("v") > most_values) & (F.col("v") > F.col("n") * share))
+        open_here = saved(open_here.select("host", "template", F.lit(True).alias("open")), "open")
+        longer = F.concat("template", F.array(F.when(F.col("open"), F.lit(WILD)).otherwise(here)))
+        deeper = paths.join(open_here, ["host", "template"], "left").withColumn("template", F.when(F.size("segs") > level, longer).otherwise(F.col("template"))).drop("open")
+        deeper = saved(deeper, "paths")
+        discard(paths)
+        paths = deeper
+    return paths.select("host", "segs", "template", "n", "known", "bad")
 
 
 def purity(marked: DataFrame, prior: float = 0.5, weight: float = 2.0, z: float = 1.96) -> DataFrame:
-    """(host, template, purity): smoothed share of blocked addresses among the labelled ones of a template.
+    """(host, template, purity): smoothed share of blocked addresses among the labelled ones of a template that has any.
 
-    Siblings are templates of a host that differ in their first segment only. A sibling whose
-    labelled share lies within ``z`` standard errors of that of its siblings together is merged
-    with them; one without labels keeps the prior and stands alone.
+    A branch counts what is labelled at and below it. Children of a branch whose share lies within ``z``
+    standard errors of that of all children together are merged: each counts what they have together.
+    Going down from the host, a level's share is drawn by ``weight`` addresses to that of the level above, the host's
+    to ``prior``.
     """
-    own = marked.groupBy("host", "template").agg(F.sum("known").alias("known"), F.sum("bad").alias("bad"))
-    own = own.withColumn("rest", F.concat_ws("/", F.size("template").cast("string"), F.slice("template", 2, DEPTH + 1)))
-    family = saved(own.groupBy("host", "rest").agg(F.sum("known").alias("all_known"), F.sum("bad").alias("all_bad")), "families")
-    both = own.join(family, ["host", "rest"])
-    p = F.try_divide(F.col("all_bad"), F.col("all_known"))
-    q = F.try_divide(F.col("bad"), F.col("known"))
-    error = F.sqrt(F.greatest(p * (1 - p), F.lit(0.0)) * F.try_divide(F.lit(1.0), F.col("known")))
-    alike = (F.col("known") > 0) & (F.abs(p - q) <= F.lit(z) * error)
-    known, bad = F.when(alike, F.col("all_known")).otherwise(F.col("known")), F.when(alike, F.col("all_bad")).otherwise(F.col("bad"))
-    return both.select("host", "template", ((bad + prior * weight) / (known + weight)).alias("purity"))
+    own = marked.groupBy("host", "template").agg(F.sum("known").alias("known"), F.sum("bad").alias("bad")).where("known > 0")
+    own = saved(own, "labelled")
+    steps = own.withColumn("depth", F.explode(F.sequence(F.lit(0), F.size("template"))))
+    steps = steps.withColumn("node", F.slice("template", F.lit(1), F.col("depth")))
+    nodes = steps.groupBy("host", "depth", "node").agg(F.sum("known").alias("known"), F.sum("bad").alias("bad"))
+    nodes = saved(nodes.withColumn("up", F.slice("node", F.lit(1), F.greatest(F.lit(0), F.col("depth") - 1))), "nodes")
+    together = nodes.where("depth > 0").groupBy("host", "depth", "up").agg(F.sum("known").alias("all_known"), F.sum("bad").alias("all_bad"))
+    p, q = F.col("all_bad") / F.col("all_known"), F.col("bad") / F.col("known")
+    alike = F.abs(p - q) <= F.lit(z) * F.sqrt(p * (1 - p) / F.col("known"))
+    judged = saved(nodes.join(together, ["host", "depth", "up"], "left").withColumn("alike", F.coalesce(alike, F.lit(False))), "judged")
+    merged = judged.where("alike").groupBy("host", "depth", "up").agg(F.sum("known").alias("their_known"), F.sum("bad").alias("their_bad"))
+    level = judged.join(merged, ["host", "depth", "up"], "left").select("host", "depth", "node", F.when(F.col("alike"), F.col("their_known")).otherwise(F.col("known")).alias("k"), F.when(F.col("alike"), F.col("their_bad")).otherwise(F.col("bad")).alias("b"))
+    chain = steps.select("host", "template", "depth", "node").join(level, ["host", "depth", "node"]).groupBy("host", "template").agg(F.array_sort(F.collect_list(F.struct("depth", "k", "b"))).alias("down"))
+    drawn = F.aggregate("down", F.lit(float(prior)), lambda s, x: (x["b"] + s * weight) / (x["k"] + weight))
+    return chain.select("host", "template", drawn.alias("purity"))
 
 
 def judge(pages: DataFrame, rules=RULES, labels: DataFrame | None = None, threshold: float = 0.8) -> DataFrame:
     """One row for each row of ``pages`` (page_id, url): page_id, host, path, rule, verdict.
 
-    ``labels`` (page_id, bad 0 or 1) adds to what the rules teach. A url that no rule fits is
-    blocked if the purity of its template is at least ``threshold``, else allowed; a host without
-    labelled addresses allows all. Null urls and those without ``://`` have an empty host and
-    path and are allowed. Repeated rows and null ids are judged like others; further columns
-    are ignored; an empty table gives no rows.
+    ``labels`` (page_id, bad 0 or 1) adds to what the rules teach; of several for a page the greater
+    counts. A url that no rule fits is blocked if the purity of its template is at least
+    ``threshold``, else allowed, as is one whose template has no labelled address. Null and empty urls
+    and those without ``://`` have an empty host and path and are allowed. Very long urls are read whole:
+    what lies below ``DEPTH`` segments is one segment. Of rules that are equally long the later one of
+    ``rules`` decides. Repeated rows and null ids are judged like others; further columns are ignored; an
+    empty table gives no rows.
     """
     host, path = split_url(F.col("url"))
     rows = pages.select("page_id", host.alias("host"), path.alias("path"))

@@ -16,34 +16,43 @@ def brute(pages, labels=None, threshold=0.8):
         segs = []
         for s in [s for s in path.split("/") if s]:
             segs.append("*n" if re.fullmatch(r"[0-9]+(\.[A-Za-z0-9_]{1,5})?", s) else "*d" if re.fullmatch(r"[0-9]{4}-[0-9]{1,2}(-[0-9]{1,2})?", s) else "*h" if re.fullmatch(r"(?=.*[0-9])[0-9a-fA-F-]{8,}", s) else s)
-        segs = tuple(segs if len(segs) <= 8 else [*segs[:8], "*"])
+        segs = tuple(segs if len(segs) <= 8 else [*segs[:8], "/".join(segs[8:])])
         bad = (labels or {}).get(i, None if best is None else int(best[0] == "block"))
         rows.append((i, host, path, best, segs, bad))
-    places = {}
-    for _, h, _, _, segs, _ in rows:
-        if h:
-            for d, s in enumerate(segs):
-                places.setdefault((h, len(segs), d), []).append(s)
-    wild = {k for k, v in places.items() if len(set(v)) > 20 and len(set(v)) > len(v) * 0.1}
-    shape = lambda h, segs: tuple("*" if (h, len(segs), d) in wild else s for d, s in enumerate(segs))
-    own, family = {}, {}
-    for _, h, _, _, segs, bad in rows:
-        if h:
-            t = shape(h, segs)
-            for table, k in ((own, (h, t)), (family, (h, len(t), t[1:]))):
-                x = table.setdefault(k, [0, 0])
-                x[0] += bad is not None
-                x[1] += bad or 0
+    places = {(k, r[1]): () for k, r in enumerate(rows) if r[1]}  # row -> template so far
+    for level in range(9):
+        below = {}
+        for (k, h), t in places.items():
+            if len(rows[k][4]) > level:
+                below.setdefault((h, t), []).append(rows[k][4][level])
+        wild = {b for b, v in below.items() if len(set(v)) > 20 and len(set(v)) > len(v) * 0.1}
+        places = {(k, h): (*t, "*" if (h, t) in wild else rows[k][4][level]) if len(rows[k][4]) > level else t for (k, h), t in places.items()}
+    stats = {}
+    for (k, h), t in places.items():
+        if rows[k][5] is not None:
+            for d in range(len(t) + 1):
+                x = stats.setdefault((h, t[:d]), [0, 0])
+                x[0] += 1
+                x[1] += rows[k][5]
+    group = {}
+    for (h, t), (known, hits) in stats.items():
+        if t:
+            sisters = [v for (g, u), v in stats.items() if g == h and len(u) == len(t) and u[:-1] == t[:-1]]
+            p = sum(b for _, b in sisters) / sum(a for a, _ in sisters)
+            alike = [(a, b) for a, b in sisters if abs(p - b / a) <= 1.96 * (p * (1 - p) / a) ** 0.5]
+            if (known, hits) in alike:
+                known, hits = sum(a for a, _ in alike), sum(b for _, b in alike)
+        group[h, t] = known, hits
+    own = {(h, places[k, h]) for (k, h) in places if rows[k][5] is not None}
     out = []
-    for i, h, path, best, segs, _ in rows:
+    for k, (i, h, path, best, segs, _) in enumerate(rows):
         verdict = best[0] if best else "allow"
-        if not best and h:
-            t = shape(h, segs)
-            known, hits = own[h, t]
-            a, b = family[h, len(t), t[1:]]
-            if known and abs(b / a - hits / known) <= 1.96 * max(b / a * (1 - b / a) / known, 0) ** 0.5:
-                known, hits = a, b
-            verdict = "block" if (hits + 1) / (known + 2) >= threshold else "allow"
+        if not best and h and (h, places[k, h]) in own:
+            t, share = places[k, h], 0.5
+            for d in range(len(t) + 1):
+                a, b = group[h, t[:d]]
+                share = (b + 2 * share) / (a + 2)
+            verdict = "block" if share >= threshold else "allow"
         out.append((str(i), h, path, best and best[1] + best[2], verdict))
     return sorted(out, key=str)
 
@@ -55,7 +64,8 @@ def test_matches_brute_force(spark):
     for i in range(1500):
         path = "/".join(["", rng.choice(["en", "de", "es", "fr", f"w{rng.randrange(9)}"]), rng.choice([str(rng.randrange(9999)), f"{rng.randrange(99)}.html", "2024-01-02", "deadbeef01", "page", f"t{rng.randrange(400)}"])])
         pages.append((i + 10, f"https://{rng.choice(hosts)}{path}{rng.choice(['', '?a=/en/', '#top', '/'])}"))
-    labels = {i: int("spam" in u and "/fr" in u or i % 50 == 0) for i, u in pages if i and i > 10 and rng.random() < 0.5}
+    pages += [(5000 + i, f"http://deep.info/a/{'b' if i % 3 else 'c'}/u{i}/{rng.choice(['x', 'y'])}" + "/z" * (i % 12)) for i in range(200)]
+    labels = {i: int("/y" in u or "spam" in u and "/fr" in u or i % 50 == 0) for i, u in pages if i and i > 10 and rng.random() < 0.5}
     df = spark.createDataFrame([(*p, "x") for p in pages], "page_id long, url string, host string")
     read = lambda d: sorted(((str(r.page_id), r.host, r.path, r.rule, r.verdict) for r in d.collect()), key=str)
     assert read(urlfilter.judge(df)) == brute(pages)
@@ -63,3 +73,22 @@ def test_matches_brute_force(spark):
     assert got == brute(pages, labels)
     assert any(r[3] is None and r[4] == "block" for r in got)
     assert urlfilter.judge(df.limit(0)).count() == 0
+
+
+def test_wildcards_belong_to_one_branch(spark):
+    """Many children below /user are one wildcard, the few below /news stay apart, though both lie at one depth."""
+    from pyspark.sql import functions as F
+
+    urls = [f"http://h/user/name{i}x/{'ads' if i % 2 else 'about'}" for i in range(100)] + [f"http://h/news/{s}" for s in ("sport", "art") for _ in range(30)]
+    host, path = urlfilter.split_url(F.col("url"))
+    rows = spark.createDataFrame([(u,) for u in urls], "url string").select(host.alias("host"), urlfilter.segments(path).alias("segs"), F.lit(0).alias("known"), F.lit(0).alias("bad"))
+    got = {tuple(r.template) for r in urlfilter.templates(rows).select("template").distinct().collect()}
+    assert got == {("user", "*", "ads"), ("user", "*", "about"), ("news", "sport"), ("news", "art")}
+
+
+def test_labels_below_a_wildcard_judge_pages_without_one(spark):
+    pages = [(i, f"http://h.info/user/name{i}x/{'ads' if i % 2 else 'about'}") for i in range(200)]
+    labels = [(i, i % 2) for i in range(60)]
+    got = urlfilter.judge(spark.createDataFrame(pages, "page_id long, url string"), labels=spark.createDataFrame(labels, "page_id long, bad int"))
+    verdicts = {r.page_id: r.verdict for r in got.collect()}
+    assert all(verdicts[i] == ("block" if i % 2 else "allow") for i, _ in pages)
