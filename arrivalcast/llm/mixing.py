@@ -10,7 +10,8 @@ document's training position. Rows are then range-sorted by position.
 
 Running sums over a source use hash buckets: sums by bucket, a running sum over the
 buckets, and a running sum inside each bucket, so a source with a third of all rows
-is spread over thousands of groups.
+is spread over thousands of groups. Rows that are the same throughout are counted
+before that and numbered after it, so they are one row in a bucket however many they are.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import saved
+from .shared import saved, unfolded
 
 WEIGHTS = (3.0, 1.0, 2.0)
 #: (time, relative weight) knots for each weight in turn: rising, falling, steady.
@@ -69,32 +70,33 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float
     return levels.withColumn("water", first).select("rank", "weight_no", "source", "source_size", F.least("most", F.col("weight") * F.coalesce("water", F.col("ratio"))).alias("target"))
 
 
-def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = SHARE, cap: float = CAP, seed: int = 42) -> DataFrame:
-    """One row for each row of ``docs`` (doc_id, text, source).
+def _marked(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``__id`` and ``__mark``, a hash of all columns."""
+    plain = [F.sort_array(F.map_entries(f.name)) if f.dataType.typeName() == "map" else F.col(f.name) for f in docs.schema]
+    return docs.withColumn("__id", F.col("doc_id").cast("long")).withColumn("__mark", F.xxhash64(*plain))
 
-    Returns doc_id, text_hash, key, size, source, source_size, target, copies, taken (copies x size) and
-    positions, the training time of each copy. Copies are whole, so a source's taken words are
-    within half its largest document of the target. Null text has size 0; a null source is a
-    source of its own and sorts last; rows that repeat a doc_id or have none share a place in the
-    order and are then told apart by size. A source without words has target 0 and gives its
-    rows no copies. An empty table gives no rows. Further columns are ignored.
-    """
+
+def _counted(docs: DataFrame, seed: int) -> tuple[DataFrame, int]:
+    """One row for all rows that are the same: doc_id, mark, source, size, key, bucket, alike (how many); and the most that are."""
+    lone = F.when(F.col("__id").isNull(), F.md5(F.coalesce(F.col("text"), F.lit(""))))
+    rows = _marked(docs).select(F.col("__id").alias("doc_id"), F.col("__mark").alias("mark"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"), lone.alias("lone"))
+    rows = rows.groupBy("doc_id", "mark", "source", "size", "lone").agg(F.count(F.lit(1)).alias("alike"))
+    key = F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("-"), "lone"))))
+    rows = saved(rows.withColumn("key", key).withColumn("bucket", F.substring("key", 1, DIGITS)).drop("lone"), "sizes")
+    return rows, rows.agg(F.max("alike")).first()[0] or 0
+
+
+def _placed(rows: DataFrame, largest: int, weights, schedules, share: float, cap: float) -> DataFrame:
+    """``plan`` for counted rows, with mark and alike."""
     if len(weights) != len(schedules):
         raise ValueError("each weight needs a schedule")
-    rows = docs.select(
-        F.col("doc_id").cast("long").alias("doc_id"),
-        F.col("source").cast("string").alias("source"),
-        word_count(F.col("text")).alias("size"),
-        F.xxhash64("text").alias("text_hash"),
-        F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("-")))).alias("key"),
-    )
-    rows = saved(rows.withColumn("bucket", F.substring("key", 1, DIGITS)), "sizes")
-    by_source = saved(targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), weights, share, cap), "targets")
-    dealt = rows.join(by_source.withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s"))).drop("s")
-    sums = dealt.groupBy("rank", "bucket").agg(F.sum("size").alias("n"))
+    by_source = saved(targets(rows.groupBy("source").agg(F.sum(F.col("size") * F.col("alike")).alias("source_size")), weights, share, cap), "targets")
+    dealt = rows.join(by_source.withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s"))).drop("s").withColumn("words", F.col("size") * F.col("alike"))
+    sums = dealt.groupBy("rank", "bucket").agg(F.sum("words").alias("n"))
     starts = saved(sums.withColumn("start", F.sum("n").over(Window.partitionBy("rank").orderBy("bucket")) - F.col("n")).select("rank", "bucket", "start"), "starts")
-    inside = Window.partitionBy("rank", "bucket").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    placed = dealt.withColumn("within", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(starts, ["rank", "bucket"]).withColumn("at", F.col("start") + F.col("within") + F.col("size") / 2)
+    inside = Window.partitionBy("rank", "bucket").orderBy("key", "doc_id", "size", "mark").rowsBetween(Window.unboundedPreceding, -1)
+    placed = dealt.withColumn("within", F.coalesce(F.sum("words").over(inside), F.lit(0))).join(starts, ["rank", "bucket"])
+    placed = unfolded(placed, "alike", largest).withColumn("at", F.col("start") + F.col("within") + F.col("i") * F.col("size") + F.col("size") / 2)
     passes = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0)
     placed = placed.withColumn("passes", passes).withColumn("copies", (F.col("passes") + F.when(F.col("at") <= F.col("target") - F.col("passes") * F.col("source_size"), 1).otherwise(0)).cast("int"))
     placed = placed.withColumn("copies", F.when(F.col("source_size") > 0, F.col("copies")).otherwise(0))
@@ -107,21 +109,45 @@ def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = S
             out = F.when(F.col("weight_no") == n, invert(schedule, u(k))).otherwise(out)
         return out
 
-    return placed.select("doc_id", "text_hash", "key", "size", "source", "source_size", "target", "copies", (F.col("size") * F.col("copies")).alias("taken"), F.transform(numbers, position).alias("positions"))
+    return placed.select("doc_id", "mark", "alike", "key", "size", "source", "source_size", "target", "copies", (F.col("size") * F.col("copies")).alias("taken"), F.transform(numbers, position).alias("positions"))
+
+
+def plan(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = SHARE, cap: float = CAP, seed: int = 42) -> DataFrame:
+    """One row for each row of ``docs`` (doc_id, text, source).
+
+    Returns doc_id, mark (a hash of the whole row), alike (rows that are the same), key, size, source,
+    source_size, target, copies, taken (copies x size) and positions, the training time of each copy.
+    Copies are whole, so a source's taken words are within half its largest document of the target.
+    Null and empty texts have size 0, very long ones are counted whole; a null source is a source of its
+    own and sorts last; rows that repeat a doc_id share a place in the order and are then told
+    apart by size and content, those without one are placed by their text. A source without words has
+    target 0 and gives its rows no copies. An empty table gives no rows. Further columns only tell rows
+    apart.
+    """
+    return _placed(*_counted(docs, seed), weights, schedules, share, cap)
 
 
-def mix(docs: DataFrame, **options) -> DataFrame:
+def mix(docs: DataFrame, weights=WEIGHTS, schedules=SCHEDULES, share: float = SHARE, cap: float = CAP, seed: int = 42) -> DataFrame:
     """The rows of ``docs`` as training takes them: each as often as ``plan`` says, sorted by position.
 
-    The columns are those of ``docs``. Rows that repeat a doc_id, or have none, are paired with their
-    places in the plan by a hash of the text, one by one.
+    The columns are those of ``docs``. Rows that are the same throughout are one row here that is taken
+    for all of them; no group of rows is numbered. Nulls, empty and long texts, ties and empty tables as in ``plan``.
     """
-    number = lambda key, then: F.row_number().over(Window.partitionBy(key).orderBy(then))
-    places = plan(docs, **options).withColumn("__nth", number("doc_id", "text_hash")).where("copies > 0")
-    copies = places.select(F.col("doc_id").alias("__own"), F.col("__nth").alias("__n"), F.explode("positions").alias("__position"))
-    rows = docs.withColumn("__id", F.col("doc_id").cast("long")).withColumn("__hash", F.xxhash64("text")).withColumn("__nth", number("__id", "__hash"))
-    both = rows.join(copies, F.col("__id").eqNullSafe(F.col("__own")) & (F.col("__nth") == F.col("__n")))
-    return both.orderBy("__position", "__id").select(*[docs[c] for c in docs.columns])
+    rows, largest = _counted(docs, seed)
+    places = _placed(rows, largest, weights, schedules, share, cap).where("copies > 0").select("doc_id", "mark", "alike", F.explode("positions").alias("__position"))
+    marked = _marked(docs)
+    if largest > 1:
+        places = saved(places, "places")
+    single = places.where("alike = 1").drop("alike").withColumnRenamed("doc_id", "__own")
+    both = marked.join(single, (marked["__mark"] == single["mark"]) & marked["__id"].eqNullSafe(single["__own"])).select(*[marked[c] for c in docs.columns], marked["__id"], "__position")
+    if largest > 1:
+        several = places.where("alike > 1").select(F.col("doc_id").alias("__own"), "mark", "__position")
+        keys = saved(rows.where("alike > 1").select(F.col("doc_id").alias("__own"), "mark"), "repeated")
+        found = marked.join(keys, (marked["__mark"] == keys["mark"]) & marked["__id"].eqNullSafe(keys["__own"]), "left_semi")
+        once = found.groupBy("__id", "__mark").agg(F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("__row"))
+        taken = once.join(several, (once["__mark"] == several["mark"]) & once["__id"].eqNullSafe(several["__own"]))
+        both = both.unionByName(taken.select(*[F.col("__row")[c].alias(c) for c in docs.columns], "__id", "__position"))
+    return both.orderBy("__position", "__id").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def shares(docs: DataFrame) -> DataFrame:
@@ -131,7 +157,7 @@ def shares(docs: DataFrame) -> DataFrame:
 
 SQL = """
 WITH rows AS (
-  SELECT doc_id, source, md5('42:' || coalesce(CAST(doc_id AS VARCHAR), '-')) AS key,
+  SELECT doc_id, source, md5('42:' || coalesce(CAST(doc_id AS VARCHAR), '-' || md5(coalesce(text, '')))) AS key,
          CAST(CASE WHEN coalesce(trim(regexp_replace(text, '[\\x20\\x09-\\x0D]+', ' ', 'g'), ' '), '') = '' THEN 0
               ELSE len(string_split(trim(regexp_replace(text, '[\\x20\\x09-\\x0D]+', ' ', 'g'), ' '), ' ')) END AS BIGINT) AS size
   FROM documents),

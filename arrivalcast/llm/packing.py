@@ -179,7 +179,7 @@ def by_hash(docs: DataFrame, shard_bytes: int) -> DataFrame:
         return rows.select(place(F.col("hash")), "doc_id", "text")
     hot = saved(sizes.where((F.col("bytes") > shard_bytes) & (F.col("n") > 1)).select("hash"), "hot")
     cold = rows.join(hot, "hash", "left_anti").select(place(F.col("hash")), "doc_id", "text")
-    again = unfolded(rows.join(hot, "hash", "left_semi").groupBy("hash", "doc_id", "text").agg(F.count(F.lit(1)).alias("n")), "n")
+    again = unfolded(rows.join(hot, "hash", "left_semi").groupBy("hash", "doc_id", "text").agg(F.count(F.lit(1)).alias("n")), "n", total.n)
     return cold.unionByName(again.select(place(F.xxhash64("hash", "i")), "doc_id", "text"))
 
 

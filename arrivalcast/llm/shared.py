@@ -45,12 +45,15 @@ def discard(df: DataFrame) -> None:
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
-def unfolded(df: DataFrame, count: str, most: int = 10_000) -> DataFrame:
-    """Each row ``count`` times, with ``i`` from 0; a row of more than ``most`` is dealt to many tasks in runs of that size."""
-    few = df.where(F.col(count) <= most).withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col(count) - 1)))
-    runs = df.where(F.col(count) > most).withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.col(count) - 1, F.lit(most).cast("long"))))
-    last = F.least(F.col(count), F.col("run") + most) - 1
-    many = runs.repartition("run").withColumn("i", F.explode(F.sequence(F.col("run"), last))).drop("run")
+def unfolded(df: DataFrame, count: str, largest: int, most: int = 10_000) -> DataFrame:
+    """Each row ``count`` (1 to ``largest``) times, with ``i`` from 0; a row of more than ``most`` is dealt to many tasks in runs of that size."""
+    number = lambda a, b: F.explode(F.sequence(a, b))
+    zero = F.lit(0).cast("long")
+    few = df.where(F.col(count) <= most).withColumn("i", number(zero, F.col(count) - 1))
+    if largest <= most:
+        return few
+    runs = df.where(F.col(count) > most).withColumn("run", F.explode(F.sequence(zero, F.col(count) - 1, F.lit(most).cast("long"))))
+    many = runs.repartition("run").withColumn("i", number(F.col("run"), F.least(F.col(count), F.col("run") + most) - 1)).drop("run")
     return few.unionByName(many)
 
 

@@ -62,3 +62,23 @@ def test_mix_keeps_columns_and_repeats(spark):
     odd = spark.createDataFrame([(None, "a b", "s"), (None, "a b", "s"), (None, None, "t"), (7, "c", "s"), (7, "d e f", "s"), (7, "c", "t")], "doc_id long, text string, source string")
     assert mixing.mix(odd).count() == sum(r.copies for r in mixing.plan(odd).collect())
     assert mixing.plan(docs.limit(0)).count() == 0 and mixing.mix(docs.limit(0)).count() == 0
+
+
+def test_rows_that_are_the_same_are_counted_and_dealt(spark):
+    """No window holds them one by one, yet each has its row and the mix takes as many as planned."""
+    from arrivalcast.llm.shared import unfolded
+
+    same = spark.range(25_000).selectExpr("cast(null as long) doc_id", "'a b c' text", "'s' source", "id % 2 extra")
+    other = spark.range(500).selectExpr("id doc_id", "repeat('x ', int(id % 40)) text", "concat('s', id % 3) source", "id extra")
+    docs = same.unionByName(other)
+    rows = mixing.plan(docs)
+    assert rows.count() == 25_500 and rows.where("doc_id is null").count() == 25_000
+    assert rows.where("doc_id is null").agg(F.max("alike")).first()[0] == 12_500
+    target, taken = rows.where("source = 's'").agg(F.first("target"), F.sum("taken")).first()
+    assert abs(target - taken) <= 1.5
+    want = rows.groupBy("doc_id").agg(F.sum("copies").alias("n")).where("n > 0")
+    got = mixing.mix(docs).groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    assert sorted(map(tuple, got.collect()), key=str) == sorted(map(tuple, want.collect()), key=str)
+    assert {r.extra for r in mixing.mix(docs).where("doc_id is null").select("extra").distinct().collect()} == {0, 1}
+    dealt = unfolded(spark.createDataFrame([("a", 7), ("b", 1), ("c", 3)], "k string, n long"), "n", 7, most=3).select("k", "i").collect()
+    assert sorted(map(tuple, dealt)) == [("a", i) for i in range(7)] + [("b", 0)] + [("c", i) for i in range(3)]
