@@ -1,9 +1,10 @@
 """On-line clustering of templates by the shape of their arrival rates, and its baselines.
 
 Features: (class_id, vec, first). Assignments: (class_id, cluster_id). Centers: (cluster_id, vec).
-Vectors are compared with the centers by a blocked matrix product against a broadcast
-matrix; only what no center takes, few rows in an epoch, is placed one after another on
-the driver, because there a new cluster can attract the next template.
+Vectors are compared by matrix products against blocks of bounded size that are
+broadcast one by one. Of what no center takes, a bounded batch is placed one template
+after another on the driver, because there a new cluster can attract the next one; the
+new centers are then broadcast and take what they can of the rest, until none is left.
 """
 
 from __future__ import annotations
@@ -14,10 +15,11 @@ from pyspark.sql import functions as F
 
 from ..functions.vectors import cosine, distance
 from ..sources.catalog import keep
+from .graph import components
 
 RHO = 0.8
-#: Center matrices above this size are joined in blocks instead of being broadcast.
-BROADCAST_BYTES = 512_000_000
+#: Most bytes of vectors in one block; of centers that are merged on the driver; of templates placed one by one.
+BLOCK_BYTES, DRIVER_BYTES, BATCH_BYTES = 64_000_000, 256_000_000, 32_000_000
 
 
 def centers(assigned: DataFrame, features: DataFrame) -> DataFrame:
@@ -74,121 +76,213 @@ class KdTree:
         return found
 
 
-def nearest(features: DataFrame, middle: DataFrame, index: str = "brute") -> DataFrame:
+def similarities(v: np.ndarray, c: np.ndarray, first: np.ndarray | None = None, feature: str = "arrival") -> np.ndarray:
+    """Similarity of each row of ``v``, from its position ``first`` on, to each row of ``c``."""
+    out = np.zeros((len(v), len(c)))
+    starts = np.zeros(len(v), int) if first is None else first
+    for f in np.unique(starts):
+        rows = starts == f
+        x, y = v[rows, f:], c[:, f:]
+        if feature == "logical":
+            d2 = (x**2).sum(1)[:, None] + (y**2).sum(1)[None] - 2 * x @ y.T
+            out[rows] = 1 / (1 + np.sqrt(np.maximum(0, d2)))
+        else:
+            norms = np.linalg.norm(x, axis=1)[:, None] * np.linalg.norm(y, axis=1)[None]
+            out[rows] = np.minimum(1.0, np.divide(x @ y.T, norms, out=np.zeros((len(x), len(y))), where=norms > 0))
+    return out
+
+
+def width(features: DataFrame) -> tuple[int, int]:
+    """Rows and length of the vectors."""
+    r = features.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("vec")).alias("d")).first()
+    return r.n, r.d or 0
+
+
+def blocks(table: DataFrame, key: str, most: int | None = None):
+    """(rows by key, matrix of their vectors) in pieces of about BLOCK_BYTES; any other columns come along in the rows."""
+    n, d = width(table)
+    many = -(-n * d * 8 * 3 // (2 * (most or BLOCK_BYTES)))
+    for b in range(max(1, many)):
+        own = table if many <= 1 else table.where(F.pmod(F.xxhash64(key), F.lit(many)) == b)
+        rows = own.orderBy(key).collect()
+        if rows:
+            yield rows, np.array([r.vec for r in rows], float)
+
+
+def against(features: DataFrame, others: DataFrame, key: str, schema: str, look, most: int | None = None) -> DataFrame | None:
+    """``look(pdf, vectors, rows, matrix)`` for all batches of ``features`` and all blocks of ``others``; None if there are no others."""
+    spark, out = features.sparkSession, None
+    for rows, matrix in blocks(others, key, most):
+        shared = spark.sparkContext.broadcast(([r.asDict() | {"vec": None} for r in rows], matrix))
+
+        def run(batches, shared=shared):
+            own, c = shared.value
+            for pdf in batches:
+                if len(pdf):
+                    yield look(pdf, np.array(pdf["vec"].tolist(), float), own, c)
+
+        part = features.mapInPandas(run, schema)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def nearest(features: DataFrame, middle: DataFrame, index: str = "brute", feature: str = "arrival", apart: bool = False) -> DataFrame:
     """(class_id, cluster_id, sim): the most similar center of each vector; ties to the smallest id.
 
-    ``brute``: blocked product; ``kdtree``: exact tree on unit vectors; ``join``: theta join
-    without a broadcast, for center tables beyond the limit.
+    ``brute``: matrix product; ``kdtree``: exact tree on unit vectors; ``join``: blocks so small that a
+    center table of any size is walked through. ``apart``: a class isn't its own center.
     """
-    rows = middle.orderBy("cluster_id").collect() if index != "join" else []
-    if index == "join" or sum(len(r.vec) * 8 for r in rows) > BROADCAST_BYTES:
-        pairs = features.crossJoin(middle.withColumnRenamed("vec", "c")).select("class_id", "cluster_id", cosine(F.col("vec"), F.col("c")).alias("sim"))
-        return pairs.withColumn("r", F.row_number().over(Window.partitionBy("class_id").orderBy(F.desc("sim"), "cluster_id"))).where("r = 1").drop("r")
-    ids = np.array([r.cluster_id for r in rows])
-    c = np.array([r.vec for r in rows], float).reshape(len(rows), -1)
-    norm = np.linalg.norm(c, axis=1, keepdims=True) if len(rows) else np.ones((0, 1))
-    unit = c / np.where(norm == 0, 1, norm)
-    tree = KdTree(unit) if index == "kdtree" and len(rows) else None
-    data = features.sparkSession.sparkContext.broadcast((ids, c, unit, tree))
-
-    def run(batches):
+    kind = features.schema["class_id"].dataType.simpleString()
+    schema = f"class_id {kind}, cluster_id long, sim double"
+
+    def look(pdf, v, rows, c):
         import pandas as pd
 
-        ids, c, unit, tree = data.value
-        for pdf in batches:
-            if not len(pdf) or not len(ids):
-                continue
-            v = np.array(pdf["vec"].tolist(), float)
-            first = pdf["first"].to_numpy(int) if "first" in pdf else np.zeros(len(pdf), int)
-            at, sim = [], []
-            for x, f in zip(v, first):
-                n = np.linalg.norm(x)
-                if tree is not None and not f and n:
-                    k = tree.nearest(x / n)
-                    s = min(1.0, float(unit[k] @ x) / n)
-                else:
-                    tails = c[:, f:]
-                    norms = np.linalg.norm(tails, axis=1) * np.linalg.norm(x[f:])
-                    sims = np.minimum(1.0, np.divide(tails @ x[f:], norms, out=np.zeros(len(ids)), where=norms > 0))
-                    k = int(np.argmax(np.round(sims, 12)))
-                    s = sims[k]
-                at.append(ids[k])
-                sim.append(float(s))
-            yield pd.DataFrame({"class_id": pdf["class_id"], "cluster_id": at, "sim": sim})
-
-    return features.mapInPandas(run, f"class_id {features.schema['class_id'].dataType.simpleString()}, cluster_id long, sim double")
+        ids = np.array([r["cluster_id"] for r in rows])
+        first = pdf["first"].to_numpy(int) if "first" in pdf else np.zeros(len(pdf), int)
+        if index == "kdtree" and feature == "arrival" and not first.any():
+            norm = np.linalg.norm(c, axis=1, keepdims=True)
+            tree = KdTree(c / np.where(norm == 0, 1, norm))
+            length = np.linalg.norm(v, axis=1, keepdims=True)
+            unit = v / np.where(length == 0, 1, length)
+            at = np.array([tree.nearest(x) if n else 0 for x, n in zip(unit, length[:, 0])])
+            sim = np.minimum(1.0, (tree.points[at] * unit).sum(1))
+        else:
+            sims = similarities(v, c, first, feature)
+            if apart:
+                sims[pdf["class_id"].to_numpy()[:, None] == ids[None]] = -1
+            at = np.argmax(np.round(sims, 12), axis=1)
+            sim = sims[np.arange(len(v)), at]
+        return pd.DataFrame({"class_id": pdf["class_id"], "cluster_id": ids[at], "sim": sim})
+
+    found = against(features, middle, "cluster_id", schema, look, width(middle)[1] * 16 + 1 if index == "join" else None)
+    if found is None:
+        return features.sparkSession.createDataFrame([], schema)
+    best = F.max(F.struct(F.round("sim", 12).alias("r"), (-F.col("cluster_id")).alias("c"), "sim"))
+    return found.groupBy("class_id").agg(best.alias("b")).select("class_id", (-F.col("b.c")).alias("cluster_id"), "b.sim")
 
 
 def place(rest: list, middles: dict[int, np.ndarray], rho: float, fresh: int, feature: str = "arrival") -> dict:
-    """One after another (``rest``: (class_id, vec, first) in order): best center above rho, else a new cluster."""
-    out, members = {}, {k: [1e9, v * 1e9] for k, v in middles.items()}
+    """One after another (``rest``: (class_id, vec, first) in order): best center above rho, else a new cluster.
+
+    Centers of new clusters move with their members; those given stay as they are.
+    """
+    out, ids = {}, sorted(middles)
+    if not rest:
+        return out
+    size = len(rest[0][1])
+    c = np.zeros((len(ids) + len(rest), size))
+    for k, i in enumerate(ids):
+        c[k] = middles[i]
+    given, many = len(ids), np.zeros(len(c))
     for name, vec, first in rest:
-        best = max(((similarity(vec, v, first, feature), -k) for k, v in middles.items()), default=(-1, 0))
-        if best[0] > rho:
-            k = -best[1]
-        else:
-            k, fresh = fresh, fresh + 1
-            members[k] = [0.0, np.zeros(len(vec))]
-        out[name] = k
-        if members[k][0] < 1e9:
-            members[k] = [members[k][0] + 1, members[k][1] + vec]
-            middles[k] = members[k][1] / members[k][0]
+        sims = np.round(similarities(vec[None], c[: len(ids)], np.array([first]), feature)[0], 12) if ids else np.zeros(0)
+        k = int(np.argmax(sims)) if len(sims) and sims.max() > rho else len(ids)
+        if k == len(ids):
+            ids.append(fresh)
+            fresh += 1
+        out[name] = ids[k]
+        if k >= given:
+            many[k] += 1
+            c[k] += (vec - c[k]) / many[k]
+            middles[ids[k]] = c[k].copy()
     return out
 
 
 def merges(middles: dict[int, np.ndarray], sizes: dict[int, int], rho: float, feature: str = "arrival") -> dict[int, int]:
-    """Greedy: the most similar pair of centers above rho becomes one, with the smaller id, until none is left."""
-    middles, sizes, into = dict(middles), dict(sizes), {}
-    while len(middles) > 1:
-        ids = sorted(middles)
-        found = max(((similarity(middles[a], middles[b], 0, feature), -a, -b) for i, a in enumerate(ids) for b in ids[i + 1 :]), default=(-1, 0, 0))
-        if found[0] <= rho:
+    """Greedy: the most similar pair of centers above rho becomes one, with the smaller id, until none is left.
+
+    All similarities are computed once; a merge only renews those of the center that it moves.
+    """
+    ids = sorted(middles)
+    into: dict[int, int] = {}
+    if len(ids) < 2:
+        return into
+    c, n = np.array([middles[i] for i in ids], float), np.array([sizes[i] for i in ids], float)
+    sims = np.round(similarities(c, c, None, feature), 12)
+    sims[np.tril_indices(len(ids))] = -1.0  # a pair stands at (smaller, greater)
+    row_best = sims.max(1)
+    while True:
+        a = int(np.argmax(row_best))
+        if row_best[a] <= rho:
             break
-        a, b = -found[1], -found[2]
-        n = sizes[a] + sizes[b]
-        middles[a] = (middles[a] * sizes[a] + middles[b] * sizes[b]) / n
-        sizes[a] = n
-        into[b] = a
-        del middles[b]
+        b = int(np.argmax(sims[a]))
+        c[a] = (c[a] * n[a] + c[b] * n[b]) / (n[a] + n[b])
+        n[a] += n[b]
+        into[ids[b]] = ids[a]
+        sims[b, :] = sims[:, b] = -1.0
+        fresh = np.round(similarities(c[[a]], c, None, feature)[0], 12)
+        gone = np.array([i in into for i in ids])
+        fresh[gone] = -1.0
+        sims[a, a + 1 :], sims[:a, a] = fresh[a + 1 :], fresh[:a]
+        row_best = np.where(gone, -1.0, sims.max(1))
     final = lambda k: final(into[k]) if k in into else k
     return {k: final(k) for k in into}
 
 
-def epoch(previous: DataFrame | None, features: DataFrame, rho: float = RHO, feature: str = "arrival", index: str = "brute") -> DataFrame:
+def merge_far(assigned: DataFrame, rows: DataFrame, rho: float, feature: str) -> DataFrame:
+    """Merging where the centers don't fit on the driver: in rounds, every two that are each other's most similar above rho."""
+    while True:
+        middle = keep(centers(assigned, rows), "centers")
+        best = keep(nearest(middle.select(F.col("cluster_id").alias("class_id"), "vec"), middle, "brute", feature, True).where(F.col("sim") > rho), "best")
+        mutual = best.join(best.select(F.col("class_id").alias("cluster_id"), F.col("cluster_id").alias("back")), "cluster_id").where((F.col("class_id") == F.col("back")) & (F.col("class_id") < F.col("cluster_id")))
+        moved = keep(mutual.select("cluster_id", F.col("class_id").alias("target")), "moved")
+        if moved.isEmpty():
+            return assigned
+        assigned = keep(assigned.join(moved, "cluster_id", "left").select("class_id", F.coalesce("target", "cluster_id").alias("cluster_id")), "merged")
+
+
+def epoch(previous: DataFrame | None, features: DataFrame, rho: float = RHO, feature: str = "arrival", index: str = "brute", batch: int | None = None) -> DataFrame:
     """Assignments (class_id, cluster_id) after one period: evict and place, then merge.
 
-    ``features`` may carry ``volume``: unplaced templates are taken by volume, then id. Members at
-    or below rho from their own center are placed anew once; what that moves waits for the next
+    ``features`` may carry ``volume``: unplaced templates are taken by volume, then id, ``batch`` at a time
+    (as many as BATCH_BYTES hold); what the new centers of a batch don't take waits for the next. Members
+    at or below rho from their own center are placed anew once; what that moves waits for the next
     period. Retired templates are those that ``features`` no longer has.
     """
     spark = features.sparkSession
     kind = features.schema["class_id"].dataType.simpleString()
     volume = F.col("volume") if "volume" in features.columns else F.lit(0)
-    rows = features.withColumn("volume", volume)
+    rows = keep(features.select("class_id", "vec", F.col("first") if "first" in features.columns else F.lit(0).alias("first"), volume.alias("volume")), "rows")
+    count, size = width(rows)
+    batch = batch or max(1, min(1024, BATCH_BYTES // (8 * max(1, size))))
+    parts, rest, fresh = [], rows, 1
     if previous is not None and not previous.isEmpty():
-        known = previous.join(rows.select("class_id"), "class_id", "left_semi")
+        known = keep(previous.join(rows.select("class_id"), "class_id", "left_semi"), "known")
         middle = keep(centers(known, rows), "centers")
         own = known.join(rows, "class_id").join(middle.withColumnRenamed("vec", "c"), "cluster_id")
         sim = cosine(F.col("vec"), F.col("c")) if feature == "arrival" else 1 / (1 + distance(F.col("vec"), F.col("c")))
         stay = keep(own.where(sim > rho).select("class_id", "cluster_id"), "stay")
         loose = keep(rows.join(stay, "class_id", "left_anti"), "loose")
-        if feature == "arrival":
-            near = keep(nearest(loose, middle, index).where(F.col("sim") > rho).select("class_id", "cluster_id"), "near")
-        else:
-            near = stay.limit(0)
-        placed = stay.unionByName(near)
-        rest = loose.join(near, "class_id", "left_anti")
-        middles = {r.cluster_id: np.array(r.vec, float) for r in middle.collect()}
+        near = keep(nearest(loose, middle, index, feature).where(F.col("sim") > rho).select("class_id", "cluster_id"), "near")
+        parts, rest = [stay, near], keep(loose.join(near, "class_id", "left_anti"), "rest")
         fresh = (previous.agg(F.max("cluster_id")).first()[0] or 0) + 1
-    else:
-        placed, rest, middles, fresh = None, rows, {}, 1
-    waiting = [(r.class_id, np.array(r.vec, float), r["first"]) for r in rest.orderBy(F.desc("volume"), "class_id").select("class_id", "vec", "first").collect()]
-    made = place(waiting, middles, rho, fresh, feature)
-    new = spark.createDataFrame(list(made.items()), f"class_id {kind}, cluster_id long")
-    assigned = keep(new if placed is None else placed.unionByName(new), "placed")
+    while True:
+        waiting = [(r.class_id, np.array(r.vec, float), r["first"]) for r in rest.orderBy(F.desc("volume"), "class_id").select("class_id", "vec", "first").limit(batch).collect()]
+        middles: dict[int, np.ndarray] = {}
+        made = place(waiting, middles, rho, fresh, feature)
+        placed = spark.createDataFrame(list(made.items()), f"class_id {kind}, cluster_id long")
+        parts.append(placed)
+        if len(waiting) < batch:
+            break
+        fresh = max(made.values()) + 1
+        rest = keep(rest.join(placed, "class_id", "left_anti"), "rest")
+        new = spark.createDataFrame([(k, v.tolist()) for k, v in middles.items()], "cluster_id long, vec array<double>")
+        taken = keep(nearest(rest, new, index, feature).where(F.col("sim") > rho).select("class_id", "cluster_id"), "taken")
+        parts.append(taken)
+        rest = keep(rest.join(taken, "class_id", "left_anti"), "rest")
+    assigned = parts[0]
+    for part in parts[1:]:
+        assigned = assigned.unionByName(part)
+    assigned = keep(assigned, "placed")
+    clusters = assigned.select("cluster_id").distinct().count()
+    if clusters * size * 8 > DRIVER_BYTES:
+        return merge_far(assigned, rows, rho, feature)
     now = {r.cluster_id: np.array(r.vec, float) for r in centers(assigned, rows).collect()}
     sizes = {r.cluster_id: r["count"] for r in assigned.groupBy("cluster_id").count().collect()}
     into = merges(now, sizes, rho, feature)
+    if not into:
+        return assigned
     moved = spark.createDataFrame(list(into.items()), "cluster_id long, target long")
     return keep(assigned.join(F.broadcast(moved), "cluster_id", "left").select("class_id", F.coalesce("target", "cluster_id").alias("cluster_id")), "epoch")
 
@@ -249,22 +343,95 @@ def changed(before: DataFrame, after: DataFrame) -> DataFrame:
     return both.where(~F.col("old").eqNullSafe(F.col("new")))
 
 
-def dbscan(features: DataFrame, eps_sim: float = RHO, min_pts: int = 2, rounds: int = 30) -> DataFrame:
-    """Baseline (class_id, label): clusters of core objects and what lies near one; label null for outliers."""
-    a, b = features.select("class_id", "vec"), features.select(F.col("class_id").alias("other"), F.col("vec").alias("w"))
-    near = keep(a.crossJoin(b).where(cosine(F.col("vec"), F.col("w")) > eps_sim).select("class_id", "other"), "near")
-    core = keep(near.groupBy("class_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_pts).select("class_id"), "core")
-    edges = keep(near.join(core, "class_id", "left_semi").join(core.withColumnRenamed("class_id", "other"), "other", "left_semi").select("class_id", "other"), "edges")
-    labels = keep(core.withColumn("label", F.col("class_id")), "labels")
-    for _ in range(rounds):
-        spread = edges.join(labels.withColumnRenamed("class_id", "other"), "other").groupBy("class_id").agg(F.min("label").alias("label"))
-        after = keep(spread, "labels")
-        same = after.join(labels.withColumnRenamed("label", "was"), "class_id").where("label <> was").isEmpty()
-        labels = after
-        if same:
-            break
-    reach = near.join(labels.withColumnRenamed("class_id", "other"), "other").groupBy("class_id").agg(F.min("label").alias("label"))
-    return features.select("class_id").join(reach, "class_id", "left")
+def _near_counts(rows: DataFrame, others: DataFrame, eps_sim: float) -> DataFrame:
+    """(class_id, n): how many of ``others`` are nearer than the threshold."""
+    kind = rows.schema["class_id"].dataType.simpleString()
+
+    def look(pdf, v, own, c):
+        import pandas as pd
+
+        return pd.DataFrame({"class_id": pdf["class_id"], "n": (similarities(v, c) > eps_sim).sum(1)})
+
+    found = against(rows, others, "class_id", f"class_id {kind}, n long", look)
+    zero = rows.select("class_id", F.lit(0).cast("long").alias("n"))
+    return (zero if found is None else found.unionByName(zero)).groupBy("class_id").agg(F.sum("n").alias("n"))
+
+
+def _near_labels(rows: DataFrame, cores: DataFrame, eps_sim: float, other: bool) -> DataFrame | None:
+    """(class_id, label): the smallest label of the cores near a row; if ``other``, of those with another label than its own."""
+    kind = rows.schema["class_id"].dataType.simpleString()
+
+    def look(pdf, v, own, c):
+        import pandas as pd
+
+        labels = np.array([r["label"] for r in own])
+        order = np.argsort(labels, kind="stable")
+        near = (similarities(v, c) > eps_sim)[:, order]
+        if other:
+            near &= pdf["label"].to_numpy()[:, None] != labels[order][None]
+        some = near.any(1)
+        return pd.DataFrame({"class_id": pdf["class_id"][some], "label": labels[order][np.argmax(near, axis=1)][some]})
+
+    found = against(rows, cores, "class_id", f"class_id {kind}, label {kind}", look)
+    return None if found is None else found.groupBy("class_id").agg(F.min("label").alias("label"))
+
+
+def _linked(cores: DataFrame, seeds: DataFrame | None, eps_sim: float) -> DataFrame:
+    """``cores`` (class_id, vec, label) with one label for all that are near each other, however long the chain.
+
+    Each round joins every row to the smallest other label near it and contracts what that links, so labels at
+    least halve where links are left. ``seeds``: the only rows whose links are new.
+    """
+    while True:
+        rows = cores if seeds is None else cores.join(seeds, "class_id", "left_semi")
+        found = _near_labels(rows, cores, eps_sim, True)
+        if found is None:
+            return cores
+        edges = keep(rows.select("class_id", F.col("label").alias("src")).join(found.withColumnRenamed("label", "dst"), "class_id").select("src", "dst").distinct(), "edges")
+        if edges.isEmpty():
+            return cores
+        roots = components(edges).select(F.col("node").alias("label"), "root")
+        cores = keep(cores.join(roots, "label", "left").select("class_id", "vec", F.coalesce("root", "label").alias("label")), "cores")
+
+
+def _labelled(state: DataFrame, cores: DataFrame, eps_sim: float) -> DataFrame:
+    """``state`` (class_id, vec, n) with the label of a core or of the smallest-labelled core near by, null for outliers."""
+    around = state.join(cores, "class_id", "left_anti")
+    found = _near_labels(around, cores, eps_sim, False)
+    labels = cores.select("class_id", "label") if found is None else cores.select("class_id", "label").unionByName(found)
+    return keep(state.join(labels, "class_id", "left").select("class_id", "vec", "n", "label"), "labels")
+
+
+def dbscan(features: DataFrame, eps_sim: float = RHO, min_pts: int = 2) -> DataFrame:
+    """Baseline (class_id, vec, n, label): clusters of core objects and what lies near one; label null for outliers.
+
+    ``n``: objects nearer than the threshold, itself included; no table of near pairs is made.
+    """
+    rows = keep(features.select("class_id", "vec"), "rows")
+    state = keep(rows.join(_near_counts(rows, rows, eps_sim), "class_id"), "counts")
+    cores = keep(state.where(F.col("n") >= min_pts).select("class_id", "vec", F.col("class_id").alias("label")), "cores")
+    return _labelled(state, _linked(cores, None, eps_sim), eps_sim)
+
+
+def dbscan_insert(state: DataFrame, fresh: DataFrame, eps_sim: float = RHO, min_pts: int = 2) -> DataFrame:
+    """On-line DBSCAN: ``state`` as ``dbscan`` gives it, after ``fresh`` (class_id, vec) has come.
+
+    Only links of objects that became cores are sought; they may join clusters that were apart.
+    """
+    new = keep(fresh.select("class_id", "vec").join(state, "class_id", "left_anti"), "fresh")
+    old = state.select("class_id", "vec", "n")
+    every = keep(old.select("class_id", "vec").unionByName(new), "every")
+    more = old.join(_near_counts(old, new, eps_sim).withColumnRenamed("n", "m"), "class_id").select("class_id", "vec", (F.col("n") + F.col("m")).alias("n"))
+    now = keep(more.unionByName(new.join(_near_counts(new, every, eps_sim), "class_id")), "counts")
+    was = state.where(F.col("n") >= min_pts).select("class_id", "label")
+    cores = now.where(F.col("n") >= min_pts).join(was, "class_id", "left")
+    seeds = keep(cores.where("label is null").select("class_id"), "seeds")
+    cores = keep(cores.select("class_id", "vec", F.coalesce("label", "class_id").alias("label")), "cores")
+    linked = _linked(cores, seeds, eps_sim)
+    # the smallest member names a cluster, also where a new one is smaller than all before
+    names = linked.groupBy("label").agg(F.min("class_id").alias("name"))
+    named = keep(linked.join(names, "label").select("class_id", "vec", F.col("name").alias("label")), "named")
+    return _labelled(now, named, eps_sim)
 
 
 def kmeans(features: DataFrame, k: int, seed: int = 42) -> DataFrame:

@@ -247,7 +247,7 @@ def cl_dbscan_core(spark, d):
 
 @query()
 def cl_dbscan(spark, d):
-    return cluster.dbscan(class_features(spark, d), cluster.RHO, 4)
+    return cluster.dbscan(class_features(spark, d), cluster.RHO, 4).select("class_id", "label")
 
 
 @query()

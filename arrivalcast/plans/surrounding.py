@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import Window
@@ -11,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import templating as T
 from ..functions.udfs import Tokens, log_mse_udaf, register, template_exact
 from ..sources import tables
+from ..sources.catalog import shared_folder
 from ..sources.tables import read
 from ..streaming import ingest
 from .registry import NUMBER_SQL, START, func_series, log, log_of, query, templates_of
@@ -20,7 +20,7 @@ LOG = log_of()
 
 def scratch(spark, name: str) -> str:
     """A new folder in the shared place."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/arrivalcast-shared").rstrip("/") + f"/{name}-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 NAMES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")

@@ -22,10 +22,11 @@ def cl_logical(spark, d):
 
 @query()
 def cl_dbscan_incremental(spark, d):
-    """DBSCAN after new templates arrive: the labels before and after."""
+    """On-line DBSCAN: the labels before and after a sixth of the templates arrives."""
     f = cluster.keep(class_features(spark, d), "features")
-    before = cluster.dbscan(f.where("class_id % 6 < 5"), cluster.RHO, 4).withColumnRenamed("label", "old")
-    return before.join(cluster.dbscan(f, cluster.RHO, 4), "class_id", "full")
+    before = cluster.dbscan(f.where("class_id % 6 < 5"), cluster.RHO, 4)
+    after = cluster.dbscan_insert(before, f.where("class_id % 6 = 5"), cluster.RHO, 4)
+    return before.select("class_id", F.col("label").alias("old")).join(after.select("class_id", "label"), "class_id", "full")
 
 
 @query()

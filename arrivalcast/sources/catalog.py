@@ -5,12 +5,21 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """``spark.checkpoint.dir``; where that is unset, a temporary folder in a session on one machine and an error on a cluster."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        folder = f"file://{tempfile.gettempdir()}/arrivalcast-shared"
+    return folder.rstrip("/")
 
 
 def keep(df: DataFrame, name: str) -> DataFrame:
     """``df`` written once and read again: cuts lineage and survives lost executors."""
-    folder = df.sparkSession.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/arrivalcast-shared"
-    path = f"{folder.rstrip('/')}/catalog-{name}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(df.sparkSession)}/catalog-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

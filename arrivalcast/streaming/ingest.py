@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import templating as T
+from ..sources.catalog import shared_folder
 
 
 def log_stream(spark: SparkSession, folder: str, schema: str = "query_id long, minute long, func string, shape int, sql_text string", per_trigger: int = 1) -> DataFrame:
@@ -41,7 +41,7 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     The table and its checkpoint lie in the shared folder.
     """
     spark = stream.sparkSession
-    base = (spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/arrivalcast-shared").rstrip("/") + f"/stream-{uuid.uuid4().hex}"
+    base = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     schema = stream.schema
 
     def add(batch: DataFrame, number: int) -> None:

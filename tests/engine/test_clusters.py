@@ -105,3 +105,102 @@ def test_volumes_and_pruning(spark):
     assert [(r.cluster_id, r.volume, r["rank"]) for r in ranked.orderBy("rank").collect()] == [(1, 80, 1), (2, 17, 2), (3, 3, 3)]
     assert {r.cluster_id for r in cluster.prune(ranked).collect()} == {1, 2}
     assert {r.cluster_id for r in cluster.prune(ranked, 1).collect()} == {1}
+
+
+def plain_labels(v, eps, min_pts):
+    """DBSCAN by its definition: class -> smallest core of its cluster, the smallest such for what lies near several, None for outliers."""
+    near = {i: [j for j in v if cluster.similarity(v[i], v[j]) > eps] for i in v}
+    core = {i for i in v if len(near[i]) >= min_pts}
+    label = {}
+    for i in sorted(core):
+        if i not in label:
+            todo = [i]
+            while todo:
+                k = todo.pop()
+                if k not in label:
+                    label[k] = i
+                    todo += [j for j in near[k] if j in core]
+    return {i: label[i] if i in core else min((label[j] for j in near[i] if j in core), default=None) for i in v}
+
+
+def fan(n, step=0.12):
+    """Vectors in a plane, each near only its neighbours: one long chain."""
+    return {i: np.array([np.cos(step * k), np.sin(step * k)]) for i, k in enumerate(np.random.default_rng(1).permutation(n))}
+
+
+def test_dbscan_follows_long_chains(spark, monkeypatch):
+    v = {i: x for i, x in fan(13).items()}
+    # 60 steps need more than two dimensions: chain them through ever new coordinates
+    size, chain = 80, {}
+    for k in range(60):
+        x = np.zeros(size)
+        x[k : k + 6] = 1.0
+        chain[(k * 37) % 60] = x
+    for data, eps in ((v, 0.99), (chain, 0.8)):
+        got = {r.class_id: r.label for r in cluster.dbscan(feats(spark, data), eps, 2).collect()}
+        assert got == plain_labels(data, eps, 2)
+    assert set(plain_labels(chain, 0.8, 2).values()) == {0}
+    monkeypatch.setattr(cluster, "BLOCK_BYTES", 10_000)  # several blocks
+    assert {r.class_id: r.label for r in cluster.dbscan(feats(spark, chain), 0.8, 2).collect()} == plain_labels(chain, 0.8, 2)
+
+
+def test_online_dbscan_equals_the_batch(spark):
+    rng = np.random.default_rng(12)
+    v = {int(i): np.abs(rng.normal(0, 1, 5)) + 0.01 for i in rng.permutation(60)}
+    ids = list(v)
+    first, more, last = ids[:30], ids[30:45], ids[45:]
+    state = cluster.dbscan(feats(spark, {i: v[i] for i in first}), 0.95, 4)
+    for fresh in (more, last):
+        state = cluster.dbscan_insert(state, feats(spark, {i: v[i] for i in fresh}), 0.95, 4)
+    want = plain_labels(v, 0.95, 4)
+    assert {r.class_id: r.label for r in state.collect()} == want and len(set(want.values())) > 2
+
+
+def test_batches_equal_the_plain_version(spark):
+    rng = np.random.default_rng(14)
+    v = planted(rng, 9, 5, 40)
+    volume = {i: float(rng.integers(1, 50)) for i in v}
+    got = {r.class_id: r.cluster_id for r in cluster.epoch(None, feats(spark, v, volume), 0.8, batch=4).collect()}
+    rest, fresh, want = sorted(v, key=lambda i: (-volume[i], i)), 1, {}
+    while rest:
+        middles = {}
+        made = cluster.place([(i, v[i], 0) for i in rest[:4]], middles, 0.8, fresh)
+        want |= made
+        fresh = max(made.values()) + 1
+        left = []
+        for i in rest[4:]:
+            best = max((round(cluster.similarity(v[i], c), 12), -k) for k, c in middles.items())
+            if best[0] > 0.8:
+                want[i] = -best[1]
+            else:
+                left.append(i)
+        rest = left
+    sizes = {k: list(want.values()).count(k) for k in set(want.values())}
+    into = cluster.merges({k: np.mean([v[i] for i in v if want[i] == k], axis=0) for k in sizes}, sizes, 0.8)
+    assert got == {i: into.get(k, k) for i, k in want.items()} and len(set(got.values())) == 9
+
+
+def test_merging_is_the_greedy_rule(spark):
+    rng = np.random.default_rng(15)
+    for _ in range(15):
+        middles = {int(k): np.abs(rng.normal(0, 1, 4)) for k in rng.permutation(30)[:14]}
+        sizes = {k: int(rng.integers(1, 9)) for k in middles}
+        m, n, into = dict(middles), dict(sizes), {}
+        while True:
+            pairs = [(round(cluster.similarity(m[a], m[b]), 12), -a, -b) for a in m for b in m if a < b]
+            best = max(pairs, default=(-1, 0, 0))
+            if best[0] <= 0.9:
+                break
+            a, b = -best[1], -best[2]
+            m[a] = (m[a] * n[a] + m[b] * n[b]) / (n[a] + n[b])
+            n[a] += n[b]
+            into[b] = a
+            del m[b]
+        top = lambda k: top(into[k]) if k in into else k  # noqa: E731, B023
+        assert cluster.merges(middles, sizes, 0.9) == {k: top(k) for k in into}
+
+
+def test_merging_without_the_driver(spark, monkeypatch):
+    v = planted(np.random.default_rng(3))
+    monkeypatch.setattr(cluster, "DRIVER_BYTES", 1)
+    assert groups(cluster.epoch(None, feats(spark, v))) == [[g * 6 + k for k in range(6)] for g in range(4)]
