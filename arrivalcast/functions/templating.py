@@ -22,8 +22,25 @@ CONSTANTS = (
 SPACING = ((r"\s+", " "), (r" ?([(),;=<>]) ?", r"\1"), (r"[; ]+$", ""), (r"^ +", ""))
 LISTS = ((r"\bin\(\?(,\?)*\)", "in(?)"),)
 BATCHES = ((r"(\bvalues)(\(\?(,\?)*\))(,\(\?(,\?)*\))+", r"\1\2"),)
+#: A comparison without brackets of its own but those of an IN list, and several joined by one word.
+ATOM = r"[a-z0-9_.]+(?: not)?(?:[=<>]+[a-z0-9_.?]+| like \?| between \? and \?| ?in\(\?\)| is(?: not)? null)"
+#: Brackets that change nothing: around one comparison (twice, for brackets in brackets), around all of a condition, around
+#: comparisons joined by AND that stand beside others joined by AND.
+BRACKETS = (
+    *(((r"\(\s*(" + ATOM + r")\s*\)", r" \1 "),) * 2),
+    (r"\s+", " "),
+    (r" ?([(),;=<>]) ?", r"\1"),
+    (r"\b(where|and|or|on|having) ?\(\(([^()]*)\)\)", r"\1(\2)"),
+    (r"\b(where|on|having)\(((?:[^()]|in\(\?\))*)\)( group by| order by| limit|$)", r"\1 \2\3"),
+    (r"\b(where|and) ?\((" + ATOM + r"(?: and " + ATOM + r")+)\)( ?and| group by| order by| limit|$)", r"\1 \2 \3"),
+    (r"\s+", " "),
+    (r" ?([(),;=<>]) ?", r"\1"),
+    (r"\)(and|or)\b", r") \1"),
+    (r"\b(and|or|where)\(", r"\1 ("),
+    (r" +$", ""),
+)
 LITERAL = r"'(?:[^']|'')*'|\b(?:0[xX][0-9a-fA-F]+|[0-9]+\.?[0-9]*(?:[eE][-+]?[0-9]+)?)\b"
-CHAIN = CONSTANTS + SPACING + LISTS + BATCHES
+CHAIN = CONSTANTS + SPACING + LISTS + BRACKETS + BATCHES
 
 
 def _column(text: Column, steps) -> Column:

@@ -1,6 +1,6 @@
 """Index advice as a consumer of forecasts, with a what-if cost model in place of a DBMS.
 
-Workload rows: (query, tbl, col, op, weight), a row for each predicate of a query; stats:
+Workload rows: (query, tbl, col, op, weight), a row for each column that a template compares; stats:
 (tbl, col, rows, ndv). A scan costs the rows of its table, an index on a column costs
 log2(rows) + rows x selectivity. Only relative order is claimed.
 """
@@ -9,29 +9,54 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.traces import FUNCS, SHAPES
+from ..sources.traces import SHAPES
 
-OWNER = {"o": "orders", "c": "customer", "l": "lineitem", "p": "part", "s": "supplier", "n": "nation", "r": "region"}
+OWNER = {"o_": "orders", "c_": "customer", "l_": "lineitem", "p_": "part", "s_": "supplier", "n_": "nation", "r_": "region"}
 EVENTS = ("event_id", "user_id", "event_type", "ts", "value")
+#: Key columns, whose indexes are there from the start.
+KEYS = (("customer", "c_custkey"), ("events", "event_id"), ("nation", "n_nationkey"), ("orders", "o_orderkey"), ("part", "p_partkey"), ("region", "r_regionkey"), ("supplier", "s_suppkey"))
+#: Patterns that Java and RE2 read alike: a template's condition, and the comparisons in it.
+CONDITION = r" where (.*?)( group by| order by| limit|$)"
+COMPARISON = r"([a-z_]+)(=|<|>| between | like | in\()"
+
+
+def owner(col: Column) -> Column:
+    """Table of a column, null for columns of no known table."""
+    out = F.when(col.isin(*EVENTS), "events")
+    for prefix, tbl in OWNER.items():
+        out = out.when(col.startswith(prefix), tbl)
+    return out
 
 
-def predicates() -> list[tuple[int, str, int, str, str, str]]:
-    """(query, func, shape, tbl, col, op) read off the statements of the log."""
-    out = []
-    for f, shapes in enumerate(SHAPES):
-        for s, text in enumerate(shapes):
-            where = re.search(r" WHERE (.*?)( GROUP BY| ORDER BY|$)", text)
-            for col, op in re.findall(r"(?:\w\.)?(\w+) (=|<|>|BETWEEN|IN|LIKE)", where[1] if where else ""):
-                tbl = "events" if col in EVENTS else OWNER[col[0]]
-                out.append((f * 6 + s, FUNCS[f], s, tbl, col, {"=": "eq", "IN": "in", "LIKE": "like"}.get(op, "range")))
-    return out
+def asked(templates: DataFrame) -> DataFrame:
+    """(query, tbl, col, op), a row for each column that a template (template_id, template) compares in its condition."""
+    found = F.regexp_extract_all(F.regexp_extract("template", CONDITION, 1), F.lit(COMPARISON), F.lit(0))
+    rows = templates.select(F.col("template_id").alias("query"), F.explode(found).alias("c")).withColumn("col", F.regexp_extract("c", "^([a-z_]+)", 1))
+    op = F.when(F.col("c").endswith("="), "eq").when(F.col("c").endswith("in("), "in").when(F.col("c").endswith(" like "), "like").otherwise("range")
+    return rows.select("query", owner(F.col("col")).alias("tbl"), "col", op.alias("op")).where("tbl is not null").distinct()
+
+
+def asked_sql(templates: str) -> str:
+    """DuckDB twin of ``asked`` over a relation (template_id, template)."""
+    tables = " ".join(f"WHEN starts_with(col, '{p}') THEN '{t}'" for p, t in OWNER.items())
+    events = ", ".join(f"'{c}'" for c in EVENTS)
+    return f"""(SELECT DISTINCT * FROM (SELECT query, CASE WHEN col IN ({events}) THEN 'events' {tables} END AS tbl, col,
+  CASE WHEN c LIKE '%=' THEN 'eq' WHEN c LIKE '%in(' THEN 'in' WHEN c LIKE '% like ' THEN 'like' ELSE 'range' END AS op
+  FROM (SELECT template_id AS query, c, regexp_extract(c, '^([a-z_]+)', 1) AS col FROM (SELECT template_id, unnest(regexp_extract_all(regexp_extract(template, '{CONDITION}', 1), '{COMPARISON}')) AS c FROM {templates} t) u) v) w WHERE tbl IS NOT NULL)"""
 
 
 def columns() -> list[tuple[str, str]]:
-    return sorted({(p[3], p[4]) for p in predicates()})
+    """(tbl, col) that the statements of the logs compare."""
+    found = set()
+    for text in (s.lower() for shapes in SHAPES for s in shapes):
+        where = re.search(r" where (.*?)( group by| order by| limit|$)", text)
+        for col in re.findall(r"([a-z_]+) (?:=|<|>|between|like|in)", where[1] if where else ""):
+            tbl = "events" if col in EVENTS else OWNER.get(col[:2])
+            found |= {(tbl, col)} if tbl else set()
+    return sorted(found)
 
 
 def statistics(tables: dict[str, DataFrame]) -> DataFrame:
@@ -59,58 +84,82 @@ def candidates(costed: DataFrame) -> DataFrame:
     return costed.where("benefit > 0").withColumn("r", F.row_number().over(best)).where("r = 1").drop("r")
 
 
-def greedy(costed: DataFrame, budget: int = 20, have: list[tuple[str, str]] = ()) -> list[tuple[str, str, float]]:
-    """Up to ``budget`` indexes by largest weighted saving, given those at hand; queries x candidates is small."""
-    rows = [(r.query, r.tbl, r.col, r.scan_cost, r.index_cost, r.weight) for r in costed.select("query", "tbl", "col", "scan_cost", "index_cost", "weight").collect()]
-    offered = {(r.tbl, r.col) for r in candidates(costed).select("tbl", "col").distinct().collect()}
-    now = {}
+def listed(costed: DataFrame) -> list[tuple]:
+    """(query, tbl, col, scan_cost, index_cost, offered) for the driver: a row for each comparison of a distinct template, thousands at most."""
+    best = candidates(costed).select("tbl", "col").distinct().withColumn("offered", F.lit(True))
+    return [(r.query, r.tbl, r.col, r.scan_cost, r.index_cost, bool(r.offered)) for r in costed.join(F.broadcast(best), ["tbl", "col"], "left").select("query", "tbl", "col", "scan_cost", "index_cost", "offered").collect()]
+
+
+def choose(rows: list[tuple], weight: dict, budget: int, have=(), writes: dict | None = None) -> list[tuple[str, str, float]]:
+    """Up to ``budget`` indexes by largest weighted saving, given those at hand.
+
+    ``rows`` as ``listed``; ``weight``: statements of each query; ``writes``: what it costs for the load to keep
+    an index of each table up to date.
+    """
+    now: dict = {}
     for q, t, c, scan, cost, _ in rows:
         now[q] = min(now.get(q, scan), cost if (t, c) in have else scan)
-    chosen = []
+    chosen: list[tuple[str, str, float]] = []
+    taken = set(have)
     while len(chosen) < budget:
-        gain = {}
-        for q, t, c, _, cost, w in rows:
-            if (t, c) in offered and (t, c) not in have and (t, c) not in [x[:2] for x in chosen]:
-                gain[t, c] = gain.get((t, c), 0.0) + w * max(0.0, now[q] - cost)
+        gain: dict = {}
+        for q, t, c, _, cost, offered in rows:
+            if offered and (t, c) not in taken:
+                gain[t, c] = gain.get((t, c), -(writes or {}).get(t, 0.0)) + weight.get(q, 0.0) * max(0.0, now[q] - cost)
         if not gain or max(gain.values()) <= 0:
             break
         best = min(gain, key=lambda k: (-gain[k], k))
         chosen.append((*best, gain[best]))
+        taken.add(best)
         for q, t, c, _, cost, _ in rows:
             if (t, c) == best:
                 now[q] = min(now[q], cost)
     return chosen
 
 
-def auto(costed: DataFrame, forecasts: list[dict[str, float]], budget: int = 20) -> list[tuple[int, str, str]]:
-    """(step, tbl, col): one index a step, for the load that step's forecast gives each function."""
-    built: list[tuple[str, str]] = []
-    out = []
-    for step, load in enumerate(forecasts):
-        if len(built) >= budget:
+def greedy(costed: DataFrame, budget: int = 20, have=()) -> list[tuple[str, str, float]]:
+    """``choose`` for the weights of ``costed``."""
+    return choose(listed(costed), {r.query: float(r.weight) for r in costed.select("query", "weight").distinct().collect()}, budget, have)
+
+
+def upkeep(load: dict, kinds: dict, sizes: dict) -> dict:
+    """Cost of keeping one index of each table up to date under a load: log2(rows) for each statement that writes the table.
+
+    ``kinds``: query -> table that it writes.
+    """
+    from math import log2
+
+    out: dict = {}
+    for q, n in load.items():
+        if q in kinds:
+            out[kinds[q]] = out.get(kinds[q], 0.0) + n * log2(max(2, sizes.get(kinds[q], 2)))
+    return out
+
+
+def auto(rows: list[tuple], loads: list[dict], budget: int = 20, have=(), kinds: dict | None = None, sizes: dict | None = None) -> list[tuple[int, str, str]]:
+    """(step, tbl, col): one index a step, for the load that the step's forecast gives each query."""
+    built, out = list(have), []
+    for step, load in enumerate(loads):
+        if len(out) >= budget:
             break
-        weigh = F.lit(0.0)
-        for func, n in load.items():
-            weigh = F.when(F.col("func") == func, F.lit(float(n))).otherwise(weigh)
-        found = greedy(costed.withColumn("weight", weigh * F.col("part")), 1, built)
+        found = choose(rows, load, 1, built, upkeep(load, kinds or {}, sizes or {}))
         if found:
             built.append(found[0][:2])
             out.append((step, *found[0][:2]))
     return out
 
 
-def replay(log: DataFrame, costed: DataFrame, built: DataFrame, start: int, steps: int, step_minutes: int = 60) -> DataFrame:
+def replay(loads: DataFrame, costed: DataFrame, built: DataFrame, start: int, steps: int, step_minutes: int = 60) -> DataFrame:
     """(step, n, latency, throughput): each statement costs the least of its indexes built by its step.
 
-    ``built``: (step, tbl, col), a step below 0 for what is there from the start; an as-of condition
-    on a broadcast configuration of at most some dozens of rows.
+    ``loads``: (query, minute, n); ``built``: (step, tbl, col), a step below 0 for what is there from the start; an
+    as-of condition on a broadcast configuration of at most some dozens of rows.
     """
     options = costed.join(F.broadcast(built.select(F.col("step").alias("since"), "tbl", "col")), ["tbl", "col"], "left")
-    grid = options.select("query", "scan_cost", "index_cost", "since").crossJoin(log.sparkSession.range(steps).select(F.col("id").cast("int").alias("step")))
+    grid = options.select("query", "scan_cost", "index_cost", "since").crossJoin(loads.sparkSession.range(steps).select(F.col("id").cast("int").alias("step")))
     cost = grid.groupBy("query", "step").agg(F.min(F.when(F.col("since") <= F.col("step"), F.col("index_cost")).otherwise(F.col("scan_cost"))).alias("cost"))
-    rows = log.withColumn("step", F.floor((F.col("minute") - start) / step_minutes).cast("int")).where(F.col("step").between(0, steps - 1))
-    loads = rows.groupBy("step", "query").agg(F.count(F.lit(1)).alias("n"))
-    done = loads.join(F.broadcast(cost), ["query", "step"])
+    rows = loads.withColumn("step", F.floor((F.col("minute") - start) / step_minutes).cast("int")).where(F.col("step").between(0, steps - 1))
+    done = rows.groupBy("step", "query").agg(F.sum("n").alias("n")).join(F.broadcast(cost), ["query", "step"])
     return done.groupBy("step").agg(F.sum("n").alias("n"), (F.sum(F.col("n") * F.col("cost")) / F.sum("n")).alias("latency")).withColumn("throughput", F.lit(1e6) / F.col("latency"))
 
 

@@ -245,6 +245,8 @@ def epoch(previous: DataFrame | None, features: DataFrame, rho: float = RHO, fea
     volume = F.col("volume") if "volume" in features.columns else F.lit(0)
     rows = keep(features.select("class_id", "vec", F.col("first") if "first" in features.columns else F.lit(0).alias("first"), volume.alias("volume")), "rows")
     count, size = width(rows)
+    if batch is None and count * size * 8 <= BATCH_BYTES and count <= 1024:
+        return _small_epoch(previous, rows, rho, feature)
     batch = batch or max(1, min(1024, BATCH_BYTES // (8 * max(1, size))))
     parts, rest, fresh = [], rows, 1
     if previous is not None and not previous.isEmpty():
@@ -287,6 +289,38 @@ def epoch(previous: DataFrame | None, features: DataFrame, rho: float = RHO, fea
     return keep(assigned.join(F.broadcast(moved), "cluster_id", "left").select("class_id", F.coalesce("target", "cluster_id").alias("cluster_id")), "epoch")
 
 
+def _small_epoch(previous: DataFrame | None, rows: DataFrame, rho: float, feature: str) -> DataFrame:
+    """``epoch`` for templates that are one batch: the same steps on matrices of checked size, without a job for each."""
+    spark, kind = rows.sparkSession, rows.schema["class_id"].dataType.simpleString()
+    held = rows.orderBy(F.desc("volume"), "class_id").collect()
+    own = {} if previous is None else {r.class_id: r.cluster_id for r in previous.join(F.broadcast(rows.select("class_id")), "class_id", "left_semi").collect()}
+    fresh = 1 if previous is None else (previous.agg(F.max("cluster_id")).first()[0] or 0) + 1
+    v, out = {r.class_id: np.array(r.vec, float) for r in held}, {}
+
+    def means(assigned):
+        members: dict[int, list] = {}
+        for c in sorted(assigned):
+            members.setdefault(assigned[c], []).append(v[c])
+        return {k: np.mean(x, axis=0) for k, x in members.items()}, {k: len(x) for k, x in members.items()}
+
+    middle, _ = means(own)
+    ids = sorted(middle)
+    c = np.array([middle[i] for i in ids]) if ids else None
+    rest = []
+    for r in held:
+        if r.class_id in own and similarities(v[r.class_id][None], middle[own[r.class_id]][None], None, feature)[0, 0] > rho:
+            out[r.class_id] = own[r.class_id]
+            continue
+        sims = np.round(similarities(v[r.class_id][None], c, np.array([r["first"]]), feature)[0], 12) if ids else np.zeros(1)
+        if sims.max() > rho:
+            out[r.class_id] = ids[int(np.argmax(sims))]
+        else:
+            rest.append((r.class_id, v[r.class_id], r["first"]))
+    out |= place(rest, {}, rho, fresh, feature)
+    into = merges(*means(out), rho, feature)
+    return keep(spark.createDataFrame([(k, into.get(i, i)) for k, i in out.items()], f"class_id {kind}, cluster_id long"), "epoch")
+
+
 def match_volume(features: DataFrame, volumes: DataFrame, target: float, k: int = 3, feature: str = "logical", rounds: int = 8) -> tuple[float, DataFrame]:
     """Bisection on rho until the k largest clusters hold a share of the volume near ``target``."""
     low, high, best = 0.0, 1.0, None

@@ -42,34 +42,46 @@ def kernel_join(train: DataFrame, test: DataFrame, bandwidth: float, kernel: str
     return weighed.groupBy("cluster_id", "t").agg((F.sum(F.col("w") * F.col("y")) / F.sum("w")).alias("yhat"))
 
 
+def _keys(made: DataFrame) -> list[str]:
+    return [c for c in ("label", "horizon", "t", "cluster_id", "actual") if c in made.columns]
+
+
 def ensemble(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Equal mean of two forecasts (horizon, t, cluster_id, yhat)."""
-    return a.join(b.withColumnRenamed("yhat", "other"), ["horizon", "t", "cluster_id"]).select("horizon", "t", "cluster_id", ((F.col("yhat") + F.col("other")) / 2).alias("yhat"))
+    """Equal mean of two forecasts (horizon, t, cluster_id, yhat; label and actual if there)."""
+    keys = _keys(a)
+    return a.select(*keys, "yhat").join(b.select(*keys, F.col("yhat").alias("other")), keys).select(*keys, ((F.col("yhat") + F.col("other")) / 2).alias("yhat"))
 
 
 def hybrid(ens: DataFrame, kr: DataFrame, gamma: float = GAMMA, mode: str = "excess", scope: str = "cluster") -> DataFrame:
     """The kernel's forecast where it is above the ensemble's by more than gamma, with its source."""
-    both = ens.join(kr.withColumnRenamed("yhat", "kr"), ["horizon", "t", "cluster_id"])
+    keys = _keys(ens)
+    both = ens.select(*keys, "yhat").join(kr.select(*keys, F.col("yhat").alias("kr")), keys)
     factor = 1 + gamma if mode == "excess" else gamma
-    whole = Window.partitionBy("horizon", "t")
+    whole = Window.partitionBy(*[k for k in keys if k in ("label", "horizon", "t")])
     above = F.col("kr") > factor * F.col("yhat") if scope == "cluster" else F.sum("kr").over(whole) > factor * F.sum("yhat").over(whole)
-    return both.select("horizon", "t", "cluster_id", F.when(above, F.col("kr")).otherwise(F.col("yhat")).alias("yhat"), F.when(above, "kr").otherwise("ensemble").alias("source"))
+    return both.select(*keys, F.when(above, F.col("kr")).otherwise(F.col("yhat")).alias("yhat"), F.when(above, "kr").otherwise("ensemble").alias("source"))
 
 
 # --- numpy models: x (N, p, C) and y (N, C) in log space -------------------------------------------
 
 
+def _kept(predict, kept):
+    """A prediction function with what it has to keep, as ``kept``."""
+    predict.kept = kept
+    return predict
+
+
 def fit_lr(x, y, ridge: float = 1e-6):
     """Closed-form linear map from all lags of all clusters; its prediction function."""
     a = np.column_stack([x.reshape(len(x), -1), np.ones(len(x))])
     w = np.linalg.solve(a.T @ a + ridge * np.eye(a.shape[1]), a.T @ y)
-    return lambda z: np.column_stack([z.reshape(len(z), -1), np.ones(len(z))]) @ w
+    return _kept(lambda z: np.column_stack([z.reshape(len(z), -1), np.ones(len(z))]) @ w, w)
 
 
 def fit_lr_single(x, y, ridge: float = 1e-6):
     """One model for each cluster, on its own lags."""
     own = [fit_lr(x[:, :, [c]], y[:, [c]], ridge) for c in range(y.shape[1])]
-    return lambda z: np.column_stack([f(z[:, :, [c]]) for c, f in enumerate(own)])
+    return _kept(lambda z: np.column_stack([f(z[:, :, [c]]) for c, f in enumerate(own)]), [f.kept for f in own])
 
 
 def fit_kr(x, y, bandwidth: float | None = None, kernel: str = "gaussian"):
@@ -97,7 +109,7 @@ def fit_kr(x, y, bandwidth: float | None = None, kernel: str = "gaussian"):
         w = weights(distances(q.reshape(len(q), -1)), bandwidth)
         return w @ y / w.sum(1, keepdims=True)
 
-    return run
+    return _kept(run, (flat, y, bandwidth))
 
 
 class V:
@@ -198,7 +210,7 @@ def train(forward, weights: dict[str, np.ndarray], x, y, epochs: int = 40, batch
             waited += 1
             if waited >= patience:
                 break
-    return lambda z: predict(kept, z)
+    return _kept(lambda z: predict(kept, z), kept)
 
 
 def fit_rnn(x, y, embed: int = 25, layers: int = 2, cells: int = 20, seed: int = 42, **options):
@@ -332,6 +344,19 @@ def forecast_matrix(counts: np.ndarray, model: str, p: int, h: int, start: int,
     return targets, np.maximum(0, np.expm1(np.clip(predict(windows(targets - h)), -50, 20)))
 
 
+#: Most cells of a matrix of steps and modelled clusters, which every task holds.
+CELLS = 20_000_000
+
+
+def matrix_of(series: DataFrame) -> tuple[np.ndarray, list]:
+    """(counts by step and cluster, cluster ids) of the modelled clusters; more than CELLS cells are refused before they are read."""
+    size = series.agg(F.count_distinct("cluster_id").alias("c"), F.max("t").alias("t")).first()
+    if size.c * ((size.t or 0) + 1) > CELLS:
+        raise ValueError(f"{size.c} clusters x {size.t + 1} steps: prune the clusters or forecast them in groups")
+    pdf = series.select("cluster_id", "t", "n").toPandas().pivot(index="t", columns="cluster_id", values="n").fillna(0).sort_index()
+    return pdf.to_numpy(float), list(pdf.columns)
+
+
 def forecast(series: DataFrame, jobs: list[tuple], season: int = 168) -> DataFrame:
     """(label, model, horizon, t, cluster_id, yhat, actual) for jobs (label, model, p, h, start, end, train_steps).
 
@@ -339,8 +364,7 @@ def forecast(series: DataFrame, jobs: list[tuple], season: int = 168) -> DataFra
     its own; the matrix they share is (steps x modelled clusters), small by construction.
     """
     spark = series.sparkSession
-    pdf = series.select("cluster_id", "t", "n").toPandas().pivot(index="t", columns="cluster_id", values="n").fillna(0).sort_index()
-    shared = spark.sparkContext.broadcast((pdf.to_numpy(float), list(pdf.columns)))
+    shared = spark.sparkContext.broadcast(matrix_of(series))
     plan = spark.createDataFrame([(i, *j) for i, j in enumerate(jobs)], "job int, label string, model string, p int, h int, start int, stop int, steps int").repartition(len(jobs), "job")
 
     def run(batches):
@@ -357,9 +381,34 @@ def forecast(series: DataFrame, jobs: list[tuple], season: int = 168) -> DataFra
 
 def with_combined(made: DataFrame, gamma: float = GAMMA) -> DataFrame:
     """The forecasts with two more models: ensemble of lr and rnn, and hybrid of that and kr."""
-    base = ["label", "horizon", "t", "cluster_id", "actual"]
-    wide = made.groupBy(*base).agg(*[F.max(F.when(F.col("model") == m, F.col("yhat"))).alias(m) for m in ("lr", "rnn", "kr")])
-    ens = wide.withColumn("ensemble", (F.col("lr") + F.col("rnn")) / 2)
-    hyb = ens.withColumn("hybrid", F.when(F.col("kr") > (1 + gamma) * F.col("ensemble"), F.col("kr")).otherwise(F.col("ensemble")))
-    more = hyb.where("ensemble is not null").select(*base, F.explode(F.create_map(F.lit("ensemble"), "ensemble", F.lit("hybrid"), F.coalesce("hybrid", "ensemble"))).alias("model", "yhat"))
-    return made.unionByName(more.select(*made.columns))
+    one = lambda m: made.where(F.col("model") == m)
+    ens = ensemble(one("lr"), one("rnn"))
+    hyb = hybrid(ens, one("kr"), gamma).drop("source")
+    return made.unionByName(ens.withColumn("model", F.lit("ensemble")).select(*made.columns)).unionByName(hyb.withColumn("model", F.lit("hybrid")).select(*made.columns))
+
+
+def fit_costs(series: DataFrame, models: list[str], p: int, h: int, steps: int) -> DataFrame:
+    """(model, seconds, cpu_seconds, bytes): what fitting each model on the first ``steps`` steps takes, a task for each, and the pickled parameters."""
+    spark = series.sparkSession
+    counts, _ = matrix_of(series.where(F.col("t") < steps))
+    shared = spark.sparkContext.broadcast(counts)
+
+    def run(batches):
+        import pickle
+        import time
+
+        import pandas as pd
+
+        logs = np.log1p(shared.value)
+        ends = np.arange(p - 1, len(logs) - h)
+        x, y = np.stack([logs[e - p + 1 : e + 1] for e in ends]), logs[ends + h]
+        for batch in batches:
+            for m in batch["model"]:
+                wall, cpu = time.perf_counter(), time.process_time()
+                if m == "arma":
+                    kept = [arma(logs[:, c], 2, 1)[:3] for c in range(logs.shape[1])]
+                else:
+                    kept = FITS[m](x, y).kept
+                yield pd.DataFrame({"model": [m], "seconds": [time.perf_counter() - wall], "cpu_seconds": [time.process_time() - cpu], "bytes": [len(pickle.dumps(kept))]})
+
+    return spark.createDataFrame([(m,) for m in models], "model string").repartition(len(models), "model").mapInPandas(run, "model string, seconds double, cpu_seconds double, bytes long")

@@ -88,15 +88,30 @@ def facts(templates: DataFrame) -> DataFrame:
 
 
 def parsed_kind(spark, templates: DataFrame) -> DataFrame:
-    """(template_id, root): Spark's own parser on distinct templates, the exact reading of their form.
+    """(template_id, root, nodes, tables): the tree that Spark's own parser makes of each distinct template.
 
-    Only distinct templates, hundreds to thousands of rows, pass through the driver.
+    ``nodes``: names of its operators from the root down, ``tables``: what it reads or writes. Null where the
+    statement is of another dialect. Only distinct templates, hundreds to thousands of rows, pass through the
+    driver.
     """
     parser = spark._jsparkSession.sessionState().sqlParser()
+
+    def walk(node, names, tables):
+        names.append(node.nodeName())
+        if names[-1] == "UnresolvedRelation":
+            tables.append(node.tableName())
+        below = node.children()
+        for k in range(below.size()):
+            walk(below.apply(k), names, tables)
+
     rows = []
     for r in templates.select("template_id", "template").collect():
+        text = r.template.replace("values(?", "values (?").replace(")from", ") from").replace(")values", ") values")
+        names: list[str] = []
+        tables: list[str] = []
         try:
-            rows.append((r.template_id, parser.parsePlan(r.template.replace("values(?", "values (?")).nodeName()))
+            walk(parser.parsePlan(text), names, tables)
+            rows.append((r.template_id, names[0], names, sorted(set(tables))))
         except Exception:  # noqa: BLE001  a statement of another dialect
-            rows.append((r.template_id, None))
-    return spark.createDataFrame(rows, "template_id string, root string")
+            rows.append((r.template_id, None, None, None))
+    return spark.createDataFrame(rows, "template_id string, root string, nodes array<string>, tables array<string>")

@@ -52,6 +52,17 @@ def purity(assigned: DataFrame, truth: DataFrame) -> DataFrame:
     return main.agg((F.sum("main") / F.sum("all")).alias("purity"), F.count(F.lit(1)).alias("clusters"))
 
 
+def adjusted_rand(assigned: DataFrame, truth: DataFrame) -> DataFrame:
+    """One row: agreement on pairs of classes beyond chance, 1 for the same clusters; from counts of pairs, none is formed."""
+    pairs = lambda c: F.col(c) * (F.col(c) - 1) / 2.0
+    cells = assigned.join(truth, "class_id").groupBy("cluster_id", "func").agg(F.count(F.lit(1)).alias("n"))
+    rows = cells.groupBy("cluster_id").agg(F.sum("n").alias("n")).agg(F.sum(pairs("n")).alias("a"), F.sum("n").alias("n"))
+    columns = cells.groupBy("func").agg(F.sum("n").alias("n")).agg(F.sum(pairs("n")).alias("b"))
+    both = cells.agg(F.sum(pairs("n")).alias("c")).crossJoin(rows).crossJoin(columns)
+    chance = F.col("a") * F.col("b") / pairs("n")
+    return both.select(F.coalesce(F.try_divide(F.col("c") - chance, (F.col("a") + F.col("b")) / 2.0 - chance), F.lit(1.0)).alias("adjusted_rand"))
+
+
 def reduction(log: DataFrame, assigned: DataFrame) -> DataFrame:
     """One row: statements, templates, clusters and statements per cluster."""
     n = log.agg(F.count(F.lit(1)).alias("queries"), F.count_distinct("template_id").alias("templates"))
@@ -66,3 +77,23 @@ def trajectory(frame: DataFrame, k: int = 3) -> DataFrame:
     rows = frame.select(array_to_vector(F.transform("x", lambda v: v.cast("double"))).alias("features"))
     variance = PCA(k=k, inputCol="features", outputCol="out").fit(rows).explainedVariance.toArray()
     return frame.sparkSession.createDataFrame([(i + 1, float(v)) for i, v in enumerate(variance)], "component int, variance double")
+
+
+def path_length(frame: DataFrame) -> DataFrame:
+    """One row (component 0): mean length of a step of the kernel's input, over the mean distance from the center of all."""
+    from ..functions.vectors import distance
+
+    pairs = frame.select("t", "x").join(frame.select((F.col("t") - 1).alias("t"), F.col("x").alias("y")), "t")
+    center = frame.select(F.posexplode("x").alias("i", "v")).groupBy("i").agg(F.avg("v").alias("v")).agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "v"))), lambda s: s["v"]).alias("c"))
+    step = pairs.agg(F.avg(distance(F.col("x"), F.col("y"))).alias("step"))
+    wide = frame.crossJoin(F.broadcast(center)).agg(F.avg(distance(F.col("x"), F.col("c"))).alias("wide"))
+    return step.crossJoin(wide).select(F.lit(0).alias("component"), F.try_divide("step", "wide").alias("variance"))
+
+
+def spike_distances(frame: DataFrame, season: int, top: int = 10) -> DataFrame:
+    """One row (component -1): how far the inputs before the highest outputs are from those a season earlier, over their distance from inputs half a season off."""
+    from ..functions.vectors import distance
+
+    high = frame.orderBy(F.desc("y"), "t").limit(top).select("t", "x")
+    near = lambda shift: high.join(frame.select((F.col("t") + shift).alias("t"), F.col("x").alias("z")), "t").agg(F.avg(distance(F.col("x"), F.col("z"))).alias(f"d{shift}"))
+    return near(season).crossJoin(near(season // 2)).select(F.lit(-1).alias("component"), F.try_divide(f"d{season}", f"d{season // 2}").alias("variance"))

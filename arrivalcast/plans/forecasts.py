@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators import advisor, cluster, forecast, history, metrics
-from ..sources import traces
+from ..operators import advisor, cluster, features, forecast, history, metrics
 from ..sources.tables import read
-from .registry import CLASSES_SQL, HOURS, NUMBER_SQL, SERIES_SQL, START, class_counts, func_series, log, log_of, number, query
+from . import chain
+from .registry import CLASSES_SQL, HOURS, NUMBER_SQL, SERIES_SQL, START, class_counts, func_series, log, log_of, number, query, templates_of
 
 LOG = log_of()
 #: Steps of the cyclic trace: training ends after three weeks.
@@ -53,30 +55,52 @@ def fc_split(spark, d):
     return func_series(spark, d).groupBy(F.when(F.col("t") < SPLIT, "train").otherwise("test").alias("part")).agg(F.count(F.lit(1)).alias("rows"), F.min("t").alias("first"), F.max("t").alias("last"))
 
 
+def by_cluster(frame, fit, schema):
+    """``fit`` on the frame of each cluster: one small task for each modelled cluster."""
+    return frame.groupBy("cluster_id").applyInPandas(fit, schema)
+
+
 @query(f"SELECT cluster_id, round(regr_slope(ln(1 + y), ln(1 + n)), 6) AS slope, round(regr_intercept(ln(1 + y), ln(1 + n)), 6) AS intercept FROM {_FRAME} f WHERE y IS NOT NULL AND t + 1 < {SPLIT} GROUP BY 1")
 def fc_lr_lag1(spark, d):
-    frame = lags(spark, d, 1).where(F.col("t") + 1 < SPLIT).select("cluster_id", F.log1p(F.col("x")[0]).alias("x"), F.log1p("y").alias("y"))
-    return frame.groupBy("cluster_id").agg(F.round(F.regr_slope("y", "x"), 6).alias("slope"), F.round(F.regr_intercept("y", "x"), 6).alias("intercept"))
+    """What ``fit_lr`` learns from one lag, read off its predictions at 0 and 1."""
+
+    def fit(pdf):
+        x, y = np.log1p(np.array(pdf["x"].tolist(), float)), np.log1p(pdf[["y"]].to_numpy(float))
+        low, high = forecast.fit_lr(x[:, :, None], y, 1e-12)(np.array([[[0.0]], [[1.0]]]))[:, 0]
+        return pd.DataFrame({"cluster_id": pdf["cluster_id"].iloc[:1], "slope": [round(high - low, 6)], "intercept": [round(low, 6)]})
+
+    return by_cluster(lags(spark, d, 1).where(F.col("t") + 1 < SPLIT), fit, "cluster_id long, slope double, intercept double")
 
 
-@query(f"SELECT cluster_id, round(regr_slope(y, n), 6) AS ar, round(regr_intercept(y, n), 6) AS constant FROM {_FRAME} f WHERE y IS NOT NULL GROUP BY 1")
+@query(f"SELECT cluster_id, round(regr_slope(y, n), 6) AS ar, round(regr_intercept(y, n), 6) AS constant FROM {_FRAME} f WHERE y IS NOT NULL AND t + 1 >= 26 GROUP BY 1")
 def fc_ar1(spark, d):
-    frame = lags(spark, d, 1).select("cluster_id", F.col("x")[0].alias("x"), F.col("y").cast("double").alias("y"))
-    return frame.groupBy("cluster_id").agg(F.round(F.regr_slope("y", "x"), 6).alias("ar"), F.round(F.regr_intercept("y", "x"), 6).alias("constant"))
+    """What ``arma`` learns without shocks; its first 26 steps are those that a long autoregression needs."""
+
+    def fit(pdf):
+        constant, ar, _, _ = forecast.arma(pdf.sort_values("t")["n"].to_numpy(float), 1, 0, 0.0)
+        return pd.DataFrame({"cluster_id": pdf["cluster_id"].iloc[:1], "ar": [round(ar[0], 6)], "constant": [round(constant, 6)]})
+
+    return by_cluster(func_series(spark, d), fit, "cluster_id long, ar double, constant double")
 
 
 def _kernel_sql(z: str, shift: str = "x") -> str:
     far = "" if shift == "x" else f"list_transform(x, lambda v: v + {shift})"
-    return f"""WITH l AS (SELECT * FROM {_LAGS} l), te AS (SELECT cluster_id, t, {far or 'x'} AS tx FROM l WHERE t >= 700), tr AS (SELECT cluster_id, x, y FROM l WHERE t + 1 < {SPLIT}),
+    return f"""WITH l AS (SELECT * FROM {_LAGS} l), te AS (SELECT cluster_id, t, {far or 'x'} AS tx FROM l WHERE t >= {SPLIT}), tr AS (SELECT cluster_id, x, y FROM l WHERE t + 1 < {SPLIT}),
 p AS (SELECT te.cluster_id, te.t, y, list_sum(list_transform(list_zip(x, tx), lambda q: (q[1] - q[2]) * (q[1] - q[2]))) AS d2 FROM tr JOIN te ON tr.cluster_id = te.cluster_id),
 w AS (SELECT cluster_id, t, y, exp(min({z}) OVER (PARTITION BY cluster_id, t) - {z}) AS w FROM p)
-SELECT cluster_id, t, round(sum(w * y) / sum(w), 6) AS yhat FROM w GROUP BY 1, 2"""
+SELECT cluster_id, t, round(sum(w * y) / sum(w), 4) AS yhat FROM w GROUP BY 1, 2"""
 
 
 def kernel(spark, d, kind, shift=0.0):
-    frame = lags(spark, d)
-    test = frame.where("t >= 700").withColumn("x", F.transform("x", lambda v: v + shift))
-    return forecast.kernel_join(frame.where(F.col("t") + 1 < SPLIT), test, 5.0, kind).withColumn("yhat", F.round("yhat", 6))
+    """Forecasts of ``fit_kr`` for all steps behind the split."""
+
+    def fit(pdf):
+        train, test = pdf[pdf["t"] + 1 < SPLIT], pdf[pdf["t"] >= SPLIT]
+        cut = lambda f: np.array(f["x"].tolist(), float)[:, :, None]
+        yhat = forecast.fit_kr(cut(train), train[["y"]].to_numpy(float), 5.0, kind)(cut(test) + shift)[:, 0]
+        return pd.DataFrame({"cluster_id": test["cluster_id"], "t": test["t"], "yhat": yhat.round(4)})
+
+    return by_cluster(lags(spark, d), fit, "cluster_id long, t long, yhat double")
 
 
 @query(_kernel_sql("d2 / 50.0"))
@@ -94,6 +118,13 @@ def fc_kr_far(spark, d):
     return kernel(spark, d, "gaussian", 100000.0)
 
 
+@query(_kernel_sql("d2 / 50.0"))
+def fc_kr_join(spark, d):
+    """The same rule as a join and two sums, for training sets beyond one task."""
+    frame = lags(spark, d)
+    return forecast.kernel_join(frame.where(F.col("t") + 1 < SPLIT), frame.where(F.col("t") >= SPLIT), 5.0).withColumn("yhat", F.round("yhat", 4))
+
+
 _NAIVE = f"(SELECT cluster_id, t, lag(n, 24) OVER w AS naive, lag(n, 168) OVER w AS seasonal, n AS actual FROM {SERIES_SQL} s WINDOW w AS (PARTITION BY cluster_id ORDER BY t))"
 
 
@@ -141,11 +172,11 @@ def fc_registry(spark, d):
     return spark.createDataFrame([(k, *v) for k, v in forecast.REGISTRY.items()], "model string, linear boolean, memory boolean, kernel boolean")
 
 
-@query(f"SELECT c.class_id, s.t, round(s.n * c.share, 6) AS yhat FROM (SELECT class_id, cluster_id, n / sum(n) OVER (PARTITION BY cluster_id) AS share FROM (SELECT class_id, cluster_id, sum(n) AS n FROM {CLASSES_SQL} c GROUP BY 1, 2) x) c JOIN {SERIES_SQL} s ON s.cluster_id = c.cluster_id WHERE s.t >= 700")
+@query(f"SELECT c.class_id, s.t, round(s.n * c.share, 6) AS yhat FROM (SELECT class_id, cluster_id, n / sum(n) OVER (PARTITION BY cluster_id) AS share FROM (SELECT class_id, cluster_id, sum(n) AS n FROM {CLASSES_SQL} c GROUP BY 1, 2) x) c JOIN {SERIES_SQL} s ON s.cluster_id = c.cluster_id WHERE s.t >= {SPLIT}")
 def fc_to_templates(spark, d):
     counts = class_counts(spark, d)
     part = cluster.shares(counts.select("class_id", "cluster_id").distinct(), counts.groupBy("class_id").agg(F.sum("n").alias("n")))
-    return func_series(spark, d).where("t >= 700").join(F.broadcast(part), "cluster_id").select("class_id", "t", F.round(F.col("n") * F.col("share"), 6).alias("yhat"))
+    return func_series(spark, d).where(F.col("t") >= SPLIT).join(F.broadcast(part), "cluster_id").select("class_id", "t", F.round(F.col("n") * F.col("share"), 6).alias("yhat"))
 
 
 @query(f"SELECT cluster_id, max(t) AS t, max_by(n, t) AS n FROM {SERIES_SQL} s GROUP BY 1")
@@ -158,7 +189,8 @@ MODELS = ("lr", "kr", "rnn", "fnn", "psrnn", "arma", "naive", "seasonal")
 
 
 def made(spark, d, models=MODELS, horizons=HORIZONS, label="cyclic"):
-    return forecast.forecast(func_series(spark, d), [(label, m, P, h, SPLIT, -1, 504) for m in models for h in horizons])
+    """Forecasts of the largest discovered clusters of the cyclic trace."""
+    return forecast.forecast(chain.series(spark, d, "cyclic"), [(label, m, P, h, SPLIT, -1, 504) for m in models for h in horizons])
 
 
 for _model in (*MODELS, "lr_single"):
@@ -212,16 +244,17 @@ def m_trajectory(spark, d):
 
 # --- index advisor ------------------------------------------------------------------------------
 
-_PREDICATES = "(VALUES " + ", ".join(f"({q}, '{f}', {s}, '{t}', '{c}', '{o}')" for q, f, s, t, c, o in advisor.predicates()) + ") p(query, func, shape, tbl, col, op)"
+_ASKED = advisor.asked_sql(f"(SELECT DISTINCT md5(template) AS template_id, template FROM {templates_of()} x)")
+_LOADS = f"(SELECT md5(template) AS query, count(*) AS n FROM {templates_of()} x GROUP BY 1)"
 _STATS = "(" + " UNION ALL ".join(f"SELECT '{t}' AS tbl, '{c}' AS col, count(*) AS rows, count(DISTINCT {c}) AS ndv FROM {t}" for t, c in advisor.columns()) + ")"
-_COST = f"(SELECT w.*, s.rows * 1.0 AS scan_cost, log2(s.rows) + s.rows * least(1.0, CASE op WHEN 'eq' THEN 1.0 / ndv WHEN 'in' THEN 3.0 / ndv WHEN 'like' THEN 0.1 ELSE 1.0 / 3 END) AS index_cost FROM (SELECT p.*, l.n AS weight FROM {_PREDICATES} JOIN (SELECT func, shape, count(*) AS n FROM {LOG} q GROUP BY 1, 2) l ON l.func = p.func AND l.shape = p.shape) w JOIN {_STATS} s ON s.tbl = w.tbl AND s.col = w.col)"
+_COST = f"(SELECT w.*, s.rows * 1.0 AS scan_cost, log2(s.rows) + s.rows * least(1.0, CASE op WHEN 'eq' THEN 1.0 / ndv WHEN 'in' THEN 3.0 / ndv WHEN 'like' THEN 0.1 ELSE 1.0 / 3 END) AS index_cost FROM (SELECT p.*, l.n AS weight FROM {_ASKED} p JOIN {_LOADS} l ON l.query = p.query) w JOIN {_STATS} s ON s.tbl = w.tbl AND s.col = w.col)"
 
 
-def costed(spark, d):
-    loads = log(spark, d).groupBy("func", "shape").agg(F.count(F.lit(1)).alias("weight"))
-    asked = spark.createDataFrame(advisor.predicates(), "query int, func string, shape int, tbl string, col string, op string")
-    rows = asked.join(loads, ["func", "shape"]).withColumn("part", F.col("weight") / F.sum("weight").over(Window.partitionBy("func")))
-    stats = advisor.statistics({t: read(spark, d, t) for t in {c[0] for c in advisor.columns()}})
+def costed(spark, d, trace: str = "cyclic"):
+    """Costs of every comparison of the templates of a trace, weighed by their statements."""
+    names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(log(spark, d, trace)))
+    rows = advisor.asked(names).join(names.select(F.col("template_id").alias("query"), F.col("total").alias("weight")), "query")
+    stats = chain.once(spark, (d, "statistics"), lambda: advisor.statistics({t: read(spark, d, t) for t in {c[0] for c in advisor.columns()}}))
     return advisor.costs(rows, stats)
 
 
@@ -245,40 +278,99 @@ def ix_greedy(spark, d):
     return spark.createDataFrame([(i, *x) for i, x in enumerate(advisor.greedy(costed(spark, d)))], "step int, tbl string, col string, gain double")
 
 
-def policies(spark, d, steps: int = 16):
-    """(policy, step, tbl, col) of AUTO, STATIC and AUTO-LOGICAL over the first hours of the test window."""
-    c = costed(spark, d).persist()
-    ahead = forecast.forecast(func_series(spark, d), [("auto", "lr", P, h, SPLIT, SPLIT + steps + 12, 504) for h in (1, 12)])
-    top = [r.cluster_id for r in func_series(spark, d).where(F.col("t") < SPLIT).groupBy("cluster_id").agg(F.sum("n").alias("n")).orderBy(F.desc("n")).limit(3).collect()]
-    loads = [dict.fromkeys(traces.FUNCS, 0.0) for _ in range(steps)]
-    for r in ahead.collect():
-        step = r.t - SPLIT - (0 if r.horizon == 1 else 12)
-        if 0 <= step < steps and r.cluster_id in top:
-            loads[step][traces.FUNCS[r.cluster_id]] += (2 if r.horizon == 1 else 1) * r.yhat
-    logical = [{f: sum(x.values()) / len(x) for f in x} for x in loads]  # clusters by form mix the functions, so each gets the mean
-    out = [("auto", s, t, k) for s, t, k in advisor.auto(c, loads)]
-    out += [("auto_logical", s, t, k) for s, t, k in advisor.auto(c, logical)]
-    out += [("static", -1, t, k) for t, k, _ in advisor.greedy(c, len([x for x in out if x[0] == "auto"]))]
-    c.unpersist()
+#: Steps that are replayed.
+STEPS = 16
+
+
+def loads_ahead(spark, d, trace: str, groups, steps: int = STEPS) -> list[dict]:
+    """For each step behind the split the forecast statements of each template.
+
+    ``groups``: (class_id, cluster_id, n), templates with their cluster and their statements before the split. The
+    series of each cluster is forecast one step and twelve ahead by the linear model, and dealt to its members.
+    """
+    start, step, whole = chain.GRID[trace]
+    at = chain.TESTS[trace][0]
+    p = 24 if trace == "cyclic" else 14
+    groups = cluster.keep(groups, "groups")
+    rows = chain.counts(spark, d, trace).join(F.broadcast(groups.select("class_id", "cluster_id")), "class_id")
+    made = forecast.forecast(chain.dense(spark, rows, start, step, whole), [("x", "lr", p, h, at, at + steps + 12, 504) for h in (1, 12)])
+    part = cluster.shares(groups.select("class_id", "cluster_id"), groups.select("class_id", "n"))
+    own = made.where(((F.col("horizon") == 1) & (F.col("t") < at + steps)) | ((F.col("horizon") == 12) & (F.col("t") >= at + 12)))
+    own = own.withColumn("step", F.when(F.col("horizon") == 1, F.col("t") - at).otherwise(F.col("t") - at - 12)).join(part, "cluster_id")
+    # the coming step counts twice as much as the one half a day on
+    found = own.groupBy("step", "class_id").agg(F.sum(F.col("yhat") * F.col("share") * F.when(F.col("horizon") == 1, 2).otherwise(1)).alias("n"))
+    out: list[dict] = [{} for _ in range(steps)]
+    for r in found.collect():  # steps x templates of the modelled clusters
+        out[int(r.step)][r.class_id] = r.n
     return out
 
 
+def logical_groups(spark, d, trace: str):
+    """(class_id, cluster_id, n): templates of the largest clusters by form, rho set so that these hold the volume that AUTO's clusters hold."""
+    top = chain.discovered(spark, d, trace)
+    k = chain.covering(spark, d, trace)
+    totals = top.select("class_id", "n")
+    target = top.agg((F.sum(F.when(F.col("rank") < k, F.col("n"))) / F.sum("n")).alias("x")).first().x
+    names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(log(spark, d, trace)))
+    seen = names.join(totals.select(F.col("class_id").alias("template_id")), "template_id", "left_semi")
+    form = cluster.keep(features.logical(history.facts(seen)).select(F.col("template_id").alias("class_id"), "vec", F.lit(0).alias("first")), "logical")
+    _, found = cluster.match_volume(form, totals, target, k, rounds=6)
+    kept = cluster.volumes(found, totals).where(F.col("rank") <= k).select("cluster_id")
+    return found.join(F.broadcast(kept), "cluster_id").join(totals, "class_id").select("class_id", "cluster_id", "n")
+
+
+def policies(spark, d, trace: str = "cyclic", steps: int = STEPS):
+    """(policy, step, tbl, col) of AUTO, STATIC and AUTO-LOGICAL over the first steps behind the split.
+
+    All start with the key indexes. STATIC builds as many at once as AUTO does in time, for a fixed sample of the
+    statements before the split; it sees nothing behind it.
+    """
+
+    def make():
+        rows = advisor.listed(costed(spark, d, trace))
+        names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(log(spark, d, trace)))
+        writes = history.facts(names).where("stmt_type <> 'SELECT'").select("template_id", F.try_element_at("tables", F.lit(1)).alias("tbl")).where("tbl is not null").collect()
+        kinds = {r.template_id: r.tbl for r in writes}
+        sizes = {r.tbl: r["rows"] for r in costed(spark, d, trace).select("tbl", "rows").distinct().collect()}
+        k = chain.covering(spark, d, trace)
+        groups = {"auto": chain.discovered(spark, d, trace).where(F.col("rank") < k).select("class_id", "cluster_id", "n"), "auto_logical": logical_groups(spark, d, trace)}
+        out = [(p, -1, t, c) for p in ("auto", "auto_logical", "static") for t, c in advisor.KEYS]
+        for p, own in groups.items():
+            out += [(p, s, t, c) for s, t, c in advisor.auto(rows, loads_ahead(spark, d, trace, own, steps), steps, advisor.KEYS, kinds, sizes)]
+        start, step, _ = chain.GRID[trace]
+        end = start + chain.TESTS[trace][0] * step
+        sample = history.with_template(log(spark, d, trace).where((F.col("minute") < end) & (F.pmod(F.xxhash64("query_id"), F.lit(20)) == 0)))
+        weight = {r.template_id: float(r["count"]) for r in sample.groupBy("template_id").count().collect()}
+        many = sum(1 for x in out if x[0] == "auto" and x[1] >= 0)
+        out += [("static", -1, t, c) for t, c, _ in advisor.choose(rows, weight, many, advisor.KEYS, advisor.upkeep(weight, kinds, sizes))]
+        return spark.createDataFrame(out, POLICY)
+
+    return chain.once(spark, (d, "policies", trace, steps), make)
+
+
 POLICY = "policy string, step int, tbl string, col string"
+SYSTEMS = ("cyclic", "spiky")
 
 
 @query()
 def ix_policies(spark, d):
-    return spark.createDataFrame(policies(spark, d), POLICY)
+    """Indexes of each policy on both systems; step -1 is what is there from the start."""
+    parts = [policies(spark, d, t).withColumn("trace", F.lit(t)) for t in SYSTEMS]
+    return parts[0].unionByName(parts[1])
 
 
 @query()
 def ix_replay_policies(spark, d):
-    rows = spark.createDataFrame(policies(spark, d), POLICY)
-    asked = log(spark, d).select((number() * 6 + F.col("shape")).cast("int").alias("query"), "minute")
+    """Latency and throughput of each step under each policy, on both systems."""
     out = None
-    for p in ("auto", "static", "auto_logical"):
-        one = advisor.replay(asked, costed(spark, d), rows.where(F.col("policy") == p), START + SPLIT * 60, 16).withColumn("policy", F.lit(p))
-        out = one if out is None else out.unionByName(one)
+    for trace in SYSTEMS:
+        start, step, _ = chain.GRID[trace]
+        loads = chain.counts(spark, d, trace).select(F.col("class_id").alias("query"), F.col("bucket").alias("minute"), "n")
+        built = policies(spark, d, trace)
+        for p in ("auto", "static", "auto_logical"):
+            one = advisor.replay(loads, costed(spark, d, trace), built.where(F.col("policy") == p), start + chain.TESTS[trace][0] * step, STEPS, step)
+            one = one.withColumn("policy", F.lit(p)).withColumn("trace", F.lit(trace))
+            out = one if out is None else out.unionByName(one)
     return out
 
 
@@ -287,12 +379,12 @@ _BUILT = "(VALUES (-1, 'orders', 'o_custkey'), (2, 'part', 'p_partkey'), (4, 'li
 
 @query(f"""WITH o AS (SELECT c.query, c.scan_cost, c.index_cost, b.since FROM {_COST} c LEFT JOIN {_BUILT} ON b.tbl = c.tbl AND b.col = c.col),
 k AS (SELECT query, step, min(CASE WHEN since <= step THEN index_cost ELSE scan_cost END) AS cost FROM o CROSS JOIN (SELECT unnest(range(16)) AS step) g GROUP BY 1, 2),
-l AS (SELECT CAST(floor((minute - {START + SPLIT * 60}) / 60) AS INTEGER) AS step, {NUMBER_SQL} * 6 + shape AS query, count(*) AS n FROM {LOG} q GROUP BY 1, 2)
+l AS (SELECT CAST(floor((minute - {START + SPLIT * 60}) / 60) AS INTEGER) AS step, md5(template) AS query, count(*) AS n FROM {templates_of()} q GROUP BY 1, 2)
 SELECT l.step, CAST(sum(n) AS BIGINT) AS n, round(sum(n * cost) / sum(n), 4) AS latency FROM l JOIN k ON k.query = l.query AND k.step = l.step GROUP BY 1""")
 def ix_replay(spark, d):
     built = spark.createDataFrame([(-1, "orders", "o_custkey"), (2, "part", "p_partkey"), (4, "lineitem", "l_orderkey")], "step int, tbl string, col string")
-    asked = log(spark, d).select((number() * 6 + F.col("shape")).cast("int").alias("query"), "minute")
-    return advisor.replay(asked, costed(spark, d), built, START + SPLIT * 60, 16).select("step", "n", F.round("latency", 4).alias("latency"))
+    loads = chain.counts(spark, d, "cyclic").select(F.col("class_id").alias("query"), F.col("bucket").alias("minute"), "n")
+    return advisor.replay(loads, costed(spark, d), built, START + SPLIT * 60, 16).select("step", "n", F.round("latency", 4).alias("latency"))
 
 
 @query(f"SELECT count(*) AS differing FROM (SELECT tbl, col FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY index_cost, tbl, col) AS r FROM {_COST} c WHERE scan_cost > index_cost) x WHERE r = 1 EXCEPT SELECT tbl, col FROM {_BUILT}) y")

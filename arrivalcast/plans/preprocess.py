@@ -63,7 +63,11 @@ def tpl_normalize(spark, d):
 
 @query()
 def tpl_ast_facts(spark, d):
-    return history.parsed_kind(spark, history.dictionary(log(spark, d)))
+    """The tree of each template and, beside it, the tables that the fast pass reads off its text."""
+    names = history.dictionary(log(spark, d))
+    quick = history.facts(names).select("template_id", F.array_join(F.array_sort("tables"), ",").alias("quick_tables"))
+    parsed = history.parsed_kind(spark, names).select("template_id", "root", F.array_join("nodes", " ").alias("nodes"), F.array_join("tables", ",").alias("tables"))
+    return parsed.join(quick, "template_id")
 
 
 @query()
@@ -87,9 +91,9 @@ def hist_compact(spark, d):
     return history.compact(history.count(log(spark, d)), NOW, ((20 * 1440, 1440), (7 * 1440, 60)))
 
 
-@query(f"SELECT k.template_id, g.bucket, coalesce(h.n, 0) AS n FROM (SELECT DISTINCT template_id FROM {HIST(60)} a) k CROSS JOIN (SELECT unnest(range({START}, {START + 2880}, 60)) AS bucket) g LEFT JOIN {HIST(60)} h ON h.template_id = k.template_id AND h.bucket = g.bucket")
+@query(f"SELECT k.template_id, g.bucket, coalesce(h.n, 0) AS n FROM (SELECT DISTINCT template_id FROM {HIST(60)} a) k CROSS JOIN (SELECT unnest(range({START}, {START + HOURS * 60}, 60)) AS bucket) g LEFT JOIN {HIST(60)} h ON h.template_id = k.template_id AND h.bucket = g.bucket")
 def hist_dense(spark, d):
-    return history.densify(history.count(log(spark, d), 60), START, START + 2880, 60)
+    return history.densify(history.count(log(spark, d), 60), START, START + HOURS * 60, 60)
 
 
 @query(f"SELECT template_id, CAST(slot AS INTEGER) AS slot, query_id, prio, array_to_string(params, '|') AS params FROM (SELECT *, row_number() OVER (PARTITION BY template_id ORDER BY prio, query_id) AS slot FROM (SELECT md5(template) AS template_id, query_id, md5('42:' || CAST(query_id AS VARCHAR)) AS prio, {T.literals_sql('sql_text')} AS params FROM {TPL} x) y) z WHERE slot <= 20")
@@ -126,18 +130,19 @@ def m_reduction(spark, d):
 
 # --- features ----------------------------------------------------------------------------------
 
-_POINTS = f"(SELECT row_number() OVER (ORDER BY bucket) - 1 AS pos, bucket FROM (SELECT unnest(range({START}, {START + HOURS * 60}, 60)) AS bucket ORDER BY md5('42:' || CAST(bucket AS VARCHAR)) LIMIT 300) p)"
+_POINTS = f"(SELECT row_number() OVER (ORDER BY bucket) - 1 AS pos, bucket FROM (SELECT unnest(range({START}, {START + HOURS * 60}, 60)) AS bucket ORDER BY md5('42:' || CAST(bucket AS VARCHAR)) LIMIT 10000) p)"
 
 
 @query(f"SELECT CAST(pos AS INTEGER) AS pos, bucket FROM {_POINTS} q")
 def feat_points(spark, d):
-    return features.sample_points(spark, START, START + HOURS * 60, 60, 300)
+    return features.sample_points(spark, START, START + HOURS * 60, 60)
 
 
 @query(f"SELECT k.template_id, CAST(p.pos AS INTEGER) AS pos, CAST(coalesce(h.n, 0) AS DOUBLE) AS x FROM (SELECT DISTINCT template_id FROM {HIST(60)} a) k CROSS JOIN {_POINTS} p LEFT JOIN {HIST(60)} h ON h.template_id = k.template_id AND h.bucket = p.bucket")
 def feat_arrival(spark, d):
-    points = features.sample_points(spark, START, START + HOURS * 60, 60, 300)
-    return features.arrival(history.count(log(spark, d), 60), points).select("template_id", F.posexplode("vec").alias("pos", "x"))
+    points = features.sample_points(spark, START, START + HOURS * 60, 60)
+    rows = cluster.keep(history.count(log(spark, d), 60), "history")  # read twice
+    return features.arrival(rows, points).select("template_id", F.posexplode("vec").alias("pos", "x"))
 
 
 _PAIR = "round(coalesce(least(1.0, sum(a.n * b.n) / nullif(sqrt(sum(a.n * a.n)) * sqrt(sum(b.n * b.n)), 0)), 0.0), 6)"

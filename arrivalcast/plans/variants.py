@@ -6,8 +6,9 @@ from pyspark.sql import functions as F
 
 from ..operators import cluster, features, forecast, history, metrics
 from ..streaming import ingest
+from . import chain
 from . import forecasts as fc
-from .registry import class_features, func_series, log, query
+from .registry import class_features, log, query
 from .surrounding import stream
 
 
@@ -37,9 +38,9 @@ def feat_physical(spark, d):
 
 @query()
 def fc_cv(spark, d):
-    """Cross-validation over time: three folds, three lengths of input."""
-    jobs = [(f"p{p}", m, p, 1, s, s + 84, 336) for m in ("lr", "kr") for p in (12, 24, 48) for s in (336, 420, 504)]
-    return metrics.log_mse(forecast.forecast(func_series(spark, d), jobs))
+    """Cross-validation over time: three folds, three lengths of input, all models that have one, two horizons."""
+    jobs = [(f"p{p}", m, p, h, s, s + 84, 336) for m in ("lr", "kr", "fnn", "rnn", "psrnn") for h in (1, 24) for p in (12, 24, 48) for s in (336, 420, 504)]
+    return metrics.log_mse(forecast.forecast(chain.series(spark, d, "cyclic", until=336), jobs))
 
 
 @query()
@@ -53,4 +54,4 @@ def param_reservoir_stream(spark, d):
 def tpl_canonical(spark, d):
     """Templates as the fast pass makes them, and how Spark's parser reads each."""
     names = history.dictionary(log(spark, d))
-    return history.parsed_kind(spark, names).join(names.select("template_id", "template"), "template_id")
+    return history.parsed_kind(spark, names).select("template_id", "root").join(names.select("template_id", "template"), "template_id")

@@ -127,7 +127,11 @@ def log_sql(trace: str, dialect: str = "duckdb") -> str:
             tag = f" AND {'tag'}{f}{s} = 1" if trace == "evolving" and base.startswith("SELECT") and "WHERE" in base and not any(w in base for w in ("GROUP", "ORDER")) else ""
             whens.append(f"WHEN f = {f} AND shape = {s} THEN {_quote(base + tag)}")
     text = _filled("CASE " + " ".join(whens) + " END")
-    noise = "CASE e % 4 WHEN 1 THEN upper(s0) WHEN 2 THEN replace(s0, ' ', chr(10) || chr(9)) WHEN 3 THEN s0 || ' ;' ELSE s0 END"
+    # brackets around each comparison, where a condition is nothing but comparisons joined by AND; the text is named once
+    simple = [f * 100 + k for f in range(6 if trace == "evolving" else 5) for k in range(many) if " WHERE " in (base := SHAPES[(f + k // 6) % 5][k % 6]) and not any(w in base for w in (" BY ", " BETWEEN ", " LIMIT "))]
+    if_simple = lambda yes, no: f"CASE WHEN f * 100 + shape IN ({', '.join(map(str, simple))}) THEN '{yes}' ELSE '{no}' END"
+    bracketed = f"replace(replace(s0, ' WHERE ', {if_simple(' WHERE (', ' WHERE ')}), ' AND ', {if_simple(') AND (', ' AND ')}) || {if_simple(') ;', ' ;')}"
+    noise = f"CASE e % 4 WHEN 1 THEN upper(s0) WHEN 2 THEN replace(s0, ' ', chr(10) || chr(9)) WHEN 3 THEN {bracketed} ELSE s0 END"
     emitted = "(shape % 6 < 4 OR e % 4 < 3)"
     if trace == "evolving":
         emitted += " AND ts >= TIMESTAMP '1995-01-01 00:00:00' + CASE WHEN shape < 6 THEN INTERVAL '0' DAY WHEN shape = 6 THEN INTERVAL '180' DAY WHEN shape = 7 THEN INTERVAL '360' DAY ELSE INTERVAL '1580' DAY END"
@@ -140,8 +144,11 @@ FROM (SELECT *, {text} AS s0 FROM (SELECT * FROM (
 def query_log(spark: SparkSession, sf_dir: str, trace: str = "cyclic") -> DataFrame:
     """The log of a trace as a DataFrame."""
     table = {"cyclic": "events", "raw": "events", "spiky": "orders", "evolving": "lineitem"}[trace]
+    rows = read(spark, sf_dir, table)
+    if rows._jdf.queryExecution().toRdd().getNumPartitions() < (many := spark.sparkContext.defaultParallelism):
+        rows = rows.repartition(many)  # a file of one split becomes millions of statements: spread its rows before they are made
     text = log_sql(trace, "spark").replace(f"FROM {table})", "FROM {" + table + "})").replace(f"FROM {table}) x", "FROM {" + table + "}) x")
-    return spark.sql(text, **{table: read(spark, sf_dir, table)})
+    return spark.sql(text, **{table: rows})
 
 
 def minute_of(timestamp: str) -> int:

@@ -204,3 +204,17 @@ def test_merging_without_the_driver(spark, monkeypatch):
     v = planted(np.random.default_rng(3))
     monkeypatch.setattr(cluster, "DRIVER_BYTES", 1)
     assert groups(cluster.epoch(None, feats(spark, v))) == [[g * 6 + k for k in range(6)] for g in range(4)]
+
+
+def test_one_batch_on_matrices_equals_the_distributed_steps(spark):
+    rng = np.random.default_rng(17)
+    v = planted(rng, 6, 5, 50)
+    small = big = None
+    for _ in range(3):
+        f = feats(spark, v, {i: float(rng.integers(1, 9)) for i in v})
+        small, big = cluster.epoch(small, f), cluster.epoch(big, f, batch=5000)
+        assert {(r.class_id, r.cluster_id) for r in small.collect()} == {(r.class_id, r.cluster_id) for r in big.collect()}
+        for i in rng.choice(sorted(v), 6, replace=False):
+            v[int(i)] = v[int(rng.choice(sorted(v)))] * 2 + rng.random(50) * 0.3
+        v[100 + len(v)] = np.maximum(0, rng.normal(0, 1, 50))
+        del v[min(v)]

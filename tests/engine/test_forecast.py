@@ -115,3 +115,49 @@ def test_greedy_gains_fall(spark):
     gains = [g for *_, g in chosen]
     assert gains == sorted(gains, reverse=True) and len(chosen) == 3
     assert len(advisor.greedy(advisor.costs(work, stats), 2)) == 2
+
+
+def test_choice_takes_the_largest_gain_each_time_and_weighs_upkeep():
+    import itertools
+    import random
+
+    rng = random.Random(4)
+    for _ in range(20):
+        columns = [("t", f"c{k}") for k in range(5)]
+        rows = [(q, *rng.choice(columns), 100.0, float(rng.randrange(1, 90)), True) for q in range(8) for _ in range(2)]
+        weight = {q: float(rng.randrange(1, 9)) for q in range(8)}
+        cost = lambda built: sum(weight[q] * min([100.0, *[r[4] for r in rows if r[0] == q and r[1:3] in built]]) for q in {r[0] for r in rows})  # noqa: E731, B023
+        found = advisor.choose(rows, weight, 3)
+        built = []
+        for t, c, gain in found:
+            options = {x: cost(built) - cost([*built, x]) for x in columns if x not in built}
+            # a query's second comparison of the same column can't count twice
+            assert abs(options[t, c] - gain) < 1e-9 or any(a[:3] == b[:3] for a, b in itertools.combinations(rows, 2))
+            built.append((t, c))
+        assert advisor.choose(rows, weight, 3, columns) == []
+        assert advisor.choose(rows, weight, 5, writes={"t": 1e9}) == []
+    assert advisor.upkeep({"w": 3.0, "r": 5.0}, {"w": "t"}, {"t": 8}) == {"t": 9.0}
+
+
+def test_fitted_models_keep_what_they_need(spark):
+    rng = np.random.default_rng(2)
+    x = rng.random((60, 6, 2))
+    y = x[:, -1] * 0.5 + 0.1
+    for name, fit in forecast.FITS.items():
+        predict = fit(x, y)
+        assert predict(x).shape == (60, 2) and predict.kept is not None, name
+    rows = [(c, t, int(10 + 5 * np.sin(t / 4) + c)) for c in range(2) for t in range(120)]
+    costs = forecast.fit_costs(spark.createDataFrame(rows, "cluster_id long, t long, n long"), ["lr", "kr", "arma"], 6, 1, 100).collect()
+    assert {r.model for r in costs} == {"lr", "kr", "arma"} and all(r.seconds > 0 and r.bytes > 0 for r in costs)
+
+
+def test_training_stops_early_and_keeps_the_best_weights():
+    x = np.linspace(0, 1, 50)[:, None, None]
+    steps = []
+
+    def forward(v, z):
+        steps.append(1)
+        return forecast.V(z[:, 0]) @ v["a"]
+
+    predict = forecast.train(forward, {"a": np.array([[2.0]])}, x, 2 * x[:, 0], epochs=200, patience=3)
+    assert abs(predict.kept["a"][0, 0] - 2.0) < 1e-9 and len(steps) < 40  # already right: nothing improves

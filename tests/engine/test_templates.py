@@ -71,3 +71,24 @@ def test_exact_parser_reads_all_forms(spark):
     log = log_rows(spark, [(1, 0, "f", 0, "SELECT a FROM t WHERE x = 1"), (2, 0, "f", 0, "UPDATE t SET a = 1 WHERE b = 2"), (3, 0, "f", 0, "DELETE FROM t WHERE b = 2"), (4, 0, "f", 0, "INSERT INTO t (a, b) VALUES (1, 2)"), (5, 0, "f", 0, "NOT SQL AT ALL")])
     roots = history.parsed_kind(spark, history.dictionary(log)).collect()
     assert sum(r.root is None for r in roots) == 1
+
+
+def test_brackets_that_change_nothing_go(spark):
+    same = [
+        ["select a from t where a = 1 and b > 2", "select a from t where (a=1)and(b>2)", "SELECT a FROM t WHERE((a = 1) AND (b > 2))", "select a from t where ((a = 5 and b > 7)) ;"],
+        ["select a from t where a in (1, 2) and b like 'x'", "select a from t where (a in (3)) and (b like 'y')", "select a from t where ((a in (3)) and b like 'y')"],
+        ["select a from t where a = 1 and b = 2 and c = 3", "select a from t where a = 1 and (b = 2 and c = 3)"],
+        ["select a from t where a between 1 and 2", "select a from t where (a between 1 and 2)"],
+    ]
+    apart = ["select a from t where (a = 1 or b = 2) and c = 3", "select a from t where a = 1 or b = 2 and c = 3", "select sum(a) from t", "select a from t where f(a) = 1"]
+    read = lambda texts: [r.t for r in spark.createDataFrame([(x,) for x in texts], "x string").select(T.template(F.col("x")).alias("t")).collect()]
+    for group in same:
+        assert len(set(read(group))) == 1, read(group)
+    assert len(set(read(apart))) == 4
+
+
+def test_trees_of_templates(spark):
+    rows = spark.createDataFrame([("a", "select x from t where y=?"), ("b", "select sum(x)from t join u on t.a=u.b group by x"), ("c", "no such statement")], "template_id string, template string")
+    got = {r.template_id: (r.root, r.nodes, r.tables) for r in history.parsed_kind(spark, rows).collect()}
+    assert got["a"] == ("Project", ["Project", "Filter", "UnresolvedRelation"], ["t"])
+    assert got["b"][0] == "Aggregate" and got["b"][2] == ["t", "u"] and got["c"] == (None, None, None)
