@@ -82,7 +82,7 @@ def facts(templates: DataFrame) -> DataFrame:
     where = F.regexp_extract(t, r"\bwhere (.*?)( group by| order by| limit|$)", 1)
     whole = F.regexp_replace(where, r"between \? and \?", "between ?")
     predicates = F.when(where == "", F.array().cast("array<string>")).otherwise(F.split(whole, " and "))
-    projections = F.split(F.regexp_extract(t, r"^select (.*?) from ", 1), ",")
+    projections = F.split(F.regexp_extract(t, r"^select (.*?) ?\bfrom ", 1), ",")
     clauses = [F.size(grab(rf"\b{c}\b", 0)).alias(f"n_{c.split(' ')[0]}") for c in ("join", "where", "group by", "order by", "having", "limit")]
     return templates.select("template_id", "template", T.statement_type(t).alias("stmt_type"), tables.alias("tables"), predicates.alias("predicates"), projections.alias("projections"), F.size(grab(r"\b(sum|avg|count|min|max)\(", 0)).alias("n_aggregates"), *clauses)
 

@@ -103,15 +103,22 @@ def param_bottomk(spark, d):
 
 @query(f"""WITH p AS (SELECT md5(template) AS template_id, query_id, TRY_CAST({T.literals_sql('sql_text')}[1] AS DOUBLE) AS v FROM {TPL} x),
 r AS (SELECT *, row_number() OVER (PARTITION BY template_id ORDER BY md5('42:' || CAST(query_id AS VARCHAR)), query_id) AS slot FROM p)
-SELECT template_id, round(avg(v), 6) AS mean_all, round(avg(v) FILTER (WHERE slot <= 20), 6) AS mean_sample, count(v) FILTER (WHERE slot <= 20) AS n FROM r GROUP BY 1""")
+SELECT template_id, round(avg(v), 6) AS mean_all, round(avg(v) FILTER (WHERE slot <= 20), 6) AS mean_sample, round(stddev_samp(v), 4) AS spread_all, round(stddev_samp(v) FILTER (WHERE slot <= 20), 4) AS spread_sample, count(v) FILTER (WHERE slot <= 20) AS n FROM r GROUP BY 1""")
 def param_spread(spark, d):
+    """Mean and spread of each template's first constant, over all statements and in the sample: what the sample keeps of them."""
     value = F.expr("try_cast(params AS double)")
-    sample = history.reservoir(log(spark, d), 20).select("template_id", F.try_element_at("params", F.lit(1)).alias("params")).select("template_id", value.alias("v")).groupBy("template_id").agg(F.round(F.avg("v"), 6).alias("mean_sample"), F.count("v").alias("n"))
-    every = templated(spark, d).select("template_id", F.try_element_at(T.literals(F.col("sql_text")), F.lit(1)).alias("params")).select("template_id", value.alias("v")).groupBy("template_id").agg(F.round(F.avg("v"), 6).alias("mean_all"))
-    return every.join(sample, "template_id").select("template_id", "mean_all", "mean_sample", "n")
+    both = lambda rows, name: rows.select("template_id", value.alias("v")).groupBy("template_id").agg(F.round(F.avg("v"), 6).alias(f"mean_{name}"), F.round(F.stddev_samp("v"), 4).alias(f"spread_{name}"), F.count("v").alias(f"n_{name}"))
+    sample = both(history.reservoir(log(spark, d), 20).select("template_id", F.try_element_at("params", F.lit(1)).alias("params")), "sample")
+    every = both(templated(spark, d).select("template_id", F.try_element_at(T.literals(F.col("sql_text")), F.lit(1)).alias("params")), "all")
+    return every.join(sample, "template_id").select("template_id", "mean_all", "mean_sample", "spread_all", "spread_sample", F.col("n_sample").alias("n"))
 
 
-@query()
+_FACTS = f"""(SELECT template_id, {T.statement_type_sql('template')} AS stmt_type, list_distinct(regexp_extract_all(template, '\\b(?:from|join|update|into) ([a-z_]+)', 1)) AS tables,
+  regexp_replace(regexp_extract(template, '\\bwhere (.*?)( group by| order by| limit|$)', 1), 'between \\? and \\?', 'between ?', 'g') AS condition, regexp_extract(template, '^select (.*?) ?\\bfrom ', 1) AS shown
+  FROM (SELECT DISTINCT md5(template) AS template_id, template FROM {TPL} x) y)"""
+
+
+@query(f"""SELECT template_id, min(template_id) OVER (PARTITION BY stmt_type, array_to_string(list_sort(tables), ','), array_to_string(list_sort(string_split(condition, ' and ')), ','), array_to_string(list_sort(string_split(shown, ',')), ',')) AS class_id FROM {_FACTS} f""")
 def sem_classes(spark, d):
     return history.semantic_classes(history.facts(history.dictionary(log(spark, d))))
 
