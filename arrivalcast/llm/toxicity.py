@@ -15,6 +15,7 @@ from __future__ import annotations
 import math
 import re
 from heapq import nlargest
+from itertools import chain
 from operator import itemgetter
 
 import numpy as np
@@ -90,6 +91,7 @@ def language_model(docs: DataFrame, strength: float = 8.0) -> np.ndarray:
 
 
 LOOKS = np.array([symbol(LEET.get(chr(c), " ")[0]) if chr(c) in "013457@$!|" else 0 for c in range(0x250)] + [0], np.int64)
+SMALL, LOOKS = SYMBOLS.astype(np.uint8), LOOKS.astype(np.uint8)
 LEADS = np.array([chr(c) in "!|" for c in range(0x250)] + [False])
 APARTS = np.array([chr(c) in SEPARATORS for c in range(0x250)] + [False])
 
@@ -156,30 +158,32 @@ def loose_spans(texts: list[str], lp: np.ndarray) -> list[list[str]]:
     """
     out: list[list[str]] = [[] for _ in texts]
     whole = "\n\n\n".join(texts) + "\n\n\n"
-    points = np.minimum(np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), np.uint32), 0x250)
-    s = SYMBOLS[points]
-    looks = LOOKS[points]
-    beside = np.zeros(len(s), bool)
-    beside[:-1] = s[1:] > 0
-    beside[1:] |= (s[:-1] > 0) & ~LEADS[points[1:]]
-    s = np.where((s == 0) & beside, looks, s)
-    at = np.flatnonzero(s)
+    points = np.minimum(np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), np.uint32), 0x250).astype(np.uint16)
+    s = SMALL[points]
+    sign = np.flatnonzero(LOOKS[points])  # a look-alike beside a letter is read as one
+    if len(sign):
+        letter = s > 0
+        held = letter[sign + 1] | (sign > 0) & letter[sign - 1] & ~LEADS[points[sign]]
+        s[sign[held]] = LOOKS[points[sign[held]]]
+    at, flat = np.flatnonzero(s), lp.reshape(-1)
     if len(at) < 2:
         return out
     step = np.diff(at)
     apart = APARTS[points]
     k = np.flatnonzero(((step == 2) | (step == 3)) & apart[at[:-1] + 1] & apart[at[1:] - 1])
     i, j = at[k], at[k + 1]
-    b, c, padded = s[i], s[j], np.concatenate([s, [0]])
-    before, behind = padded[i - 1] * (i > 0), padded[j + 1]
+    wide = lambda x: x.astype(np.int32)
+    b, c = wide(s[i]), wide(s[j])
+    before, behind = wide(s[i - 1]) * (i > 0), wide(s[j + 1])  # the text ends with blanks
     gain = np.full(len(k), -np.inf)
-    lone_b = np.where((before == 0) & (k > 0), s[at[np.maximum(k - 1, 0)]], before)
-    lone_c = np.where((behind == 0) & (k + 2 < len(at)), s[at[np.minimum(k + 2, len(at) - 1)]], behind)
+    lone_b = np.where((before == 0) & (k > 0), wide(s[at[np.maximum(k - 1, 0)]]), before)
+    lone_c = np.where((behind == 0) & (k + 2 < len(at)), wide(s[at[np.minimum(k + 2, len(at) - 1)]]), behind)
     for a, own in ((before, None), (lone_b, before == 0)):
         for d, other in ((behind, None), (lone_c, behind == 0)):
-            here = np.arange(len(k)) if own is None and other is None else np.flatnonzero((own if own is not None else True) & (other if other is not None else True))
+            here = slice(None) if own is None and other is None else np.flatnonzero((own if own is not None else True) & (other if other is not None else True))
             x, y, z, w = a[here], b[here], c[here], d[here]
-            gain[here] = np.maximum(gain[here], lp[x, y, z] + lp[y, z, w] - lp[x, y, 0] - lp[0, 0, z] - lp[0, z, w])
+            xy, zw = (x * SIZE + y) * SIZE, z * SIZE + w
+            gain[here] = np.maximum(gain[here], flat[xy + z] + flat[y * (SIZE * SIZE) + zw] - flat[xy] - flat[z] - flat[zw])
     flagged = k[gain > math.log((1 - SPURIOUS) / SPURIOUS)]
     if not len(flagged):
         return out
@@ -198,16 +202,24 @@ def loose_spans(texts: list[str], lp: np.ndarray) -> list[list[str]]:
 
 def core(token: str) -> str:
     """A token without decoration at its edges."""
-    while (bare := TRIM.sub("", token.strip(EDGES))) != token:
+    token = token.strip(EDGES)
+    while token and (token[0] in "$@€" or token[-1] in "$@€") and (bare := TRIM.sub("", token).strip(EDGES)) != token:
         token = bare
     return token
 
 
+def lone(token: str) -> bool:
+    """Whether a token is one character but for decoration."""
+    return len(token) == 1 or not (token[0].isalnum() and token[-1].isalnum()) and len(core(token)) == 1
+
+
 def variants(word: str) -> list[str]:
     """The word with each of its doubled letters once or twice, but for the word itself."""
     cuts = [m.start() for m in DOUBLED.finditer(word)]
+    if len(cuts) == 1:
+        return [word[: cuts[0]] + word[cuts[0] + 1 :]]
     out = [word]
-    for at in reversed(cuts):
+    for at in reversed(cuts[:12]):  # more than six are decoded whatever they give
         out += [w[:at] + w[at + 1 :] for w in out]
     return out[1:]
 
@@ -273,9 +285,9 @@ def gapped(text: str) -> tuple[list[str], set[str], set[str]]:
         parts = APART.split(m[0])
         spelled |= spellings(parts[::2], [0, *map(len, parts[1::2])])
         found.add(" ".join(parts[::2]))
-    bare = [t if len(t) == 1 or t[0].isalnum() and t[-1].isalnum() else core(t) for t in listed]
-    runs = list(RUNS.finditer(bytes([len(c) == 1 for c in bare])))
+    runs = list(RUNS.finditer(bytes([len(t) == 1 or not t.isalpha() and lone(t) for t in listed])))
     if runs:
+        bare = {k: t if len(t) == 1 else core(t) for run in runs for k, t in enumerate(listed[run.start() : run.end()], run.start())}
         starts = [m.start() for m in re.finditer(r"\S+", text)]
         for run in runs:
             own = range(*run.span())
@@ -298,16 +310,20 @@ def spans(texts: list[str | None], lp: np.ndarray) -> list[set[str]]:
 
 
 class Memory(dict):
-    """Token -> what ``make`` gives, forgetting everything once full."""
+    """Token -> what ``make`` gives, in two generations of at most ``most`` tokens: what isn't asked for again is forgotten."""
 
-    def __init__(self, make, most: int = 150_000):
+    def __init__(self, make, most: int = 75_000):
         super().__init__()
-        self.make, self.most = make, most
+        self.make, self.most, self.old = make, most, {}
 
     def __missing__(self, token):
         if len(self) >= self.most:
+            self.old = dict(self)
             self.clear()
-        out = self[token] = self.make(token)
+        out = self.old.get(token)
+        if out is None:
+            out = self.make(token)
+        self[token] = out
         return out
 
 
@@ -336,7 +352,7 @@ def _counts(lm):
 
         lp = lm.value.reshape(-1).tolist()
         # words are learned as written or with look-alikes; gaps and doubled letters are read only where a known word may hide
-        memory = Memory(lambda t: tuple({f for w in readings(t, lp, never, False) for f in features(w)}), 20_000)
+        memory = Memory(lambda t: tuple({f for w in readings(t, lp, never, False) for f in features(w)}), 10_000)
         held: dict[str, list[int]] = {}
 
         def rows():
@@ -361,40 +377,58 @@ class Lexicon:
 
     def __init__(self, counts: dict[str, tuple[int, int]], share: float):
         self.counts, self.share = counts, share
+        self.floor = self.logit(0, 0)
 
     def logit(self, t: float, n: float) -> float:
         q = (t + PRIOR * self.share) / (t + n + PRIOR)
         return math.log(q / (1 - q))
 
-    def weight(self, word: str, own: int | None = None) -> float:
-        """Strongest feature of a word; ``own``: leave one text with this label out of the counts."""
-        best = self.logit(0, 0)
-        for f in (word + "$", word[:4] + "*", word[:5] + "*", word[:6] + "*") if len(word) > 5 else features(word):
-            if f in self.counts:
-                t, n = self.counts[f]
-                best = max(best, self.logit(t - (own == 1), n - (own == 0)))
-        return best
+    def weigher(self, own: int | None = None):
+        """word -> weight of its strongest feature; ``own``: leave one text with this label out of the counts."""
+        whole, begin, floor = {}, {}, self.floor
+        for f, (t, n) in self.counts.items():
+            x = self.logit(t - (own == 1), n - (own == 0))
+            if x > floor:
+                (whole if f[-1] == "$" else begin)[f[:-1]] = x
+        word_of, start_of = whole.get, begin.get
+
+        def weight(word):
+            best = word_of(word, floor)
+            for k in (4, 5, 6)[: max(0, len(word) - 3)]:
+                x = start_of(word[:k], floor)
+                if x > best:
+                    best = x
+            return best
+
+        return weight
 
     def strongest(self, own: set[str], memory: Memory) -> list[float]:
         """Weights of the strongest words of a text given by its ``spans``."""
-        best: dict[str, float] = {}
-        for t in own:
-            for word, w in memory[t]:
-                best[word] = w
-        floor = self.logit(0, 0)
+        best = dict(chain.from_iterable(map(memory.__getitem__, own)))
+        floor = self.floor
         return (sorted(best.values(), reverse=True)[:TOP] + [floor] * TOP)[:TOP]
 
-    def memory(self, model: np.ndarray, own: int | None = None, most: int = 100_000) -> Memory:
+    def memory(self, model: np.ndarray, own: int | None = None, most: int = 70_000) -> Memory:
         """Span -> its telling words and their weights; for most spans the empty tuple, which takes no space.
 
         A word that is only there as restored must be likelier in toxic texts than in others.
         """
-        floor, lp = self.logit(0, 0), model.reshape(-1).tolist()
-        telling = lambda w: self.weight(w, own) > max(floor, 0.0)
+        floor, lp = self.floor, model.reshape(-1).tolist()
+        sure, weight = max(floor, 0.0), self.weigher(own)
+
+        def telling(word):
+            return weight(word) > sure
 
         def weigh(span):
+            word = span if span.isalpha() else core(span)
+            if word.isalpha() and (not DOUBLED.search(word) or not ODD.search(word) and not any(map(telling, variants(word)))):
+                x = weight(word)  # nothing to decode: most spans
+                return ((word, x),) if x > floor else ()
+            if (m := TWO_WORDS.fullmatch(span)) and not DOUBLED.search(joined := m[1] + m[2]):
+                x = weight(joined)
+                return ((joined, x),) if x > sure else ()
             written = set() if " " in span else set(LETTERS.findall(span))
-            return tuple([(w, x) for w in readings(span, lp, telling) if (x := self.weight(w, own)) > (floor if w in written else max(floor, 0.0))])
+            return tuple([(w, x) for w in readings(span, lp, telling) if (x := weight(w)) > (floor if w in written else sure)])
 
         return Memory(weigh, most)
 
@@ -457,7 +491,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = 20_000, least: int = 2)
 
         from .words import chunks
 
-        own = [words.value.memory(lm.value, k, 40_000) for k in (0, 1)]
+        own = [words.value.memory(lm.value, k, 20_000) for k in (0, 1)]
         for batch in chunks(batches, "text"):
             y = batch.column("toxic").to_pylist()
             x = [words.value.strongest(t, own[k]) for t, k in zip(spans(batch.column("text").to_pylist(), lm.value), y)]
