@@ -35,7 +35,7 @@ def kernel_join(train: DataFrame, test: DataFrame, bandwidth: float, kernel: str
     Distances are shifted by the nearest one, so far points fall back to it instead of dividing 0 by 0.
     """
     d2 = F.aggregate(F.zip_with("x", "tx", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)
-    pairs = train.select("cluster_id", "x", "y").join(F.broadcast(test.select("cluster_id", "t", F.col("x").alias("tx"))), "cluster_id").withColumn("d2", d2)
+    pairs = train.select("cluster_id", "x", "y").join(test.select("cluster_id", "t", F.col("x").alias("tx")), "cluster_id").withColumn("d2", d2)
     z = F.col("d2") / (2 * bandwidth * bandwidth) if kernel == "gaussian" else F.sqrt("d2") / bandwidth
     near = Window.partitionBy("cluster_id", "t")
     weighed = pairs.withColumn("z", z).withColumn("w", F.exp(F.min("z").over(near) - F.col("z")))

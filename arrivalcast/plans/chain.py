@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..operators import cluster, features, history
 from ..sources import traces
-from ..sources.catalog import keep
+from ..sources.catalog import keep, kept_only
 
 
 def _days(a: str, b: str) -> int:
@@ -45,7 +45,7 @@ def once(spark: SparkSession, key: tuple, make) -> DataFrame:
         path = spark._jvm.org.apache.hadoop.fs.Path(_kept[key].inputFiles()[0]) if _kept[key].inputFiles() else None
         if path is not None and path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
             return _kept[key]
-    _kept[key] = keep(make(), "-".join(str(k) for k in key[2:] if isinstance(k, (str, int)))[:60].replace("/", "_"))
+    _kept[key] = kept_only(make, "-".join(str(k) for k in key[2:] if isinstance(k, (str, int)))[:60].replace("/", "_"))
     return _kept[key]
 
 

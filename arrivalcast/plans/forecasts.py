@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..operators import advisor, cluster, features, forecast, history, metrics
+from ..sources.catalog import shared_folder
 from ..sources.tables import read
 from . import chain
 from .registry import CLASSES_SQL, HOURS, NUMBER_SQL, SERIES_SQL, START, class_counts, func_series, log, log_of, number, query, templates_of
@@ -387,6 +390,14 @@ def ix_replay(spark, d):
     return advisor.replay(loads, costed(spark, d), built, START + SPLIT * 60, 16).select("step", "n", F.round("latency", 4).alias("latency"))
 
 
+@query("SELECT count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders WHERE o_custkey BETWEEN 100 AND 200")
+def ix_layout(spark, d):
+    """A range read from the copy that is clustered on its column, the analogue of using an index."""
+    path = f"{shared_folder(spark)}/layout-{uuid.uuid4().hex}"
+    advisor.apply_layout(read(spark, d, "orders"), path, "o_custkey")
+    return spark.read.parquet(path).where(F.col("o_custkey").between(100, 200)).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+
 @query(f"SELECT count(*) AS differing FROM (SELECT tbl, col FROM (SELECT *, row_number() OVER (PARTITION BY query ORDER BY index_cost, tbl, col) AS r FROM {_COST} c WHERE scan_cost > index_cost) x WHERE r = 1 EXCEPT SELECT tbl, col FROM {_BUILT}) y")
 def m_ix_diff(spark, d):
     built = spark.createDataFrame([("orders", "o_custkey"), ("part", "p_partkey"), ("lineitem", "l_orderkey")], "tbl string, col string")

@@ -18,8 +18,27 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+#: Folders that ``keep`` has written in this process, oldest first, and those that stay for later queries.
+_made: list[str] = []
+_pinned: set[str] = set()
+
+
 def keep(df: DataFrame, name: str) -> DataFrame:
     """``df`` written once and read again: cuts lineage and survives lost executors."""
     path = f"{shared_folder(df.sparkSession)}/catalog-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def kept_only(make, name: str) -> DataFrame:
+    """``keep`` of the lazy result of ``make()``; the tables made on the way go, but for those that stay themselves."""
+    since = len(_made)
+    out = keep(make(), name)
+    _pinned.add(_made[-1])
+    for path in _made[since:]:
+        if path not in _pinned:
+            target = out.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(out.sparkSession._jsc.hadoopConfiguration()).delete(target, True)
+    del _made[since:]
+    return out
