@@ -37,17 +37,17 @@ def _anchors(window: int, period: int, cover: tuple[int, ...]):
         inside = np.isin(np.arange(period), cover)
         for batch in chunks(batches, "text"):
             parts = []
-            for i, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist()):
+            for i, th, text in zip(batch.column("doc_id").to_pylist(), batch.column("th").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist()):
                 words = ByteWords(text or b"")
                 if i is None or words.n < window:
                     continue
                 h = words.hashes(window - period + 1)
                 pos = np.flatnonzero(inside[np.arange(len(h)) % period])
                 a, b = words.whole()
-                parts.append((h[pos], np.full(len(pos), i, np.int64), np.full(len(pos), a, np.uint64), np.full(len(pos), b, np.uint64), pos.astype(np.int32)))
+                parts.append((h[pos], np.full(len(pos), i, np.int64), np.full(len(pos), th, np.int64), np.full(len(pos), a, np.uint64), np.full(len(pos), b, np.uint64), pos.astype(np.int32)))
             if parts:
-                h, i, a, b, pos = map(np.concatenate, zip(*parts))
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(i), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(pos)], ["anchor", "doc_id", "seq", "seq2", "pos"])
+                h, i, th, a, b, pos = map(np.concatenate, zip(*parts))
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(i), pa.array(th), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(pos)], ["anchor", "doc_id", "th", "seq", "seq2", "pos"])
 
     return run
 
@@ -58,10 +58,10 @@ def _windows(window: int, period: int):
 
         for batch, texts in restored(batches):
             parts = []
-            for i, seq, text, at in zip(batch.column("doc_id").to_pylist(), batch.column("seq").to_pylist(), texts, batch.column("at")):
+            for i, th, text, at in zip(batch.column("doc_id").to_pylist(), batch.column("th").to_pylist(), texts, batch.column("at")):
                 words = ByteWords(text)
                 n = words.n - window + 1
-                if n < 1 or _signed(words.whole()[0]) != seq:  # a repeated doc_id may bring positions of another text
+                if n < 1:
                     continue
                 at = np.asarray(at.values, np.int64)
                 edge = np.zeros(n + 1, np.int64)
@@ -69,10 +69,10 @@ def _windows(window: int, period: int):
                 np.add.at(edge, np.maximum(at - period + 1, 0), 1)
                 np.add.at(edge, np.minimum(at + 1, n), -1)
                 pos = np.flatnonzero(np.cumsum(edge[:n]) > 0)
-                parts.append((words.hashes(window)[pos], (words.hashes(window, second=True)[pos] >> np.uint64(32)).astype(np.uint32), np.full(len(pos), i, np.int64), pos.astype(np.int32)))
+                parts.append((words.hashes(window)[pos], (words.hashes(window, second=True)[pos] >> np.uint64(32)).astype(np.uint32), np.full(len(pos), i, np.int64), np.full(len(pos), th, np.int64), pos.astype(np.int32)))
             if parts:
-                h, g, i, pos = map(np.concatenate, zip(*parts))
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(g.view(np.int32)), pa.array(i), pa.array(pos)], ["h", "g", "doc_id", "pos"])
+                h, g, i, th, pos = map(np.concatenate, zip(*parts))
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(g.view(np.int32)), pa.array(i), pa.array(th), pa.array(pos)], ["h", "g", "doc_id", "th", "pos"])
 
     return run
 
@@ -83,17 +83,13 @@ def _cut(window: int):
 
         for batch, texts in restored(batches):
             rows = []
-            for text, hits, copies in zip(texts, batch.column("hits").to_pylist(), batch.column("copies").to_pylist()):
+            for text, hits, copy in zip(texts, batch.column("hits"), batch.column("copy").to_pylist()):
                 words = ByteWords(text)
                 n, gone, kept = words.n, 0, words.joined()
-                if copies and n >= window and _signed(words.whole()[0]) in copies:
+                if copy:
                     gone, kept = n, b""
-                elif hits and n >= window:
-                    own = words.hashes(window).view(np.int64)
-                    at = np.array([x["pos"] for x in hits], np.int64)
-                    h = np.array([x["h"] for x in hits], np.int64)
-                    ok = at < len(own)
-                    at = at[ok][own[at[ok]] == h[ok]]
+                elif hits.is_valid:
+                    at = np.asarray(hits.values, np.int64)
                     edge = np.zeros(n + 1, np.int64)
                     np.add.at(edge, at, 1)
                     np.add.at(edge, at + window, -1)
@@ -120,31 +116,32 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, period: int = PERIOD,
     if period > window:
         raise ValueError("the period must not exceed the window")
     spark = docs.sparkSession
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    bodies = source.mapInArrow(compressed, "doc_id long, body binary")
-    anchors = saved(source.mapInArrow(_anchors(window, period, cover), "anchor long, doc_id long, seq long, seq2 long, pos int"), "anchors")
-    texts = saved(anchors.select("doc_id", "seq", "seq2").distinct(), "texts")
+    # the hash of the text stands beside the id, so a repeated id is as many texts as it has
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
+    own = ["doc_id", "th"]
+    bodies = source.mapInArrow(compressed, "doc_id long, th long, body binary")
+    anchors = saved(source.mapInArrow(_anchors(window, period, cover), "anchor long, doc_id long, th long, seq long, seq2 long, pos int"), "anchors")
+    texts = saved(anchors.select(*own, "seq", "seq2").distinct(), "texts")
     least = saved(texts.groupBy("seq", "seq2").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "least")
-    copies = saved(texts.join(least, ["seq", "seq2"]).where("doc_id > least").select("doc_id", "seq"), "copies")
+    copies = saved(texts.join(least, ["seq", "seq2"]).where("doc_id > least").select(*own), "copies")
     shared = saved(anchors.groupBy("anchor").agg(F.min("seq").alias("a"), F.max("seq").alias("b")).where("a < b").select("anchor"), "shared")
     release(spark)
-    found = anchors.select("anchor", "doc_id", "seq", "pos").join(shared, "anchor", "left_semi").groupBy("doc_id", "seq").agg(F.collect_set("pos").alias("at"))
-    at = saved(found.join(copies, ["doc_id", "seq"], "left_anti"), "positions")
+    found = anchors.select("anchor", *own, "pos").join(shared, "anchor", "left_semi").groupBy(*own).agg(F.collect_set("pos").alias("at"))
+    at = saved(found.join(copies, own, "left_anti"), "positions")
     for t in (anchors, texts, least, shared):
         discard(t)
     release(spark)
-    windows = saved(bodies.join(at, "doc_id").mapInArrow(_windows(window, period), "h long, g int, doc_id long, pos int"), "windows")
+    windows = saved(bodies.join(at, own).mapInArrow(_windows(window, period), "h long, g int, doc_id long, th long, pos int"), "windows")
     discard(at)
     release(spark)
     first = saved(windows.groupBy("h", "g").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("h", "g", "least"), "first")
     release(spark)
-    hits = saved(windows.join(first, ["h", "g"]).where("doc_id > least").groupBy("doc_id").agg(F.collect_list(F.struct("pos", "h")).alias("hits")), "hits")
+    hits = saved(windows.join(first, ["h", "g"]).where("doc_id > least").groupBy(*own).agg(F.collect_set("pos").alias("hits")), "hits")
     discard(windows)
     discard(first)
     release(spark)
-    whole = copies.groupBy("doc_id").agg(F.collect_set("seq").alias("copies"))
-    marks = hits.join(whole, "doc_id", "full").select("doc_id", "hits", "copies")
-    return bodies.join(marks, "doc_id", "left").mapInArrow(_cut(window), "doc_id long, n_words long, n_removed long, kept string")
+    marks = hits.join(copies.withColumn("copy", F.lit(True)), own, "full").select(*own, "hits", "copy")
+    return bodies.join(marks, own, "left").mapInArrow(_cut(window), "doc_id long, n_words long, n_removed long, kept string")
 
 
 def repeats_digest(docs: DataFrame) -> DataFrame:

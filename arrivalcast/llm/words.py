@@ -111,13 +111,15 @@ def chunks(batches, column: str, most: int = 2_000_000, rows: int = 1000):
 
 
 def compressed(batches):
-    """Batches of (doc_id, text) as (doc_id, body), the text compressed for a shuffle."""
+    """Batches with the column ``text`` as ``body``, compressed for a shuffle, last; the others come first as they are."""
     import pyarrow as pa
     import zstandard
 
     pack = zstandard.ZstdCompressor(level=1).compress
     for batch in chunks(batches, "text"):
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([pack(t or b"") for t in batch.column("text").cast(pa.binary()).to_pylist()], pa.binary())], ["doc_id", "body"])
+        kept = [c for c in batch.schema.names if c != "text"]
+        body = pa.array([pack(t or b"") for t in batch.column("text").cast(pa.binary()).to_pylist()], pa.binary())
+        yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], body], [*kept, "body"])
 
 
 def restored(batches):
