@@ -127,11 +127,15 @@ def log_sql(trace: str, dialect: str = "duckdb") -> str:
             tag = f" AND {'tag'}{f}{s} = 1" if trace == "evolving" and base.startswith("SELECT") and "WHERE" in base and not any(w in base for w in ("GROUP", "ORDER")) else ""
             whens.append(f"WHEN f = {f} AND shape = {s} THEN {_quote(base + tag)}")
     text = _filled("CASE " + " ".join(whens) + " END")
-    # brackets around each comparison, where a condition is nothing but comparisons joined by AND; the text is named once
+    # four spellings: as it is, upper case, other blanks, and with a stop and brackets around each comparison where a condition is
+    # nothing but comparisons joined by AND; the text is named once, so the generated code stays small
     simple = [f * 100 + k for f in range(6 if trace == "evolving" else 5) for k in range(many) if " WHERE " in (base := SHAPES[(f + k // 6) % 5][k % 6]) and not any(w in base for w in (" BY ", " BETWEEN ", " LIMIT "))]
-    if_simple = lambda yes, no: f"CASE WHEN f * 100 + shape IN ({', '.join(map(str, simple))}) THEN '{yes}' ELSE '{no}' END"
-    bracketed = f"replace(replace(s0, ' WHERE ', {if_simple(' WHERE (', ' WHERE ')}), ' AND ', {if_simple(') AND (', ' AND ')}) || {if_simple(') ;', ' ;')}"
-    noise = f"CASE e % 4 WHEN 1 THEN upper(s0) WHEN 2 THEN replace(s0, ' ', chr(10) || chr(9)) WHEN 3 THEN {bracketed} ELSE s0 END"
+    odd = f"e % 4 = 3 AND f * 100 + shape IN ({', '.join(map(str, simple))})"
+    pick = lambda when, yes, no: f"CASE WHEN {when} THEN {yes} ELSE {no} END"
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    noise = f"replace(replace(replace(s0, ' WHERE ', {pick(odd, repr(' WHERE ('), repr(' WHERE '))}), ' AND ', {pick(odd, repr(') AND ('), repr(' AND '))}), ' ', {pick('e % 4 = 2', 'chr(10) || chr(9)', repr(' '))})"
+    noise += f" || {pick(odd, repr(') ;'), pick('e % 4 = 3', repr(' ;'), repr('')))}"
+    noise = f"translate({noise}, {pick('e % 4 = 1', repr(letters), repr(''))}, {pick('e % 4 = 1', repr(letters.upper()), repr(''))})"
     emitted = "(shape % 6 < 4 OR e % 4 < 3)"
     if trace == "evolving":
         emitted += " AND ts >= TIMESTAMP '1995-01-01 00:00:00' + CASE WHEN shape < 6 THEN INTERVAL '0' DAY WHEN shape = 6 THEN INTERVAL '180' DAY WHEN shape = 7 THEN INTERVAL '360' DAY ELSE INTERVAL '1580' DAY END"
