@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from arrivalcast.llm import decontam, mixing, packing, simhash, toxicity
-from arrivalcast.llm.shared import saved
+from arrivalcast.llm.shared import discard, saved, settled  # noqa: F401
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -61,8 +61,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the documents of ``sf_dir``."""
-    docs = _table(spark, sf_dir, "documents")
+    """All stages over the documents of ``sf_dir``; a stage's own tables go once its result is written, its input once the next one's is."""
+    docs, before = _table(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
-        docs = saved(stage(spark, docs, sf_dir), name)
+        docs = settled(lambda stage=stage, docs=docs: stage(spark, docs, sf_dir), name)
+        if before is not None:
+            discard(before)
+        before = docs
     return docs
