@@ -25,6 +25,10 @@ def shared_dir(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+#: Folders of the tables that ``saved`` has written in this process, oldest first.
+_made: list[str] = []
+
+
 def saved(df: DataFrame, label: str) -> DataFrame:
     """``df`` written once to the shared folder and read again.
 
@@ -33,16 +37,30 @@ def saved(df: DataFrame, label: str) -> DataFrame:
     """
     path = f"{shared_dir(df.sparkSession)}/llm-{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def discard(df: DataFrame) -> None:
     """Remove the files behind a table made by ``saved``; ``df`` is unusable after."""
-    spark = df.sparkSession
-    jvm = spark._jvm
     for path in {f.rpartition("/")[0] for f in df.inputFiles()}:
-        target = jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+        _remove(df.sparkSession, path)
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def settled(make, label: str) -> DataFrame:
+    """``saved`` of the lazy result of ``make()``, and then without the tables that were made on the way to it."""
+    since = len(_made)
+    df = make()
+    out = saved(df, label)
+    for path in _made[since:-1]:
+        _remove(df.sparkSession, path)
+    del _made[since:-1]
+    return out
 
 
 def unfolded(df: DataFrame, count: str, largest: int, most: int = 10_000) -> DataFrame:
