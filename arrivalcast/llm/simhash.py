@@ -148,10 +148,10 @@ def _signed(value: int) -> int:
 
 
 def bucketed(prints: DataFrame, masks: list[int]) -> DataFrame:
-    """(fp, table) of the distinct fingerprints ``prints`` (fp) for each bucket that holds two or more."""
+    """(fp, table, key) of the distinct fingerprints ``prints`` (fp) for each bucket that holds two or more."""
     keyed = prints.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in masks])).alias("table", "key"))
     full = saved(keyed.groupBy("table", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("table", "key"), "buckets")
-    return keyed.join(full, ["table", "key"], "left_semi").select("fp", "table")
+    return keyed.join(full, ["table", "key"], "left_semi").select("fp", "table", "key")
 
 
 def meetings(prints: DataFrame, radius: int = 2, masks: list[int] | None = None) -> DataFrame:
@@ -295,8 +295,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
 
     A Jaccard similarity s moves each bit with probability acos(2s / (1 + s)) / pi, about
     0.15 at 0.8, far more than a covering radius of a few bits can reach on 64 bits. So beside
-    the covering tables on whole fingerprints, sampled SimHashes (see ``fingerprints``) propose
-    texts, as do equal fingerprints. Each distinct text is a node of its own, so identical texts
+    the buckets of the covering tables on whole fingerprints, sampled SimHashes (see ``fingerprints``)
+    propose texts, as do equal fingerprints. Each distinct text is a node of its own, so identical texts
     are in one component from the start. Whole texts decide (``bucket_links``): two that share a
     bucket and are alike end in one component.
 
@@ -309,7 +309,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, similarity: float = 0.8, rad
     texts = fps.groupBy("digest").agg(F.min(F.struct("doc_id", "fp", "n", "keys")).alias("t"))
     texts = saved(texts.select(F.monotonically_increasing_id().alias("node"), "digest", "t.*"), "texts")
     prints = saved(texts.select("fp").distinct(), "prints")
-    close = meetings(prints, radius).select(F.explode("members").alias("fp"), F.xxhash64("table", "centre").alias("key"))
+    close = bucketed(prints, covering_masks(radius)).select("fp", F.xxhash64("table", "key", F.lit("cover")).alias("key"))
     keyed = texts.select("node", "n", F.explode(F.concat("keys", F.array(F.xxhash64("fp", F.lit("whole"))))).alias("key"))
     keyed = keyed.unionByName(texts.join(close, "fp").select("node", "n", "key"))
     rest = saved(keyed.select("key", "node", "n").distinct(), "keys")
