@@ -252,39 +252,44 @@ def similarities(pairs: DataFrame, bodies: DataFrame, size: int) -> DataFrame:
 def bucket_links(rest: DataFrame, bodies: DataFrame, size: int, similarity: float) -> DataFrame:
     """Edges (src, dst) that connect, in each bucket ``key`` of ``rest`` (key, node, n), all alike texts.
 
-    ``n`` is the number of distinct shingles. Rounds go on until no bucket has members left. In
-    each, the smallest nodes of a bucket (1, then 2, 4, ...) are leaders; whole texts decide
-    about every other member. Jaccard distance is a metric, so a member d from its leader may leave
-    if every member its leader rejects is farther than d and the distance still alike
-    together: none of those can be alike to it. All others stay, and each leader has met all.
+    ``n`` is the number of distinct shingles. Rounds go on until the members left in every bucket are
+    known to be connected. In each, 1, then 2, 4, ... leaders meet all other members, whole texts decide, and the leaders
+    leave. Members that earlier links connect carry one label and aren't compared; leaders are taken from
+    the smallest labels of a bucket first, so a large group of copies meets the few others, not itself.
     """
     slack = 1e-9
-    low = 2 * similarity - 1 - slack
     judged: DataFrame | None = None
+    labels: DataFrame | None = None
     leaders = 1
     while True:
-        if leaders == 1:
-            head = rest.groupBy("key").agg(F.min(F.struct("node", "n")).alias("h"), F.count(F.lit(1)).alias("many")).where("many > 1")
-            head = head.select("key", F.col("h.node").alias("lead"), F.col("h.n").alias("lead_n"), F.col("h.node").alias("last"))
-        else:
-            first = rest.withColumn("rank", F.row_number().over(Window.partitionBy("key").orderBy("node"))).where(F.col("rank") <= leaders)
-            head = first.select("key", F.col("node").alias("lead"), F.col("n").alias("lead_n"), F.max("node").over(Window.partitionBy("key")).alias("last"))
-        held = saved(rest.join(saved(head, "leaders"), "key").where("node > lead"), "held")
+        named = rest.withColumn("label", F.col("node")) if labels is None else rest.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        if labels is None:  # no links yet: buckets of one member go without a window
+            named = named.join(rest.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1").select("key"), "key", "left_semi")
+        named = saved(named, "named")
+        classes = named.groupBy("key", "label").agg(F.count(F.lit(1)).alias("same"))
+        open_keys = classes.groupBy("key").agg(F.count(F.lit(1)).alias("classes")).where("classes > 1").select("key")
+        held = saved(named.join(open_keys, "key", "left_semi"), "held")
         discard(rest)
         if held.isEmpty():
             break
-        pairs = held.where(F.least("n", "lead_n") >= low * F.greatest("n", "lead_n")).select(F.col("node").alias("src"), F.col("lead").alias("dst")).distinct()
+        if leaders == 1:
+            first = held.join(classes, ["key", "label"]).groupBy("key").agg(F.min(F.struct("same", "node", "n", "label")).alias("h")).select("key", F.col("h.node").alias("lead"), F.col("h.n").alias("lead_n"), F.col("h.label").alias("lead_label"))
+        else:
+            order = Window.partitionBy("key").orderBy("same", "node")
+            first = held.join(classes, ["key", "label"]).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= leaders)
+            first = first.select("key", F.col("node").alias("lead"), F.col("n").alias("lead_n"), F.col("label").alias("lead_label"))
+        first = saved(first, "leaders")
+        met = held.join(first, "key").where((F.col("label") != F.col("lead_label")) & (F.least("n", "lead_n") >= (similarity - slack) * F.greatest("n", "lead_n")))
+        pairs = met.select(F.greatest("node", "lead").alias("src"), F.least("node", "lead").alias("dst")).distinct()
         if judged is not None:
             pairs = pairs.join(judged, ["src", "dst"], "left_anti")
         fresh = saved(similarities(saved(pairs, "pairs"), bodies, size), "judged")
         judged = fresh if judged is None else judged.unionByName(fresh)
-        met = saved(held.join(judged.toDF("node", "lead", "sim"), ["node", "lead"], "left").where("node > last").select("key", "node", "n", "lead", "sim"), "met")
+        rest = saved(held.join(first.select("key", F.col("lead").alias("node")), ["key", "node"], "left_anti").select("key", "node", "n"), "keys")
+        links = judged.where(F.col("sim") >= similarity).select("src", "dst")
+        labels = saved(connected_components(links).select("node", F.col("root").alias("label")), "labels")
+        discard(named)
         discard(held)
-        near = met.where((F.col("sim") >= low) & (F.col("sim") < similarity)).groupBy("key", "lead").agg(F.max("sim").alias("next"))
-        leaves = (F.col("sim") >= similarity) & (F.col("next").isNull() | (F.col("sim") > F.col("next") + (1 - similarity) + slack))
-        rest = met.join(near, ["key", "lead"], "left").groupBy("key", "node", "n").agg(F.max(F.coalesce(leaves, F.lit(False))).alias("gone")).where("not gone").select("key", "node", "n")
-        rest = saved(rest, "keys")
-        discard(met)
         leaders *= 2
     none = rest.sparkSession.createDataFrame([], "src long, dst long")
     return none if judged is None else judged.where(F.col("sim") >= similarity).select("src", "dst")
