@@ -337,9 +337,13 @@ def match_volume(features: DataFrame, volumes: DataFrame, target: float, k: int
 
 
 def unseen_share(log_slice: DataFrame, known: DataFrame) -> DataFrame:
-    """One row: share of statements whose template is not known; above a threshold it is time to cluster again."""
+    """One row: share of statements whose template is not known; above a threshold it is time to cluster again.
+
+    A row of the slice is a statement, or ``n`` of them where it has that column.
+    """
     marked = log_slice.join(F.broadcast(known.select("template_id").distinct().withColumn("seen", F.lit(1))), "template_id", "left")
-    return marked.agg(F.count(F.lit(1)).alias("n"), F.avg(F.when(F.col("seen").isNull(), 1.0).otherwise(0.0)).alias("unseen"))
+    many = F.col("n") if "n" in log_slice.columns else F.lit(1).cast("long")
+    return marked.select("seen", many.alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), (F.sum(F.when(F.col("seen").isNull(), F.col("n")).otherwise(0)) / F.sum("n")).alias("unseen"))
 
 
 def retire(templates: DataFrame, now: int, idle: int = 7 * 1440) -> DataFrame:

@@ -51,7 +51,7 @@ def once(spark: SparkSession, key: tuple, make) -> DataFrame:
 
 def counts(spark, d: str, trace: str, minutes: int | None = None) -> DataFrame:
     """(class_id, bucket, n): arrivals of each template for each interval."""
-    fine = once(spark, (d, "counts", trace, 10 if trace == "cyclic" else 1440), lambda: history.count(traces.query_log(spark, d, trace), 10 if trace == "cyclic" else 1440).withColumnRenamed("template_id", "class_id"))
+    fine = once(spark, (d, "counts", trace, 10 if trace == "cyclic" else 1440), lambda: history.count(traces.folded_log(spark, d, trace), 10 if trace == "cyclic" else 1440).withColumnRenamed("template_id", "class_id"))
     minutes = minutes or GRID[trace][1]
     return history.rebin(fine, minutes, "class_id")
 

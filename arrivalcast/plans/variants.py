@@ -8,14 +8,14 @@ from ..operators import cluster, features, forecast, history, metrics
 from ..streaming import ingest
 from . import chain
 from . import forecasts as fc
-from .registry import class_features, log, query
+from .registry import class_features, folded, query
 from .surrounding import stream
 
 
 @query()
 def cl_logical(spark, d):
     """Clusters by statement form, rho tuned so that the three largest hold about 70 % of the volume."""
-    names = history.dictionary(log(spark, d))
+    names = cluster.keep(history.dictionary(folded(spark, d)), "dictionary")  # read in every round
     f = cluster.keep(features.logical(history.facts(names)).select(F.col("template_id").alias("class_id"), "vec", F.lit(0).alias("first")), "logical")
     rho, found = cluster.match_volume(f, names.select(F.col("template_id").alias("class_id"), F.col("total").alias("n")), 0.7, rounds=4)
     return found.withColumn("rho", F.lit(rho))
@@ -53,5 +53,5 @@ def param_reservoir_stream(spark, d):
 @query()
 def tpl_canonical(spark, d):
     """Templates as the fast pass makes them, and how Spark's parser reads each."""
-    names = history.dictionary(log(spark, d))
+    names = cluster.keep(history.dictionary(folded(spark, d)), "dictionary")  # read twice
     return history.parsed_kind(spark, names).select("template_id", "root").join(names.select("template_id", "template"), "template_id")

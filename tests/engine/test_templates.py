@@ -1,9 +1,14 @@
+import random
+
 import pandas as pd
+import pytest
 from pyspark.sql import functions as F
 
 from arrivalcast.functions import templating as T
 from arrivalcast.functions.udfs import template_exact
 from arrivalcast.operators import history
+from arrivalcast.sources import traces
+from arrivalcast.sources.tables import read
 
 ZOO = [
     ("SELECT a FROM t2 WHERE a_1 = 'it''s' AND b > -3.5e2", "select a from t2 where a_1=? and b>?"),
@@ -92,3 +97,27 @@ def test_trees_of_templates(spark):
     got = {r.template_id: (r.root, r.nodes, r.tables) for r in history.parsed_kind(spark, rows).collect()}
     assert got["a"] == ("Project", ["Project", "Filter", "UnresolvedRelation"], ["t"])
     assert got["b"][0] == "Aggregate" and got["b"][2] == ["t", "u"] and got["c"] == (None, None, None)
+
+
+@pytest.mark.parametrize("trace", ["cyclic", "spiky", "evolving", "raw"])
+def test_folded_log_says_the_same(spark, trace):
+    table = {"spiky": "orders", "evolving": "lineitem"}.get(trace, "events")
+    read(spark, "/root/testdata/sf0.001", table).createOrReplaceTempView(table)
+    want = spark.sql(traces.log_sql(trace, "spark")).select("query_id", "minute", "func", "shape", "sql_text")
+    got = traces.query_log(spark, "/root/testdata/sf0.001", trace)
+    assert got.count() == want.count() > 0 and got.exceptAll(want).isEmpty()
+    folded = traces.folded_log(spark, "/root/testdata/sf0.001", trace)
+    assert folded.agg(F.sum("copies")).first()[0] == want.count()
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(history.count(folded, 1440)) == rows(history.count(want, 1440))
+    assert rows(history.dictionary(folded)) == rows(history.dictionary(want))
+
+
+def test_bare_texts_have_the_template_of_the_statement(spark):
+    rng = random.Random(5)
+    parts = ["'", "''", "-", "--", "/*", "*/", "\n", " ", "  ", ",", "(", ")", "=", "<", "5", "12", "0", "0x1f", "1.5", ".5", "5.", "1e5", "2e-3", "e", "and ", "between ", "in(", "values(", "where ", "a_1", "?", ";", "null", "+", "*", "/", "'a 5'", "limit ", "'it''s 7'", "-3", "5K", "é"]
+    texts = [(a,) for a, _ in ZOO] + [("".join(rng.choice(parts) for _ in range(rng.randint(1, 14))),) for _ in range(5000)]
+    df = spark.createDataFrame(texts, "x string")
+    assert df.where(~T.template(T.bare(F.col("x"))).eqNullSafe(T.template(F.col("x")))).isEmpty()
+    log = spark.createDataFrame([(f"SELECT a FROM t WHERE b = {i} AND c > -{i}.5 AND d = 'x{i}' -- {i}",) for i in range(500)], "x string")
+    assert log.select(T.bare(F.col("x"))).distinct().count() == 1
