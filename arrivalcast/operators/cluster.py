@@ -295,7 +295,13 @@ def _small_epoch(previous: DataFrame | None, rows: DataFrame, rho: float, featur
     held = rows.orderBy(F.desc("volume"), "class_id").collect()
     own = {} if previous is None else {r.class_id: r.cluster_id for r in previous.join(F.broadcast(rows.select("class_id")), "class_id", "left_semi").collect()}
     fresh = 1 if previous is None else (previous.agg(F.max("cluster_id")).first()[0] or 0) + 1
-    v, out = {r.class_id: np.array(r.vec, float) for r in held}, {}
+    made = small_step([(r.class_id, np.array(r.vec, float), r["first"]) for r in held], own, fresh, rho, feature)
+    return keep(spark.createDataFrame(list(made.items()), f"class_id {kind}, cluster_id long"), "epoch")
+
+
+def small_step(held: list, own: dict, fresh: int, rho: float = RHO, feature: str = "arrival") -> dict:
+    """Clusters of ``held`` ((class_id, vec, first) by volume, then id), given those of the period before and the next free number."""
+    v, out = {name: vec for name, vec, _ in held}, {}
 
     def means(assigned):
         members: dict[int, list] = {}
@@ -307,18 +313,18 @@ def _small_epoch(previous: DataFrame | None, rows: DataFrame, rho: float, featur
     ids = sorted(middle)
     c = np.array([middle[i] for i in ids]) if ids else None
     rest = []
-    for r in held:
-        if r.class_id in own and similarities(v[r.class_id][None], middle[own[r.class_id]][None], None, feature)[0, 0] > rho:
-            out[r.class_id] = own[r.class_id]
+    for name, vec, first in held:
+        if name in own and similarities(vec[None], middle[own[name]][None], None, feature)[0, 0] > rho:
+            out[name] = own[name]
             continue
-        sims = np.round(similarities(v[r.class_id][None], c, np.array([r["first"]]), feature)[0], 12) if ids else np.zeros(1)
+        sims = np.round(similarities(vec[None], c, np.array([first]), feature)[0], 12) if ids else np.zeros(1)
         if sims.max() > rho:
-            out[r.class_id] = ids[int(np.argmax(sims))]
+            out[name] = ids[int(np.argmax(sims))]
         else:
-            rest.append((r.class_id, v[r.class_id], r["first"]))
+            rest.append((name, vec, first))
     out |= place(rest, {}, rho, fresh, feature)
     into = merges(*means(out), rho, feature)
-    return keep(spark.createDataFrame([(k, into.get(i, i)) for k, i in out.items()], f"class_id {kind}, cluster_id long"), "epoch")
+    return {k: into.get(i, i) for k, i in out.items()}
 
 
 def match_volume(features: DataFrame, volumes: DataFrame, target: float, k: int = 3, feature: str = "logical", rounds: int = 8) -> tuple[float, DataFrame]:

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from datetime import datetime
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -63,13 +64,49 @@ def vectors(spark, rows: DataFrame, start: int, now: int, step: int) -> DataFram
     return features.arrival(window, features.sample_points(spark, start, now, step), "class_id").join(volume, "class_id")
 
 
+def _epoch_cells(rows: DataFrame, trace: str) -> DataFrame:
+    """(e, class_id, at, n, volume): the filled steps (as pairs of lists) of each template in the features' time of each epoch, all in one pass."""
+    start, step, steps = GRID[trace]
+    every, span = EPOCHS[trace]
+    i = F.floor((F.col("bucket") - start) / step)
+    first, last = F.floor(i / every), F.least(F.floor((i + span) / every) - 1, F.lit(steps // every - 1))
+    seen = rows.where(F.col("bucket") >= start).select("class_id", "n", i.alias("i"), first.alias("a"), last.alias("z")).where("a <= z")
+    each = seen.select("class_id", "n", "i", F.explode(F.sequence("a", "z")).alias("e"))
+    at = F.col("i") - F.greatest(F.lit(0), (F.col("e") + 1) * every - span)
+    return each.groupBy("e", "class_id").agg(F.collect_list(F.struct(at.alias("pos"), "n")).alias("at"), F.sum("n").alias("volume"))
+
+
+def _small_epochs(spark, cells: DataFrame, trace: str, rho: float) -> DataFrame:
+    """``epochs`` where the templates of an epoch are one batch: a bounded read for each, no job for each step."""
+    _, _, steps = GRID[trace]
+    every, span = EPOCHS[trace]
+    own, out = {}, []
+    for e in range(steps // every):
+        held = []
+        found = cells.where(F.col("e") == e).orderBy(F.desc("volume"), "class_id").collect()
+        for r in found:
+            vec = np.zeros(min((e + 1) * every, span))
+            for pos, n in r["at"]:
+                vec[pos] = n
+            held.append((r.class_id, vec, min(pos for pos, _ in r["at"])))
+        known = {r.class_id for r in found}
+        own = cluster.small_step(held, {k: c for k, c in own.items() if k in known}, max(own.values(), default=0) + 1, rho)
+        out += [(e, r.class_id, own[r.class_id], r.volume) for r in found]
+    return spark.createDataFrame(out, "day int, class_id string, cluster_id long, n long")
+
+
 def epochs(spark, d: str, trace: str, rho: float = cluster.RHO) -> DataFrame:
     """(day, class_id, cluster_id, n): the clusters at the end of each epoch of the whole trace, and their volume in its features' time."""
     start, step, steps = GRID[trace]
     every, span = EPOCHS[trace]
 
     def make():
-        rows, before, out = counts(spark, d, trace), None, None
+        rows = counts(spark, d, trace)
+        cells = keep(_epoch_cells(rows, trace), "cells")
+        most = cells.groupBy("e").count().agg(F.max("count")).first()[0] or 0
+        if most <= 1024 and most * span * 8 <= cluster.BATCH_BYTES:
+            return _small_epochs(spark, cells, trace, rho)
+        before, out = None, None
         for e, end in enumerate(range(every, steps + 1, every)):
             now = start + end * step
             own = keep(vectors(spark, rows, max(start, now - span * step), now, step), "vectors")
