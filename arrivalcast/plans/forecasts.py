@@ -342,8 +342,8 @@ def policies(spark, d, trace: str = "cyclic", steps: int = STEPS):
             out += [(p, s, t, c) for s, t, c in advisor.auto(rows, loads_ahead(spark, d, trace, own, steps), steps, advisor.KEYS, kinds, sizes)]
         start, step, _ = chain.GRID[trace]
         end = start + chain.TESTS[trace][0] * step
-        sample = history.with_template(log(spark, d, trace).where((F.col("minute") < end) & (F.pmod(F.xxhash64("query_id"), F.lit(20)) == 0)))
-        weight = {r.template_id: float(r["count"]) for r in sample.groupBy("template_id").count().collect()}
+        sample = history.dictionary(log(spark, d, trace).where((F.col("minute") < end) & (F.pmod(F.xxhash64("query_id"), F.lit(20)) == 0)))
+        weight = {r.template_id: float(r.total) for r in sample.select("template_id", "total").collect()}
         many = sum(1 for x in out if x[0] == "auto" and x[1] >= 0)
         out += [("static", -1, t, c) for t, c, _ in advisor.choose(rows, weight, many, advisor.KEYS, advisor.upkeep(weight, kinds, sizes))]
         return spark.createDataFrame(out, POLICY)

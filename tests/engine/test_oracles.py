@@ -8,7 +8,7 @@ import pytest
 from arrivalcast.plans import QUERIES, SQL
 
 DIR = "/root/testdata/sf0.001"
-NAMES = ["src_query_log_cyclic", "tpl_dictionary_spiky", "tpl_batch_insert", "hist_hour", "param_bottomk", "sim_pairs", "cl_centers", "cl_nearest", "cl_step2_evict", "cl_shares", "m_coverage_k", "fc_lag_frame", "fc_lr_lag1", "fc_kr", "fc_hybrid", "fc_to_hour_120", "ix_candidates", "ix_replay", "op_asof", "op_interval_join", "op_cube", "st_session", "udf_template"]
+NAMES = ["src_query_log_cyclic", "tpl_dictionary_spiky", "tpl_batch_insert", "hist_hour", "param_bottomk", "param_spread", "hist_dense", "cl_trigger", "cl_retire", "m_cum_templates_evolving", "sim_pairs", "cl_centers", "cl_nearest", "cl_step2_evict", "cl_shares", "m_coverage_k", "fc_lag_frame", "fc_lr_lag1", "fc_kr", "fc_hybrid", "fc_to_hour_120", "ix_candidates", "ix_replay", "op_asof", "op_interval_join", "op_cube", "st_session", "udf_template"]
 
 
 def plain(value):

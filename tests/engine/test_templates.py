@@ -121,3 +121,11 @@ def test_bare_texts_have_the_template_of_the_statement(spark):
     assert df.where(~T.template(T.bare(F.col("x"))).eqNullSafe(T.template(F.col("x")))).isEmpty()
     log = spark.createDataFrame([(f"SELECT a FROM t WHERE b = {i} AND c > -{i}.5 AND d = 'x{i}' -- {i}",) for i in range(500)], "x string")
     assert log.select(T.bare(F.col("x"))).distinct().count() == 1
+
+
+def test_moments_merge_over_texts(spark):
+    rows = [(f"SELECT a FROM t WHERE b = {i}" + (" ;" if i % 2 else "") + ("  " if i % 3 else ""), float(i * i) if i % 5 else None) for i in range(1, 60)] + [("DELETE FROM t", 4.0), (None, 1.0)]
+    df = spark.createDataFrame(rows, "sql_text string, v double")
+    want = {r.t: (r.n, r.m, r.s) for r in df.where("sql_text is not null").groupBy(T.template_id(F.col("sql_text")).alias("t")).agg(F.count("v").alias("n"), F.avg("v").alias("m"), F.stddev_samp("v").alias("s")).collect()}
+    got = {r.template_id: (r.n, r["mean"], r.spread) for r in history.moments(df, F.col("v")).collect()}
+    assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k]) for k in got)
