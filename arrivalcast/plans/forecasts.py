@@ -55,7 +55,8 @@ def fc_log_roundtrip(spark, d):
 
 @query(f"SELECT CASE WHEN t < {SPLIT} THEN 'train' ELSE 'test' END AS part, count(*) AS rows, min(t) AS first, max(t) AS last FROM {SERIES_SQL} s GROUP BY 1")
 def fc_split(spark, d):
-    return func_series(spark, d).groupBy(F.when(F.col("t") < SPLIT, "train").otherwise("test").alias("part")).agg(F.count(F.lit(1)).alias("rows"), F.min("t").alias("first"), F.max("t").alias("last"))
+    filled = F.count(F.when(F.col("n") >= 0, 1))  # counts the values of the series, which a bare count would leave unread
+    return func_series(spark, d).groupBy(F.when(F.col("t") < SPLIT, "train").otherwise("test").alias("part")).agg(filled.alias("rows"), F.min("t").alias("first"), F.max("t").alias("last"))
 
 
 def by_cluster(frame, fit, schema):

@@ -13,3 +13,10 @@ def test_epochs_in_one_pass_equal_epochs_one_by_one(spark, monkeypatch):
     want = rows(chain.epochs(spark, d, "spiky", 0.8000000001))
     spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
     assert got == want and len({r[0] for r in got}) == 5
+
+
+def test_split_reads_its_series(spark):
+    from arrivalcast.plans import QUERIES
+
+    plan = QUERIES["fc_split"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "parquet" in plan
