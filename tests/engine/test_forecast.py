@@ -161,3 +161,23 @@ def test_training_stops_early_and_keeps_the_best_weights():
 
     predict = forecast.train(forward, {"a": np.array([[2.0]])}, x, 2 * x[:, 0], epochs=200, patience=3)
     assert abs(predict.kept["a"][0, 0] - 2.0) < 1e-9 and len(steps) < 40  # already right: nothing improves
+
+
+def test_lstm_gradient_and_rows_of_arma():
+    rng = np.random.default_rng(3)
+    w = {"e": rng.normal(size=(2, 3)), "eb": rng.normal(size=(1, 3))}
+    for layer, wide in ((0, 3), (1, 4)):
+        w |= {f"x{layer}": rng.normal(size=(wide, 16)), f"h{layer}": rng.normal(size=(4, 16)), f"b{layer}": rng.normal(size=(1, 16))}
+    z, g = rng.normal(size=(5, 6, 2)), rng.normal(size=(5, 4))
+    v = {k: forecast.V(a) for k, a in w.items()}
+    forecast.lstm(z, v, 2).backward(g)
+    for k, a in w.items():
+        for at in list(np.ndindex(a.shape))[::5]:
+            moved = []
+            for step in (1e-6, -1e-6):
+                b = {n: x.copy() for n, x in w.items()}
+                b[k][at] += step
+                moved.append(float((forecast.lstm(z, {n: forecast.V(x) for n, x in b.items()}, 2).data * g).sum()))
+            assert abs((moved[0] - moved[1]) / 2e-6 - v[k].grad[at]) < 1e-5
+    rows, model = rng.normal(size=(7, 40)), (0.1, np.array([0.5, 0.2]), np.array([0.3]), None)
+    assert forecast.arma_ahead(rows, model, 4).tolist() == [forecast.arma_ahead(r, model, 4) for r in rows]

@@ -129,3 +129,23 @@ def test_moments_merge_over_texts(spark):
     want = {r.t: (r.n, r.m, r.s) for r in df.where("sql_text is not null").groupBy(T.template_id(F.col("sql_text")).alias("t")).agg(F.count("v").alias("n"), F.avg("v").alias("m"), F.stddev_samp("v").alias("s")).collect()}
     got = {r.template_id: (r.n, r["mean"], r.spread) for r in history.moments(df, F.col("v")).collect()}
     assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k]) for k in got)
+
+
+def test_count_runs_the_chain_once_for_many_intervals(spark):
+    rows = [(i, minute, f"SELECT a FROM t WHERE b = {i} AND c1 = {sign}{i % 3}.5") for i, (minute, sign) in enumerate((m, s) for m in range(-5, 5000, 7) for s in ("", "-"))]
+    rows += [(-1, 3, None), (-2, 4000, "")]
+    log = spark.createDataFrame(rows, "query_id long, minute long, sql_text string")
+    found = history.count(log, 2)
+    want = log.where("sql_text is not null").groupBy(T.template_id(F.col("sql_text")).alias("template_id"), (F.floor(F.col("minute") / 2) * 2).alias("bucket")).count()
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, want.collect()))
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.index("Generate explode") < plan.index("regexp_replace")  # the chain stands below what deals the intervals
+    assert "regexp_replace" not in plan[: plan.index("Generate explode")]
+
+
+def test_plain_numbers_of_bare(spark):
+    old = r"(?=[0-9])(?<=[\s=<>(,*/]|(?<![a-z0-9_?.])[+-])[0-9]+(?:\.[0-9]+)?(?:e[-+]?[0-9]+)?(?=[\s,;)=<>+*/-]|$)"
+    rng = random.Random(7)
+    texts = [("".join(rng.choice("0123a.e+-= ,()?_\n;") for _ in range(rng.randrange(25))),) for _ in range(5000)]
+    rows = spark.createDataFrame(texts, "t string")
+    assert rows.where(F.regexp_replace("t", old, "0") != F.regexp_replace("t", T.PLAIN, "0")).count() == 0
