@@ -118,6 +118,17 @@ def epochs(spark, d: str, trace: str, rho: float = cluster.RHO) -> DataFrame:
     return once(spark, (d, "epochs", trace, str(rho)), make)
 
 
+def _ranked(spark, own: DataFrame, rho: float) -> DataFrame:
+    """``discovered`` where the templates are one batch: a bounded read, no job for each step."""
+    held = own.orderBy(F.desc("volume"), "class_id").collect()
+    made = cluster.small_step([(r.class_id, np.array(r.vec, float), r["first"]) for r in held], {}, 1, rho)
+    total: dict[int, int] = {}
+    for r in held:
+        total[made[r.class_id]] = total.get(made[r.class_id], 0) + r.volume
+    rank = {c: i for i, c in enumerate(sorted(total, key=lambda c: (-total[c], c)))}
+    return spark.createDataFrame([(r.class_id, made[r.class_id], rank[made[r.class_id]], r.volume) for r in held], "class_id string, cluster_id long, rank long, n long")
+
+
 def discovered(spark, d: str, trace: str, rho: float = cluster.RHO, until: int | None = None) -> DataFrame:
     """(class_id, cluster_id, rank, n): clusters found on what was seen up to step ``until``, ranked by volume from 0."""
     start, step, _ = GRID[trace]
@@ -125,7 +136,11 @@ def discovered(spark, d: str, trace: str, rho: float = cluster.RHO, until: int |
 
     def make():
         now = start + until * step
-        own = keep(vectors(spark, counts(spark, d, trace), max(start, now - 720 * step), now, step), "vectors")
+        # one table of features for all thresholds
+        own = once(spark, (d, "vectors", trace, until), lambda: vectors(spark, counts(spark, d, trace), max(start, now - 720 * step), now, step))
+        many, size = cluster.width(own)
+        if many <= 1024 and many * size * 8 <= cluster.BATCH_BYTES:
+            return _ranked(spark, own, rho)
         found = cluster.epoch(None, own, rho)
         totals = own.select("class_id", F.col("volume").alias("n"))
         return found.join(totals, "class_id").join(cluster.volumes(found, totals).select("cluster_id", (F.col("rank") - 1).cast("long").alias("rank")), "cluster_id").select("class_id", "cluster_id", "rank", "n")

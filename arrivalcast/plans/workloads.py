@@ -229,15 +229,21 @@ def w13_rho(spark, d):
     ``normalised``: mean squared error one step ahead, divided by the mean square of what is forecast.
     """
 
-    def one(t, rho):
-        found = chain.discovered(spark, d, t, rho)
-        held = found.agg((F.sum(F.when(F.col("rank") < 3, F.col("n"))) / F.sum("n")).alias("coverage"), F.count_distinct("cluster_id").alias("clusters"))
+    def one(t):
+        start, step, steps = chain.GRID[t]
         at, end, _ = chain.TESTS[t]
-        made = forecast.forecast(chain.series(spark, d, t, 3, rho), [(t, "lr", 24 if t == "cyclic" else 14, 1, at, end, 504)])
-        error = made.agg((F.avg(F.pow(F.col("yhat") - F.col("actual"), F.lit(2.0))) / F.avg(F.pow("actual", F.lit(2.0)))).alias("normalised"), F.log(F.avg(F.pow(F.col("yhat") - F.col("actual"), F.lit(2.0)))).alias("log_mse"))
-        return held.crossJoin(error).withColumn("rho", F.lit(rho))
+        found = cluster.keep(union([chain.discovered(spark, d, t, rho).withColumn("rho", F.lit(rho)) for rho in RHOS]), "found")
+        # the three largest of each threshold, numbered apart, so that all series come of one pass over the counts
+        top = found.where("rank < 3").select("class_id", (F.array_position(F.array(*[F.lit(r) for r in RHOS]), F.col("rho")) * 3 - 3 + F.col("rank")).alias("cluster_id"))
+        lines = cluster.keep(chain.dense(spark, chain.counts(spark, d, t).join(F.broadcast(top), "class_id"), start, step, steps), "series")
+        own = [lines.where(F.col("cluster_id").between(3 * i, 3 * i + 2)) for i in range(len(RHOS))]
+        made = union([forecast.forecast(line, [(str(rho), "lr", 24 if t == "cyclic" else 14, 1, at, end, 504)]) for line, rho in zip(own, RHOS)])
+        off = F.pow(F.col("yhat") - F.col("actual"), F.lit(2.0))
+        error = made.groupBy(F.col("label").cast("double").alias("rho")).agg((F.avg(off) / F.avg(F.pow("actual", F.lit(2.0)))).alias("normalised"), F.log(F.avg(off)).alias("log_mse"))
+        held = found.groupBy("rho").agg((F.sum(F.when(F.col("rank") < 3, F.col("n"))) / F.sum("n")).alias("coverage"), F.count_distinct("cluster_id").alias("clusters"))
+        return held.join(error, "rho", "left").select("coverage", "clusters", "normalised", "log_mse", "rho")
 
-    return by_trace(lambda t: union([one(t, r) for r in RHOS]))
+    return by_trace(one)
 
 
 @query()
