@@ -12,9 +12,11 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..operators import cluster, forecast, history, metrics
+from ..sources import traces
+from ..sources.tables import read
 from . import chain
 from . import forecasts as fc
-from .registry import log, query, templated
+from .registry import START, log, query, templated
 
 TRACES = ("cyclic", "spiky", "evolving")
 RHOS = (0.5, 0.6, 0.7, 0.8, 0.9)
@@ -292,14 +294,27 @@ def w16_noisy(spark, d):
     return chain.once(spark, (d, "noisy"), make)
 
 
+def noisy_events(spark, d):
+    """(class_id, t, n): the given events as the noisy load, by the minute; a phase of ten hours runs four statements of its own.
+
+    What arrives in a minute is weighed by the rate of its phase and by the bursts of ``noisy``.
+    """
+    t = F.expr(traces.TOKENS["spark"]["minute"].format("ts")) - START
+    rows = read(spark, d, "events").select(t.alias("t"), (F.col("event_id") % 4).alias("k")).groupBy("t", "k").agg(F.count(F.lit(1)).alias("n"))
+    phase = F.floor(F.col("t") / PHASE)
+    rate = F.element_at(F.array(*[F.lit(r) for r in PHASES]), (F.pmod(phase, F.lit(len(PHASES))) + 1).cast("int"))
+    burst = F.conv(F.substring(F.md5(F.concat(F.col("t").cast("string"), F.lit("a"))), 1, 7), 16, 10).cast("double") / float(1 << 28) < 0.01
+    return rows.select(F.concat(phase.cast("string"), F.lit("-"), F.col("k").cast("string")).alias("class_id"), "t", (F.col("n") * rate * F.when(burst, 10).otherwise(1)).cast("long").alias("n"))
+
+
 @query()
 def w16_trigger(spark, d):
-    """Minutes from each change of phase until the share of unseen statements in ten minutes calls for new clusters.
+    """Minutes from each change of phase until the share of unseen statements in ten minutes calls for new clusters, on the given events.
 
     The templates are known that came before the last clustering; a slot in which more than a fifth of the
     statements have others starts one.
     """
-    rows = noisy(spark).withColumn("slot", F.floor(F.col("t") / 10))
+    rows = noisy_events(spark, d).withColumn("slot", F.floor(F.col("t") / 10))
     first = rows.groupBy("class_id").agg(F.min("slot").alias("born"))
     seen = rows.join(F.broadcast(first), "class_id").groupBy("slot").agg((F.sum(F.when(F.col("born") == F.col("slot"), F.col("n")).otherwise(0)) / F.sum("n")).alias("unseen"))
     calls = seen.where("unseen > 0.2 and slot > 0").select(F.floor(F.col("slot") * 10 / PHASE).cast("int").alias("phase"), "unseen", (F.col("slot") * 10 + 10).alias("minute"))
