@@ -57,22 +57,32 @@ def reservoir(rows: DataFrame, k: int = 20, seed: int = 42) -> DataFrame:
 
     The state of a template is k ids and a count, whatever its volume.
     """
-    import random
+    import hashlib
 
+    import numpy as np
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
+    def drawn(start: int, seen):
+        """For each count of statements seen a number below it, by hashing the count (splitmix64)."""
+        x = seen.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(start)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return (x ^ (x >> np.uint64(31))) % seen.astype(np.uint64)
+
     def update(key, batches, state):
         seen, held = state.get if state.exists else (0, [])
         held = list(held)
+        start = int.from_bytes(hashlib.blake2b(f"{seed}:{key[0]}".encode(), digest_size=8).digest())
         for pdf in batches:
-            for q in pdf["query_id"]:
-                seen += 1
-                at = random.Random(f"{seed}:{key[0]}:{seen}").randrange(seen)
+            ids, numbers = pdf["query_id"].to_numpy(), np.arange(seen + 1, seen + 1 + len(pdf))
+            at = drawn(start, numbers)
+            for i in np.flatnonzero((numbers <= k) | (at < k)):  # the others change nothing
                 if len(held) < k:
-                    held.append(int(q))
-                elif at < k:
-                    held[at] = int(q)
+                    held.append(int(ids[i]))
+                else:
+                    held[int(at[i])] = int(ids[i])
+            seen += len(pdf)
         state.update((seen, held))
         yield pd.DataFrame({"template_id": [key[0]], "seen": [seen], "sample": [held]})
 
