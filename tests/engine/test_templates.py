@@ -8,7 +8,7 @@ from arrivalcast.functions import templating as T
 from arrivalcast.functions.udfs import template_exact
 from arrivalcast.operators import history
 from arrivalcast.sources import traces
-from arrivalcast.sources.tables import read
+from arrivalcast.sources.tables import even, read
 
 ZOO = [
     ("SELECT a FROM t2 WHERE a_1 = 'it''s' AND b > -3.5e2", "select a from t2 where a_1=? and b>?"),
@@ -149,3 +149,24 @@ def test_plain_numbers_of_bare(spark):
     texts = [("".join(rng.choice("0123a.e+-= ,()?_\n;") for _ in range(rng.randrange(25))),) for _ in range(5000)]
     rows = spark.createDataFrame(texts, "t string")
     assert rows.where(F.regexp_replace("t", old, "0") != F.regexp_replace("t", T.PLAIN, "0")).count() == 0
+
+
+@pytest.mark.parametrize("size, dealt", [(100_000, False), (500, True)])
+def test_rows_of_one_row_group_are_spread(spark, tmp_path, size, dealt):
+    """A file of many splits whose rows lie in one row group gives every task its part of the statements."""
+    import pyarrow.parquet as pq
+
+    pq.write_table(pq.read_table("/root/testdata/sf0.01/events.parquet"), tmp_path / "events.parquet", row_group_size=size)
+    whole = traces.folded_log(spark, "/root/testdata/sf0.01").agg(F.count(F.lit(1)), F.sum(F.xxhash64("sql_text") % 1000)).first()
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "16k")
+    spark.conf.set("spark.sql.files.openCostInBytes", "4k")
+    try:
+        rows = read(spark, str(tmp_path), "events")
+        assert rows.rdd.getNumPartitions() >= 4 and even(rows, 4) is dealt
+        log = traces.folded_log(spark, str(tmp_path))
+        held = [r["count"] for r in log.groupBy(F.spark_partition_id()).count().collect()]
+        assert len(held) >= 4 and max(held) * 4 <= 2 * sum(held)
+        assert log.agg(F.count(F.lit(1)), F.sum(F.xxhash64("sql_text") % 1000)).first() == whole
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+        spark.conf.unset("spark.sql.files.openCostInBytes")
