@@ -50,9 +50,20 @@ def once(spark: SparkSession, key: tuple, make) -> DataFrame:
     return _kept[key]
 
 
+def profile(spark, d: str, trace: str) -> DataFrame:
+    """Templates of a log and their counts by ten minutes or days: the one pass over its statements, made once."""
+    minutes = 10 if trace == "cyclic" else 1440
+    return once(spark, (d, "profile", trace, minutes), lambda: history.profile(traces.folded_log(spark, d, trace), minutes))
+
+
+def dictionary(spark, d: str, trace: str) -> DataFrame:
+    """``history.dictionary`` of the log of a trace, from the pass that counts it."""
+    return once(spark, (d, "dictionary", trace), lambda: history.listed(profile(spark, d, trace)))
+
+
 def counts(spark, d: str, trace: str, minutes: int | None = None) -> DataFrame:
     """(class_id, bucket, n): arrivals of each template for each interval."""
-    fine = once(spark, (d, "counts", trace, 10 if trace == "cyclic" else 1440), lambda: history.count(traces.folded_log(spark, d, trace), 10 if trace == "cyclic" else 1440).withColumnRenamed("template_id", "class_id"))
+    fine = profile(spark, d, trace).select(F.col("template_id").alias("class_id"), "bucket", "n")
     minutes = minutes or GRID[trace][1]
     return history.rebin(fine, minutes, "class_id")
 

@@ -251,7 +251,7 @@ _COST = f"(SELECT w.*, s.rows * 1.0 AS scan_cost, log2(s.rows) + s.rows * least(
 
 def costed(spark, d, trace: str = "cyclic"):
     """Costs of every comparison of the templates of a trace, weighed by their statements."""
-    names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(folded(spark, d, trace)))
+    names = chain.dictionary(spark, d, trace)
     rows = advisor.asked(names).join(names.select(F.col("template_id").alias("query"), F.col("total").alias("weight")), "query")
     stats = chain.once(spark, (d, "statistics"), lambda: advisor.statistics({t: read(spark, d, t) for t in {c[0] for c in advisor.columns()}}))
     return advisor.costs(rows, stats)
@@ -310,7 +310,7 @@ def logical_groups(spark, d, trace: str):
     k = chain.covering(spark, d, trace)
     totals = top.select("class_id", "n")
     target = top.agg((F.sum(F.when(F.col("rank") < k, F.col("n"))) / F.sum("n")).alias("x")).first().x
-    names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(folded(spark, d, trace)))
+    names = chain.dictionary(spark, d, trace)
     seen = names.join(totals.select(F.col("class_id").alias("template_id")), "template_id", "left_semi")
     form = cluster.keep(features.logical(history.facts(seen)).select(F.col("template_id").alias("class_id"), "vec", F.lit(0).alias("first")), "logical")
     _, found = cluster.match_volume(form, totals, target, k, rounds=6)
@@ -327,7 +327,7 @@ def policies(spark, d, trace: str = "cyclic", steps: int = STEPS):
 
     def make():
         rows = advisor.listed(costed(spark, d, trace))
-        names = chain.once(spark, (d, "dictionary", trace), lambda: history.dictionary(folded(spark, d, trace)))
+        names = chain.dictionary(spark, d, trace)
         writes = history.facts(names).where("stmt_type <> 'SELECT'").select("template_id", F.try_element_at("tables", F.lit(1)).alias("tbl")).where("tbl is not null").collect()
         kinds = {r.template_id: r.tbl for r in writes}
         sizes = {r.tbl: r["rows"] for r in costed(spark, d, trace).select("tbl", "rows").distinct().collect()}

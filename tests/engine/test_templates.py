@@ -170,3 +170,14 @@ def test_rows_of_one_row_group_are_spread(spark, tmp_path, size, dealt):
     finally:
         spark.conf.unset("spark.sql.files.maxPartitionBytes")
         spark.conf.unset("spark.sql.files.openCostInBytes")
+
+
+@pytest.mark.parametrize("trace", ["cyclic", "spiky"])
+def test_profile_holds_dictionary_and_counts(spark, trace):
+    """What one pass counts gives the same templates, first and last minutes and arrivals as a pass for each."""
+    log = traces.folded_log(spark, "/root/testdata/sf0.001", trace)
+    held = history.profile(log, 10).localCheckpoint()
+    own, whole = history.listed(held), history.dictionary(log)
+    assert own.columns == whole.columns and own.dtypes == whole.dtypes
+    assert sorted(own.collect()) == sorted(whole.collect())
+    assert sorted(held.select("template_id", "bucket", "n").collect()) == sorted(history.count(log, 10).collect())
