@@ -190,3 +190,38 @@ def test_recall_of_near_copies_by_band_of_similarity(spark):
         own = [(a, b) for a, b, s in pairs if low <= s < high]
         assert own and all(found[a] == found[b] for a, b in own), (low, len(own))
     assert not any(found[a] == found[b] for a, b, s in pairs if s < 0.8)
+
+
+def test_texts_dealt_by_rarest_shingles_meet_all_alike_ones(spark):
+    """Texts around one common passage: every alike pair shares a key, and far fewer pairs than all do."""
+    import random
+    from itertools import combinations
+
+    import zstandard
+
+    rng = random.Random(5)
+    passage = [f"p{i}" for i in range(60)]
+    texts = ["", " "]
+    for i in range(40):
+        own = [f"w{rng.randrange(9999)}" for _ in range(rng.choice((3, 8, 14, 30)))]
+        texts.append(" ".join(passage + own))
+        if i % 5 == 0:
+            texts.append(" ".join(passage[rng.randrange(4) :] + own + [f"x{i}"] * rng.randrange(3)))
+    bodies = spark.createDataFrame([(i, zstandard.ZstdCompressor().compress(t.encode())) for i, t in enumerate(texts)], "node long, body binary")
+    sets = [frozenset(simhash.shingle_hashes(t.encode(), 5)) for t in texts]
+    alike = {(i, j) for i, j in combinations(range(len(texts)), 2) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])}
+    for common in (100_000, 1):  # any order keeps all
+        met, held = set(), {}
+        for r in simhash.prefixes(bodies.select("node"), bodies, 5, 0.8, common).collect():
+            assert r.n == len(sets[r.node])
+            held.setdefault(r.key, []).append(r)
+        for rows in held.values():
+            met |= {tuple(sorted((x.node, y.node))) for x, y in combinations(rows, 2) if x.side == 0 or x.side != y.side if min(x.left, y.left) >= 0.8 / 1.8 * (x.n + y.n) - 1e-6}
+        assert alike <= met
+        if common > 1:
+            assert len(met) < 0.7 * len(texts) * (len(texts) - 1) / 2
+    rest = simhash.saved(spark.createDataFrame([(1, i, len(s)) for i, s in enumerate(sets[:9])], "key long, node long, n int"), "keys")
+    found = simhash.bucket_links(rest, bodies, 5, 0.8, plain=1)
+    assert {(min(r), max(r)) for r in found.collect()} <= alike
+    roots = {r.node: r.root for r in simhash.connected_components(found).collect()}
+    assert all(roots[i] == roots[j] for i, j in alike if j < 9)
