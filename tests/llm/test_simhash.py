@@ -225,3 +225,44 @@ def test_texts_dealt_by_rarest_shingles_meet_all_alike_ones(spark):
     assert {(min(r), max(r)) for r in found.collect()} <= alike
     roots = {r.node: r.root for r in simhash.connected_components(found).collect()}
     assert all(roots[i] == roots[j] for i, j in alike if j < 9)
+
+
+def test_group_of_unlike_near_copies_is_not_compared_pair_by_pair(spark, monkeypatch):
+    """Texts three edits from one base are unlike each other: few reach a comparison, the alike ones among them are linked, each link is followed once."""
+    from itertools import combinations
+
+    import zstandard
+
+    rng = random.Random(8)
+    base = [f"b{j}" for j in range(150)]
+    edited = lambda words, many: [f"e{rng.randrange(10**9)}" if j in at else w for at in [set(rng.sample(range(5, 145), many))] for j, w in enumerate(words)]
+    texts = [edited(base, 3) for _ in range(150)]
+    texts += [edited(t, 1) for t in texts[::10]]
+    sets = [frozenset(simhash.shingle_hashes(" ".join(t).encode(), 5)) for t in texts]
+    alike = {(i, j) for i, j in combinations(range(len(texts)), 2) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])}
+    assert 15 <= len(alike) < 500
+    bodies = spark.createDataFrame([(i, zstandard.ZstdCompressor().compress(" ".join(t).encode())) for i, t in enumerate(texts)], "node long, body binary")
+    rest = simhash.saved(spark.createDataFrame([(1, i, len(s)) for i, s in enumerate(sets)], "key long, node long, n int"), "keys")
+    compare, connect, compared, followed = simhash.similarities, simhash.connected_components, [], []
+    monkeypatch.setattr(simhash, "similarities", lambda pairs, *a: (compared.append(pairs.count()), compare(pairs, *a))[1])
+    monkeypatch.setattr(simhash, "connected_components", lambda edges, *a: (followed.append(edges.count()), connect(edges, *a))[1])
+    found = simhash.bucket_links(rest, bodies, 5, 0.8)
+    links = {(min(r), max(r)) for r in found.collect()}
+    assert links <= alike
+    roots = {r.node: r.root for r in connect(found).collect()}
+    assert all(roots[i] == roots[j] for i, j in alike)
+    assert sum(compared) < 1500  # of 13,530 pairs; the first three leaders meet all others
+    assert sum(followed) == len(links)
+
+
+def test_labels_after_further_links_equal_those_of_all_links(spark):
+    rng = random.Random(9)
+    rounds = [[(rng.randrange(80), rng.randrange(80)) for _ in range(12)] for _ in range(4)] + [[]]
+    frame = lambda rows: spark.createDataFrame(rows, "src long, dst long")
+    labels, all_links = None, []
+    for links in rounds:
+        all_links += links
+        labels = simhash.relabelled(labels, frame(links))
+        whole = {r.node: r.root for r in simhash.connected_components(frame(all_links)).collect()}
+        assert {r.node: r.label for r in labels.collect()} == whole
+        assert labels.count() == len(whole)
